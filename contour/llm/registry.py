@@ -6,7 +6,11 @@ from importlib import import_module
 
 # query name -> module; the module has query(spark, sf_dir) and, where SQL can express it, SQL.
 MODULES = {
+    "op1_media": "op1_media",
+    "op2_language": "op2_langid",
+    "op3_toxicity": "op3_toxicity",
     "op4_mixing": "op4_mixing",
+    "op6_chat": "op6_chat",
     "op8_secrets": "op8_secrets",
 }
 
