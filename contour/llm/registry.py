@@ -11,7 +11,9 @@ MODULES = {
     "op3_toxicity": "op3_toxicity",
     "op4_mixing": "op4_mixing",
     "op6_chat": "op6_chat",
+    "op7_fingerprint": "op7_fingerprint",
     "op8_secrets": "op8_secrets",
+    "op10_bpe": "op10_bpe",
 }
 
 
