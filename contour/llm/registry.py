@@ -10,6 +10,7 @@ MODULES = {
     "op2_language": "op2_langid",
     "op3_toxicity": "op3_toxicity",
     "op4_mixing": "op4_mixing",
+    "op5_ngram_jaccard": "op5_jaccard",
     "op6_chat": "op6_chat",
     "op7_fingerprint": "op7_fingerprint",
     "op8_secrets": "op8_secrets",
