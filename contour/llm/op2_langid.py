@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 EDGE, BITS = 1, 21
 PROFILE, DOC_GRAMS, MAX_DOCS, MAX_LANGS = 400, 300, 2000, 500
@@ -149,6 +150,20 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], id_col: str = "doc
     return docs.select(id_col, text_col).mapInArrow(run, f"doc_id {kind}, lang_pred string, score double")
 
 
+def annotate(docs: DataFrame, profiles: dict[str, np.ndarray], text_col: str = "text") -> DataFrame:
+    """docs with lang_pred and score added, in place: whole rows pass through, nothing is joined."""
+    table = Profiles(profiles)
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found = [table.predict(t) for t in _texts(b, at)]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], [*b.schema.names, "lang_pred", "score"])
+
+    schema = T.StructType([*docs.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
+    return docs.mapInArrow(run, schema)
+
+
 def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))
 

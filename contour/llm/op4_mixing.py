@@ -139,6 +139,22 @@ def mix_sources(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: floa
     )
 
 
+def take(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = SHARE, cap: int = CAP) -> DataFrame:
+    """The rows of docs that the mix takes, each as often as it takes them; all columns kept.
+
+    Sizes and keys are recomputed from the row itself, so texts are not joined or shuffled.
+    """
+    spark = docs.sparkSession
+    sized = Scratch(spark, "mix").save(with_keys(docs))
+    plan = source_targets(sized, weights, share, cap)
+    cuts = find_thresholds(sized, plan)
+    table = spark.createDataFrame([(k, int(w), int(low)) for k, w, low in cuts] or [(None, 0, 0)], "m_source string, m_whole long, m_threshold long")
+    found = docs.join(F.broadcast(table), docs["source"].cast("string").eqNullSafe(table["m_source"]))
+    times = F.col("m_whole") + (mix_key(docs["doc_id"], docs["text"]) < F.col("m_threshold")).cast("long")
+    repeated = found.withColumn("m_times", times).where("m_times > 0").withColumn("m_turn", F.explode(F.sequence(F.lit(1), F.col("m_times").cast("int"))))
+    return repeated.select(*docs.columns)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
     return mix_sources(docs).select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken")

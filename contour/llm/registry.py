@@ -14,6 +14,7 @@ MODULES = {
     "op6_chat": "op6_chat",
     "op7_fingerprint": "op7_fingerprint",
     "op8_secrets": "op8_secrets",
+    "op9_quality": "op9_quality",
     "op10_bpe": "op10_bpe",
 }
 
