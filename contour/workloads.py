@@ -109,12 +109,12 @@ def distorted_shapes(spark, d):
     for mode in ("jitter", "insert", "drop", "corner"):
         one = normalise.distort(shapes(spark, d), 0.05, mode).select(F.lit(mode).alias("mode"), "shape_id", "n_vertices", F.round(g.perimeter(F.col("pts"), F.col("closed")), 6).alias("perimeter"))
         out = one if out is None else out.unionByName(one)
-    return out
+    return rounded(out)
 
 
 @query
 def simplified_shapes(spark, d):
-    return normalise.simplify(shapes(spark, d), 0.05).select("shape_id", "n_vertices")
+    return rounded(normalise.simplify(shapes(spark, d), 0.05).select("shape_id", "n_vertices"))
 
 
 @query
@@ -376,7 +376,7 @@ def _io(spark, d, ks, buffers, hows=("mean", "lex", "median", "none", "greedy"))
         for h, lay in plans.items():
             one = layout.io_count(t, lay, buffers).groupBy("buffer").agg(F.round(F.avg("misses"), 6).alias("mean_io")).select(F.lit(h).alias("layout"), F.lit(k).cast("long").alias("k"), F.col("buffer").cast("long").alias("buffer"), "mean_io")
             out = one if out is None else out.unionByName(one)
-    return out
+    return rounded(out)
 
 
 @query
@@ -397,7 +397,7 @@ def layout_locality(spark, d):
         lay = layout.greedy_layout(hashed) if how == "greedy" else layout.sorted_layout(hashed, how)
         one = layout.neighbour_distance(hashed, lay).select(F.lit(how).alias("layout"), "mean_h")
         out = one if out is None else out.unionByName(one)
-    return out
+    return rounded(out)
 
 
 # -- topology and algebra ---------------------------------------------------------------------
@@ -437,7 +437,7 @@ def engine(spark, d) -> Engine:
     named = dict(zip("abcdefgh", read_queries(a.query_shapes(polygons, 8))))
     every = a.table(spark, d, "customer").select(F.col("c_custkey").alias("image_id"))
     out = Engine(base, links, every, named, 0.05, stats.Selectivity(every.count()))
-    return out
+    return rounded(out)
 
 
 @query
