@@ -17,7 +17,7 @@ from contour.functions import geometry as g
 from contour.operators import measures as m
 from contour.operators.envelope import LUNE, Query, brute_force, first_k, per_shape, with_distances
 
-ANCHOR = 1e-9
+ANCHOR, TIP = 1e-9, math.sqrt(3) / 2
 
 
 def area(x: float) -> float:
@@ -72,12 +72,17 @@ def curve_family(k: int = 50, solver: str = "bisect", steps: int = 80) -> Family
 
 
 def clamp_to_lune(x: Column, y: Column) -> Column:
-    """The point itself inside both unit circles, else moved to the circle it is farther out of."""
-    left, right = F.sqrt(x * x + y * y), F.sqrt((x - 1) * (x - 1) + y * y)
-    over = F.greatest(left, right)
-    by_left = left >= right
+    """The point itself inside both unit circles; else moved to the circle it is farther out of, or to the lune's tip if that still lies outside."""
+    out_of = lambda u, v: F.greatest(F.sqrt(u * u + v * v), F.sqrt((u - 1) * (u - 1) + v * v))
+    over = out_of(x, y)
+    by_left = F.sqrt(x * x + y * y) >= F.sqrt((x - 1) * (x - 1) + y * y)
     cx = F.when(by_left, F.lit(0.0)).otherwise(F.lit(1.0))
-    return F.struct(F.when(over > 1, cx + (x - cx) / over).otherwise(x).alias("x"), F.when(over > 1, y / over).otherwise(y).alias("y"))
+    mx, my = cx + (x - cx) / over, y / over
+    tip = out_of(mx, my) > 1 + ANCHOR
+    return F.struct(
+        F.when(over <= 1, x).when(tip, F.lit(0.5)).otherwise(mx).alias("x"),
+        F.when(over <= 1, y).when(tip, F.signum(y) * TIP).otherwise(my).alias("y"),
+    )
 
 
 def quarter(x: Column, y: Column) -> Column:

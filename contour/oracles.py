@@ -141,7 +141,9 @@ def _arcs(k: int) -> str:
 LUNE = """
 lv0 AS (SELECT *, sqrt(x * x + y * y) AS dl, sqrt((x - 1) * (x - 1) + y * y) AS dr FROM bv WHERE NOT ((abs(x) < 1e-9 OR abs(x - 1) < 1e-9) AND abs(y) < 1e-9)),
 lv1 AS (SELECT shape_id, copy_id, vid, CASE WHEN greatest(dl, dr) > 1 THEN CASE WHEN dl >= dr THEN x / dl ELSE 1 + (x - 1) / dr END ELSE x END AS x, CASE WHEN greatest(dl, dr) > 1 THEN y / greatest(dl, dr) ELSE y END AS y FROM lv0),
-lv AS (SELECT *, CASE WHEN y >= 0 THEN CASE WHEN x < 0.5e0 THEN 1 ELSE 2 END ELSE CASE WHEN x < 0.5e0 THEN 3 ELSE 4 END END AS quarter FROM lv1)
+lv2 AS (SELECT shape_id, copy_id, vid, greatest(sqrt(x * x + y * y), sqrt((x - 1) * (x - 1) + y * y)) > 1 + 1e-9 AS tip, x, y FROM lv1),
+lv3 AS (SELECT shape_id, copy_id, vid, CASE WHEN tip THEN 0.5e0 ELSE x END AS x, CASE WHEN tip THEN sign(y) * sqrt(3e0) / 2 ELSE y END AS y FROM lv2),
+lv AS (SELECT *, CASE WHEN y >= 0 THEN CASE WHEN x < 0.5e0 THEN 1 ELSE 2 END ELSE CASE WHEN x < 0.5e0 THEN 3 ELSE 4 END END AS quarter FROM lv3)
 """
 HASHED = with_(E, C1, LUNE, _arcs(50), """
 off AS (SELECT shape_id, copy_id, lv.quarter, i, round(avg(abs(sqrt((x - cx) * (x - cx) + (y - cy) * (y - cy)) - 1)), 9) AS o FROM lv JOIN arcs ON lv.quarter = arcs.quarter GROUP BY 1, 2, 3, 4),
