@@ -10,10 +10,13 @@ Candidates must share prefix tokens under three orders at once:
 * by hash, descending.
 
 The first order is joined through posting lists, in which tokens of one document only never
-appear.  A posting list is not expanded into pairs: every member is compared with the list's
-leader, which joins most true groups at once; components found so far are contracted; and only
-members of different components meet, until a round has no such pair left.  Each comparison
-applies the two hash orders to the sets' ends and then counts the exact overlap.
+appear.  A posting list is not expanded into pairs: for STAR_ROUNDS rounds every member meets
+the list's leader of that round only, which joins most true groups, and components found so far
+are contracted; then the members of different components meet.  Before sets are fetched, a pair
+must pass two exact tests on its posting rows: sizes, and parity sketches (PARITY bits, each the
+parity of the tokens that hash to it: the sketches differ in no more bits than the sets differ
+in tokens).  Each comparison applies the two hash orders to the sets' ends and then counts the
+exact overlap.
 
 Equal sets are one node throughout, so copies cost one row each.
 
@@ -39,6 +42,8 @@ from contour.scratch import Scratch
 WIDTH, PERCENT = 3, 90
 COUNTED = 0.2
 FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
+STAR_ROUNDS, PARITY = 3, 512
+WORDS = [f"p{k}" for k in range(PARITY // 64)]
 
 
 def shingle_sets(batch: pa.RecordBatch, column: int, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray]:
@@ -65,8 +70,16 @@ def _signature(sets: np.ndarray, off: np.ndarray) -> list[bytes]:
     return [r.tobytes() for r in both]
 
 
+def parity_sketch(sets: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """PARITY bits a set as signed 64-bit words: bit k is the parity of the tokens that hash to k."""
+    n = len(off) - 1
+    cell = ((sets >> U64(24)) % U64(PARITY)).astype(np.int64) + np.repeat(np.arange(n), np.diff(off)) * PARITY
+    odd = (np.bincount(cell, minlength=n * PARITY) & 1).astype(np.uint8).reshape(n, PARITY)
+    return np.packbits(odd, axis=1, bitorder="little").view(np.int64)
+
+
 def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """A row a document (doc_id, n, sig, head: the counted tokens, at least a prefix) and rows of frequent tokens.
+    """A row a document (doc_id, n, sig, head: the counted tokens, at least a prefix, parity) and rows of frequent tokens.
 
     Frequent rows have doc_id null and head = tokens that at least FREQUENT_IN_BLOCK documents of
     one block share; n is then -1.
@@ -86,19 +99,20 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
                 seen.append(head)
                 bounds = np.concatenate([[0], np.cumsum(take)])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), pa.array(n, pa.int64()), pa.array(_signature(sets, off), pa.binary()), pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(head.view(np.int64)))],
-                    ["doc_id", "n", "sig", "head"],
+                    [b.column(0), pa.array(n, pa.int64()), pa.array(_signature(sets, off), pa.binary()), pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(head.view(np.int64))),
+                     pa.array(list(parity_sketch(sets, off)), pa.list_(pa.int64()))],
+                    ["doc_id", "n", "sig", "head", "parity"],
                 )
             token, count = np.unique(np.concatenate(seen), return_counts=True) if seen else (np.zeros(0, U64), np.zeros(0))
             often = token[count >= FREQUENT_IN_BLOCK]
             if len(often):
                 yield pa.RecordBatch.from_arrays(
-                    [pa.nulls(1, whole.schema.field(0).type), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64()))],
-                    ["doc_id", "n", "sig", "head"],
+                    [pa.nulls(1, whole.schema.field(0).type), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64())), pa.nulls(1, pa.list_(pa.int64()))],
+                    ["doc_id", "n", "sig", "head", "parity"],
                 )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, n long, sig binary, head array<long>")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, n long, sig binary, head array<long>, parity array<long>")
 
 
 def similar_components(
@@ -109,9 +123,9 @@ def similar_components(
     scratch = Scratch(spark, "jaccard")
     read = scratch.save(digest_documents(docs, id_col, text_col, width, percent))
     rows = read.where("n >= 0")
-    nodes = scratch.save(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("node"), F.first("n").alias("n")))
+    nodes = scratch.save(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("node"), F.first("n").alias("n"), *(F.first(F.get("parity", k)).alias(w) for k, w in enumerate(WORDS))))
     postings = rare_first_postings(read, nodes, percent, scratch)
-    links = verified_links(postings, docs, id_col, text_col, width, percent, scratch)
+    links = verified_links(postings, nodes, docs, id_col, text_col, width, percent, scratch)
     if links is None:
         merged = nodes.select("sig", F.col("node").alias("component_id"))
     else:
@@ -175,41 +189,46 @@ def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch
     return scratch.save(picked.select(F.explode("tokens").alias("token"), "node", "n"))
 
 
-def _fits(n: str, m: str, percent: int):
-    """Sets of these sizes can reach the threshold."""
-    small, large = F.least(n, m).cast("long"), F.greatest(n, m).cast("long")
-    return small * 100 >= large * percent
+def _could(percent: int):
+    """Rows n, p0.. and m, q0..: can the two sets reach the threshold?  Never false for a pair that does."""
+    n, m = F.col("n").cast("long"), F.col("m").cast("long")
+    differ = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(w.replace("p", "q")))) for w in WORDS), F.lit(0)).cast("long")
+    # |x ^ y| = n + m - 2 |x & y| and |x & y| (100 + percent) >= percent (n + m)
+    return (F.least(n, m) * 100 >= F.greatest(n, m) * percent) & (differ * (100 + percent) <= (n + m) * (100 - percent))
 
 
-def verified_links(postings: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:
+def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:
     """node, component over all verified links, or None without any."""
     wide = postings.groupBy("token").agg(F.count(F.lit(1)).alias("size")).where("size > 1").select(F.col("token").alias("w_token"))
-    live = scratch.save(postings.join(wide, F.col("token") == F.col("w_token"), "left_semi"))
+    sketch = nodes.select(F.col("node").alias("k_node"), *WORDS)
+    live = postings.join(wide, F.col("token") == F.col("w_token"), "left_semi")
+    live = scratch.save(live.join(sketch, F.col("node") == F.col("k_node")).select("token", "node", "n", *WORDS))
     wanted = live.select(F.col("node").alias("w_node")).distinct()
     text = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(wanted, F.col("doc_id") == F.col("w_node"), "left_semi")
     sets = scratch.save(_set_rows(text, width).dropDuplicates(["node"]))
-
-    leaders = live.groupBy("token").agg(F.min_by("node", F.xxhash64("node")).alias("lead"), F.min_by("n", F.xxhash64("node")).alias("m")).withColumnRenamed("token", "l_token")
-    first = live.join(leaders, F.col("token") == F.col("l_token")).where((F.col("node") != F.col("lead")) & _fits("n", "m", percent)).select("lead", "node").distinct()
-    found = scratch.save(check_pairs(first, sets, percent))
-    parts = None
-    if not found.limit(1).count():
-        labels = live.select("node").distinct().withColumn("component", F.col("node"))
-    else:
-        parts = connected_components(found, "a", "b", scratch)
-        labels = live.select("node").distinct().join(parts.withColumnRenamed("node", "p_node"), F.col("node") == F.col("p_node"), "left").select("node", F.coalesce("component", "node").alias("component"))
-    # what is left: members of one list in different components
-    placed = live.join(labels.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node")).select("token", "node", "n", "component")
-    mixed = placed.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select(F.col("token").alias("x_token"))
-    placed = scratch.save(placed.join(mixed, F.col("token") == F.col("x_token"), "left_semi"))
-    other = placed.select(F.col("token").alias("o_token"), F.col("node").alias("o_node"), F.col("n").alias("o_n"), F.col("component").alias("o_component"))
-    pairs = placed.join(other, (F.col("token") == F.col("o_token")) & (F.col("node") < F.col("o_node")) & (F.col("component") != F.col("o_component")) & _fits("n", "o_n", percent))
-    pairs = pairs.select(F.col("node").alias("lead"), F.col("o_node").alias("node")).distinct()
-    late = scratch.save(check_pairs(pairs, sets, percent))
-    if not late.limit(1).count():
-        return parts
-    every = late if parts is None else late.unionByName(parts.select(F.col("node").alias("a"), F.col("component").alias("b")))
-    return connected_components(every, "a", "b", scratch)
+    sides = [F.col("n").alias("m"), *(F.col(w).alias(w.replace("p", "q")) for w in WORDS)]
+
+    links, parts = None, None
+    placed = live.withColumn("component", F.col("node"))
+    for turn in range(STAR_ROUNDS + 1):
+        if turn < STAR_ROUNDS:
+            lead = F.struct(F.col("node").alias("lead"), F.col("component").alias("l_component"), *sides)
+            leaders = placed.groupBy(F.col("token").alias("l_token")).agg(F.min_by(lead, F.xxhash64("node", F.lit(turn))).alias("l")).select("l_token", "l.*")
+            meet = placed.join(leaders, F.col("token") == F.col("l_token")).where(F.col("component") != F.col("l_component"))
+        else:
+            leaders = placed.select(F.col("token").alias("l_token"), F.col("node").alias("lead"), F.col("component").alias("l_component"), *sides)
+            meet = placed.join(leaders, (F.col("token") == F.col("l_token")) & (F.col("node") < F.col("lead")) & (F.col("component") != F.col("l_component")) & _could(percent))
+        found = scratch.save(check_pairs(meet.where(_could(percent)).select("lead", "node").distinct(), sets, percent))
+        if not found.limit(1).count():
+            continue
+        links = found if parts is None else found.unionByName(parts.select(F.col("node").alias("a"), F.col("component").alias("b")))
+        parts = connected_components(links, "a", "b", scratch)
+        if turn < STAR_ROUNDS:
+            own = parts.select(F.col("node").alias("p_node"), F.col("component").alias("p_component"))
+            placed = live.join(own, F.col("node") == F.col("p_node"), "left").select("token", "node", "n", *WORDS, F.coalesce("p_component", "node").alias("component"))
+            mixed = placed.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select(F.col("token").alias("x_token"))
+            placed = scratch.save(placed.join(mixed, F.col("token") == F.col("x_token"), "left_semi"))
+    return parts
 
 
 def _set_rows(text: DataFrame, width: int) -> DataFrame:
