@@ -123,12 +123,16 @@ def _bisect(points: Column, family: Family, q: int) -> Column:
     return F.aggregate(steps, state, step, lambda s: s["lo"])
 
 
+def _in_quarter(q: int):
+    return lambda p: p["quarter"] == q
+
+
 def characteristic(base: DataFrame, family: Family, method: str = "scan") -> DataFrame:
     """base with c1..c4.  Everything happens in the row: no shuffle."""
     pick = {"scan": _scan, "bisect": _bisect}[method]
     out = base.withColumn("_placed", placed_vertices(F.col("pts")))
     for q in (1, 2, 3, 4):
-        mine = F.filter("_placed", lambda p, q=q: p["quarter"] == q)
+        mine = F.filter("_placed", _in_quarter(q))
         out = out.withColumn(f"c{q}", F.when(F.size(mine) == 0, F.lit(0)).otherwise(pick(mine, family, q)).cast("int"))
     return out.drop("_placed")
 

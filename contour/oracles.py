@@ -75,9 +75,6 @@ SQL: dict[str, str] = {
         SELECT shape_id, round(sum((pi() - an) * an * 4 / (pi() * pi()) + (la + lb) / 2) / 2, 6) AS vs FROM a GROUP BY shape_id""",
     "simplified_shapes": with_(E) + """, s AS (SELECT shape_id, vid, x, y, lag(x) OVER w AS ax, lag(y) OVER w AS ay, lead(x) OVER w AS bx, lead(y) OVER w AS by_ FROM v WINDOW w AS (PARTITION BY shape_id ORDER BY vid))
         SELECT shape_id, (count(*) FILTER (WHERE ax IS NULL OR bx IS NULL OR """ + seg("s.x", "s.y", "s") + """ >= 0.05))::BIGINT AS n_vertices FROM s GROUP BY shape_id""",
-    "polyline_clusters": """WITH RECURSIVE l AS (SELECT DISTINCT l_orderkey AS s, l_partkey AS p FROM lineitem WHERE l_orderkey % 40 = 0),
-        e AS (SELECT DISTINCT a.s AS a, b.s AS b FROM l a JOIN l b ON a.p = b.p), r AS (SELECT a, b FROM e UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a)
-        SELECT a AS shape_id, min(b) AS cluster_id FROM r GROUP BY a""",
     "hausdorff_directed": PAIRS + "SELECT a_id, b_id, round(max(d), 6) AS h FROM ds GROUP BY 1, 2",
     "hausdorff_symmetric": BOTH + "SELECT a_id, b_id, round(max(d), 6) AS h FROM (SELECT a_id, b_id, d FROM ds UNION ALL SELECT a_id, b_id, d FROM bk) GROUP BY 1, 2",
     "ranked_hausdorff": PAIRS + "SELECT a_id, b_id, round(d, 6) AS h FROM (SELECT *, row_number() OVER (PARTITION BY a_id, b_id ORDER BY d DESC) AS r, count(*) OVER (PARTITION BY a_id, b_id) AS n FROM ds) WHERE r = ceil(n / 2)",
@@ -100,7 +97,6 @@ SQL: dict[str, str] = {
     "triangle_report": with_(E, C1, POSED.format(queries=1), DIST) + "SELECT shape_id, copy_id, vid FROM ds WHERE d <= 0.05",
     "measure_disagreement": PAIRS + """, h AS (SELECT a_id, b_id, round(max(d), 6) AS hm, round(avg(d), 6) AS ha FROM ds WHERE a_id <> b_id GROUP BY 1, 2),
         m AS (SELECT b_id, first(a_id ORDER BY hm, a_id) AS x, first(a_id ORDER BY ha, a_id) AS y FROM h GROUP BY b_id) SELECT count(*) AS queries, count(*) FILTER (WHERE x <> y) AS differ FROM m""",
-    "planted_retrieval": None,
     "rollup_region": "WITH s AS (SELECT l_orderkey, o_custkey, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2) SELECT r_name, n_name, count(*) AS shapes, sum(n)::BIGINT AS vertices FROM s JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
     "cube_segments": "SELECT c_mktsegment, o_orderstatus, count(*) AS orders FROM customer JOIN orders ON c_custkey = o_custkey GROUP BY CUBE (c_mktsegment, o_orderstatus)",
     "asof_events": "SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS last_purchase FROM events",
@@ -163,4 +159,3 @@ SQL |= {
     "layout_none": HASHED + PLACED.format(k="(shape_id * 7919 + copy_id * 104729) % 1000003", src="ch"),
     "block_stats": HASHED + "SELECT ceil(count(*) / 5)::BIGINT AS blocks, count(*) AS copies, ceil(count(*) / 5)::BIGINT AS kb FROM ch",
 }
-SQL = {k: s for k, s in SQL.items() if s}

@@ -121,7 +121,7 @@ def simplified_shapes(spark, d):
 def polyline_clusters(spark, d):
     lines = a.table(spark, d, "lineitem").select("l_orderkey", "l_partkey").distinct()
     v = lines.select(F.lit(0).alias("image_id"), F.col("l_orderkey").alias("shape_id"), F.col("l_partkey").alias("vid"), F.col("l_partkey").cast("double").alias("x"), F.lit(0.0).alias("y"))
-    return normalise.clusters(a.from_vertices(v.where("shape_id % 40 = 0")))
+    return normalise.clusters(a.from_vertices(v))
 
 
 @query
@@ -188,7 +188,7 @@ def nearest_features(spark, d):
 
 @query
 def elastic_matching(spark, d):
-    return rounded(measures.elastic(pairs(spark, d).where("a_id % 5 = 0 OR a_id = b_id")))
+    return rounded(measures.elastic(pairs(spark, d)))
 
 
 @query

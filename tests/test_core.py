@@ -233,3 +233,31 @@ def test_queries_match_their_twins(spark, sf):
         cols = sorted(got.columns)
         assert cols == sorted(want.columns), name
         assert sorted(map(str, got[cols].values.tolist())) == sorted(map(str, want[cols].values.tolist())), name
+
+
+def test_seven_clusters(spark):
+    lines, want, n = [], {}, 0
+    for c in range(7):
+        for k in range(1 + c % 3):
+            n += 1
+            lines.append((1, n, False, [(c * 10 + k, 0), (c * 10 + k + 1, 0)]))
+            want[n] = c
+    got = {r["shape_id"]: r["cluster_id"] for r in normalise.clusters(shapes(spark, lines)).collect()}
+    assert len(set(got.values())) == 7 and all((got[i] == got[j]) == (want[i] == want[j]) for i in got for j in got)
+
+
+def test_distortion_keeps_the_diameter(spark, sf):
+    some = a.event_series(spark, sf).where("n_vertices >= 5").limit(10)
+    before = {r["shape_id"]: r["d"] for r in normalise.diameter(some).collect()}
+    for mode in ("jitter", "insert", "drop"):
+        noisy = normalise.distort(some, 0.001, mode)
+        after = {r["shape_id"]: r["d"] for r in normalise.diameter(noisy).collect()}
+        assert before.keys() == after.keys() and all(after[k] == pytest.approx(before[k], rel=0.02) for k in before)
+    assert noisy.count() == 10
+
+
+def test_degenerate_shapes(spark):
+    df = shapes(spark, [(1, 1, False, [(0, 0)]), (1, 2, False, [(0, 0), (0, 0)]), (1, 3, False, [(0, 0), (1, 0), (2, 0)]), (1, 4, True, [])])
+    copies = {r["shape_id"] for r in normalise.normalise(df, 0.0).collect()}
+    assert copies == {3}
+    assert df.select(F.sum(g.perimeter(F.col("pts"), F.col("closed"))).alias("s")).first()["s"] == pytest.approx(2.0)
