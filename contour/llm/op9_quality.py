@@ -224,7 +224,8 @@ def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, sla
     docs has doc_id, text, lang; labels has doc_id and quality, 1 for trusted text.
     """
     good = labels.where("quality = 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("g_id")).distinct()
-    trusted = docs.join(good, F.col("doc_id") == F.col("g_id"), "left_semi")
+    # dealt out by id at every size: the labels grow with the documents
+    trusted = docs.join(good.hint("merge"), F.col("doc_id") == F.col("g_id"), "left_semi")
     scored = Scratch(docs.sparkSession, "quality").save(perplexities(docs, train(trusted)))
     mine = scored.join(good, F.col("doc_id") == F.col("g_id"), "left_semi").where("perplexity IS NOT NULL")
     cut = F.percentile_approx("perplexity", quantile, 10_000) * slack
