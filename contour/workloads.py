@@ -437,7 +437,7 @@ def engine(spark, d) -> Engine:
     named = dict(zip("abcdefgh", read_queries(a.query_shapes(polygons, 8))))
     every = a.table(spark, d, "customer").select(F.col("c_custkey").alias("image_id"))
     out = Engine(base, links, every, named, 0.05, stats.Selectivity(every.count()))
-    return rounded(out)
+    return out
 
 
 @query
