@@ -42,7 +42,7 @@ from contour.scratch import Scratch
 WIDTH, PERCENT = 3, 90
 COUNTED = 0.2
 FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
-STAR_ROUNDS, PARITY = 3, 512
+STAR_ROUNDS, PARITY, CROWDED = 3, 512, 16
 WORDS = [f"p{k}" for k in range(PARITY // 64)]
 
 
@@ -199,7 +199,9 @@ def _could(percent: int):
 
 def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:
     """node, component over all verified links, or None without any."""
-    wide = postings.groupBy("token").agg(F.count(F.lit(1)).alias("size")).where("size > 1").select(F.col("token").alias("w_token"))
+    # of tokens with the same members one is enough: the members are told by size and 128 bits of hashes
+    members = [F.count(F.lit(1)).alias("size"), F.expr("bit_xor(xxhash64(node))").alias("m1"), F.expr("bit_xor(xxhash64(node, 7L))").alias("m2")]
+    wide = postings.groupBy("token").agg(*members).where("size > 1").groupBy("size", "m1", "m2").agg(F.min("token").alias("w_token")).select("w_token")
     sketch = nodes.select(F.col("node").alias("k_node"), *WORDS)
     live = postings.join(wide, F.col("token") == F.col("w_token"), "left_semi")
     live = scratch.save(live.join(sketch, F.col("node") == F.col("k_node")).select("token", "node", "n", *WORDS))
@@ -216,8 +218,12 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
             leaders = placed.groupBy(F.col("token").alias("l_token")).agg(F.min_by(lead, F.xxhash64("node", F.lit(turn))).alias("l")).select("l_token", "l.*")
             meet = placed.join(leaders, F.col("token") == F.col("l_token")).where(F.col("component") != F.col("l_component"))
         else:
-            leaders = placed.select(F.col("token").alias("l_token"), F.col("node").alias("lead"), F.col("component").alias("l_component"), *sides)
-            meet = placed.join(leaders, (F.col("token") == F.col("l_token")) & (F.col("node") < F.col("lead")) & (F.col("component") != F.col("l_component")) & _could(percent))
+            placed = once_a_pair(placed)
+            leaders = placed.select(F.col("token").alias("l_token"), F.col("node").alias("lead"), F.col("component").alias("l_component"), F.col("crowded").alias("l_crowded"), *sides)
+            # the empty intersection of short lists gives null, which lets the pair through
+            first = F.coalesce(F.array_min(F.array_intersect("crowded", "l_crowded")) == F.col("token"), F.lit(True))
+            other = (F.col("node") < F.col("lead")) & (F.col("component") != F.col("l_component"))
+            meet = placed.join(leaders, (F.col("token") == F.col("l_token")) & other & _could(percent) & first)
         found = scratch.save(check_pairs(meet.where(_could(percent)).select("lead", "node").distinct(), sets, percent))
         if not found.limit(1).count():
             continue
@@ -231,6 +237,18 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
     return parts
 
 
+def once_a_pair(placed: DataFrame) -> DataFrame:
+    """placed with crowded: on rows of lists of over CROWDED members, all such lists of the node; else null.
+
+    A pair that shares several crowded lists is joined in the one with the smallest token only.
+    """
+    long = placed.groupBy(F.col("token").alias("z_token")).agg(F.count(F.lit(1)).alias("z")).where(F.col("z") > CROWDED).select("z_token")
+    tagged = placed.join(long, F.col("token") == F.col("z_token"), "left")
+    own = tagged.where("z_token IS NOT NULL").groupBy(F.col("node").alias("y_node")).agg(F.collect_list("token").alias("crowded"))
+    both = tagged.join(own, (F.col("node") == F.col("y_node")) & F.col("z_token").isNotNull(), "left")
+    return both.select(*placed.columns, "crowded")
+
+
 def _set_rows(text: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
