@@ -37,7 +37,7 @@ from contour.llm.text import U64, gather, payload, slices, span_hash
 from contour.scratch import Scratch
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
-MAX_WORDS, FOLD_BYTES, BUCKETS, FLUSH_WORDS = 2_000_000, 48, 1 << 15, 400_000
+MAX_WORDS, FOLD_BYTES, BUCKETS, FLUSH_WORDS = 1_000_000, 48, 1 << 15, 400_000
 
 OTHER, LETTER, NUMBER, SPACE = range(4)
 
@@ -210,7 +210,8 @@ class WordTable:
         self.h = h[order]
         picked, text = ids.take(pa.array(order)), decoded.take(pa.array(order))
         self.count = np.diff(picked.offsets.to_numpy()).astype(np.int32)
-        self.ids = picked.flatten().to_numpy().astype(np.uint16 if len(h) == 0 or picked.flatten().to_numpy().max(initial=0) < 65536 else np.int32)
+        flat = picked.flatten().to_numpy()
+        self.ids = flat.astype(np.uint16 if flat.max(initial=0) < 65536 else np.int32)
         raw, off = payload(text)
         self.raw, self.size = raw.copy(), np.diff(off).astype(np.int32)
         self.shift = 64 - max(1, int(len(h)).bit_length())
@@ -257,12 +258,12 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
     chosen = words.where(foldable & (F.col("n") >= 2**least)).select("h", latin.alias("w"))
     folded = chosen.select("h", F.transform(fold_merges(F.col("w"), table, buckets), lambda p: look_up(table, buckets, p)).alias("ids"))
     both = folded.select("h", "ids", F.encode(F.array_join(F.transform("ids", lambda i: F.get(pieces, i)), ""), "ISO-8859-1").alias("decoded"))
-    found = both.toArrow().combine_chunks()
-    h = found.column("h").to_numpy()
-    keep = pa.array(~np.isin(h, bad))
-    found = found.filter(keep).combine_chunks()
-    one = lambda c, kind: found.column(c).chunk(0) if found.num_rows else pa.array([], kind)
-    return WordTable(found.column("h").to_numpy().view(U64), one("ids", pa.list_(pa.int32())), one("decoded", pa.binary()))
+    if len(bad):
+        both = both.where(~F.col("h").isin(bad.tolist()))
+    found = both.toArrow()
+    if not found.num_rows:
+        return WordTable(np.zeros(0, U64), pa.array([], pa.list_(pa.int32())), pa.array([], pa.binary()))
+    return WordTable(found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks))
 
 
 class Encoder:
