@@ -15,6 +15,7 @@ from contour.llm import op2_langid, op4_mixing, op5_jaccard, op8_secrets, op10_b
 from contour.scratch import Scratch
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+NEAR_WIDTH, NEAR_PERCENT = 5, 80  # 3 and 90 bind the op5 query only
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,7 +30,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group: the one whose id is the component's."""
-    groups = op5_jaccard.similar_components(docs.select("doc_id", "text"))
+    groups = op5_jaccard.similar_components(docs.select("doc_id", "text"), width=NEAR_WIDTH, percent=NEAR_PERCENT)
     first = groups.where("doc_id = component_id").select(F.col("doc_id").alias("k_id")).distinct()
     return docs.join(first, F.col("doc_id") == F.col("k_id"), "left_semi").dropDuplicates(["doc_id"]).select(*COLUMNS)
 

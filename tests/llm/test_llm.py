@@ -321,3 +321,30 @@ def test_pipeline(spark, sf):
     assert got == sorted((r["doc_id"], len(enc.encode_ordinary(r["text"]))) for r in mixed.collect())
 
 
+def brute_firsts(texts, width, percent):
+    """The smallest id of each group of documents linked at that shingle width and Jaccard."""
+    sets = {}
+    for i, x in texts.items():
+        w = re.findall(r"[^\x20\x09-\x0D]+", (x or "").lower())
+        sets[i] = {tuple(w[k : k + width]) for k in range(max(len(w) - width + 1, 1))} if w else set()
+    root = {i: i for i in texts}
+    for i in sorted(texts):
+        for j in sorted(texts):
+            if i < j and sets[i] and 100 * len(sets[i] & sets[j]) >= percent * len(sets[i] | sets[j]) and root[i] != root[j]:
+                low, high = sorted((root[i], root[j]))
+                root = {k: low if v == high else v for k, v in root.items()}
+    return set(root.values())
+
+
+def test_pipeline_near_copies_at_five_words(spark, sf):
+    import corpus_pipeline as c
+
+    texts, i = {}, 0
+    for g in range(8):
+        w = words(150, 50 + g).split()
+        edited = [f"edit{k}" if k % 60 == 30 else x for k, x in enumerate(w)]
+        for part in (w, w + words(24, 90 + g).split(), w[:126], edited, w[:100]):
+            texts[i] = " ".join(part)
+            i += 1
+    got = sorted(r["doc_id"] for r in c.near_copies(spark, docs(spark, [(k, t, "en", "s") for k, t in texts.items()]), sf).collect())
+    assert got == sorted(brute_firsts(texts, 5, 80)) and len(got) < len(brute_firsts(texts, 3, 90))
