@@ -9,6 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from contour.functions import geometry as g
+from contour.scratch import Scratch
 
 
 def _l2(a: Column, b: Column) -> Column:
@@ -70,19 +71,52 @@ def chamfer(rows: DataFrame, queries: DataFrame, k: int = 1, grid: int = 16) ->
     """The k shapes with the smallest mean cell distance to the query's cells (a distance map read under the contour)."""
     qs = queries.select(F.struct(F.col("shape_id").alias("query_id"), F.col("cells").alias("qc")).alias("s")).agg(F.collect_list("s").alias("q"))
     every = rows.withColumn("q", F.explode(qs.scalar()))
+    return _nearest_cells(every.select(F.col("q.query_id").alias("query_id"), F.col("q.qc").alias("qc"), "shape_id", "cells"), k, grid)
+
+
+def _nearest_cells(pairs: DataFrame, k: int, grid: int) -> DataFrame:
+    """The k best shapes a query of rows query_id, qc, shape_id, cells: query_id, place, shape_id, d."""
     off = lambda c, r: F.sqrt(F.pow(F.floor(c / grid) - F.floor(r / grid), F.lit(2.0)) + F.pow(c % grid - r % grid, F.lit(2.0)))
-    d = F.aggregate(F.transform("cells", lambda c: F.array_min(F.transform("q.qc", lambda r: off(c, r)))), F.lit(0.0), lambda s, v: s + v) / F.size("cells")
-    best = every.select(F.col("q.query_id").alias("query_id"), "shape_id", d.alias("d")).groupBy("query_id", "shape_id").agg(F.min("d").alias("d"))
+    d = F.aggregate(F.transform("cells", lambda c: F.array_min(F.transform("qc", lambda r: off(c, r)))), F.lit(0.0), lambda s, v: s + v) / F.size("cells")
+    best = pairs.select("query_id", "shape_id", d.alias("d")).groupBy("query_id", "shape_id").agg(F.min("d").alias("d"))
     return best.withColumn("place", F.row_number().over(W.partitionBy("query_id").orderBy("d", "shape_id"))).where(F.col("place") <= k)
 
 
-def hierarchical_chamfer(shapes: DataFrame, queries: DataFrame, k: int = 1, levels: tuple[int, ...] = (4, 8, 16), keep: int = 50) -> DataFrame:
-    """Coarse grids first; each level looks only at the keep best shapes of the level before."""
-    left, out = shapes, None
-    for i, grid in enumerate(levels):
-        out = chamfer(raster_cells(left, grid), raster_cells(queries, grid), k if i == len(levels) - 1 else keep, grid)
-        left = left.join(F.broadcast(out.select("shape_id").distinct()), "shape_id", "left_semi")
-    return out
+def _offsets(cells: Column, to: Column, grid: int, slack: int, scale: int) -> Column:
+    """Summed over cells (struct c, n): n times the smallest distance on the finest grid that the cells' places allow to any of to.
+
+    slack -1 is the least and 1 the most that two finest cells of the given coarse cells can be apart; scale finest cells make a coarse one.
+    """
+    axis = lambda u, v: F.when(u == v, F.lit(0.0 if slack < 0 else scale - 1.0)).otherwise(F.abs(u - v) * scale + slack * (scale - 1.0))
+    off = lambda c, r: F.sqrt(F.pow(axis(F.floor(c / grid), F.floor(r / grid)), F.lit(2.0)) + F.pow(axis(c % grid, r % grid), F.lit(2.0)))
+    return F.aggregate(F.transform(cells, lambda c: c["n"] * F.array_min(F.transform(to, lambda r: off(c["c"], r)))), F.lit(0.0), lambda s, v: s + v)
+
+
+def hierarchical_chamfer(shapes: DataFrame, queries: DataFrame, k: int = 1, levels: tuple[int, ...] = (4, 8, 16)) -> DataFrame:
+    """chamfer on the last grid, coarser grids first; each must divide the last.
+
+    A coarse grid bounds every finest distance from below and above, each coarse cell counting as
+    often as it holds finest cells.  A shape stays while its lower bound does not exceed the k-th
+    smallest upper bound of the query, so the k best and all their ties reach the last grid.
+    """
+    finest, scratch = levels[-1], Scratch(shapes.sparkSession, "chamfer")
+    if any(finest % grid for grid in levels):
+        raise ValueError("each grid must divide the last")
+    asked = raster_cells(queries, finest)
+    left = raster_cells(shapes, finest).crossJoin(F.broadcast(asked.select(F.col("shape_id").alias("query_id"), F.col("cells").alias("qc"))))
+    for grid in levels[:-1]:
+        scale = finest // grid
+        up = lambda c: (F.floor(F.floor(c / finest) / scale) * grid + F.floor(c % finest / scale)).cast("int")  # noqa: E731, B023
+        own = F.transform("cells", up)
+        counted = F.transform(F.array_distinct(own), lambda c: F.struct(c.alias("c"), F.size(F.filter("up", lambda x: x == c)).alias("n")))
+        rows = left.withColumn("up", own).withColumn("counted", counted).withColumn("to", F.array_distinct(F.transform("qc", up)))
+        low, high = (_offsets(F.col("counted"), F.col("to"), grid, s, scale) / F.size("cells") for s in (-1, 1))
+        rows = scratch.save(rows.select("query_id", "shape_id", "cells", "qc", low.alias("low"), high.alias("high")))
+        best = rows.groupBy("query_id", "shape_id").agg(F.min("high").alias("high"))
+        kth = best.withColumn("place", F.row_number().over(W.partitionBy("query_id").orderBy("high"))).where(F.col("place") == k).select("query_id", F.col("high").alias("kth"))
+        # a query with fewer than k shapes keeps them all
+        left = rows.join(F.broadcast(kth), "query_id", "left").where(F.col("kth").isNull() | (F.col("low") <= F.col("kth") + 1e-9)).select("query_id", "shape_id", "cells", "qc")
+    return _nearest_cells(left, k, finest)
 
 
 def segment_signature(shapes: DataFrame, angles: int = 8, grid: int = 4) -> DataFrame:

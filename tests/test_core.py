@@ -261,3 +261,12 @@ def test_degenerate_shapes(spark):
     copies = {r["shape_id"] for r in normalise.normalise(df, 0.0).collect()}
     assert copies == {3}
     assert df.select(F.sum(g.perimeter(F.col("pts"), F.col("closed"))).alias("s")).first()["s"] == pytest.approx(2.0)
+
+
+def test_hierarchical_chamfer_loses_no_answer(spark, sf):
+    from contour import workloads
+    from contour.operators import baselines
+
+    posed, asked = workloads._cells(spark, sf)
+    want = baselines.chamfer(baselines.raster_cells(posed), baselines.raster_cells(asked), 2).collect()
+    assert sorted(map(tuple, baselines.hierarchical_chamfer(posed, asked, 2).collect())) == sorted(map(tuple, want)) and len(want) == 30
