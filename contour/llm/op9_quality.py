@@ -6,8 +6,12 @@ count tables, sharded by (language, n-gram).  A document's perplexity is that of
 under its language's model; a language's limit is a quantile of its trusted documents.  The mean over
 few characters strays further, so the limit widens by exp(SHORT / sqrt(characters)).
 
-The probability tables that go to the executors hold at most MAX_GRAMS n-grams: if there are
-more, 4-grams seen least often are pruned, by a count that all of one count share.
+Every counted n-gram is used at every size.  The tables are dealt into shards of at most MAX_GRAMS
+rows by language and by the last character of the context, which all orders that one place of a
+text looks up have in common.  Texts are read once a shard, one shard being with the executors at a
+time, and a text's sums over the shards add up to its log-likelihood.  Orders without a context
+character (one row a distinct character) go with every shard; a language and character that alone
+have more than MAX_GRAMS rows are a shard of their own.
 
 Results for odd input: null or blank text has no perplexity (null) and is not kept; a null
 language or one without trusted text uses the pooled model and limit of all languages; labels
@@ -18,10 +22,11 @@ trusted text nothing has a perplexity; extra columns are not read.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import cache
+from functools import cache, reduce
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -132,11 +137,24 @@ def probabilities(top: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFram
     return p_all, b_all
 
 
+def _find(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where each wanted key would be, and whether it is there."""
+    if not len(keys):
+        return np.zeros(len(wanted), np.int64), np.zeros(len(wanted), bool)
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return at, keys[at] == wanted
+
+
 class Model:
-    """Log-probabilities by language and order, found by binary search."""
+    """Log-probabilities by language and order, found by binary search.
+
+    A shard of several answers for the places whose context character is dealt to it: dealt maps
+    language and character to a shard, and shard 0 has what is not listed.
+    """
 
-    def __init__(self, p: pa.Table, back: pa.Table):
+    def __init__(self, p: pa.Table, back: pa.Table, shard: int = 0, dealt: dict[str, np.ndarray] | None = None):
         self.p, self.back = self._split(p), self._split(back)
+        self.shard, self.dealt = shard, dealt
 
     @staticmethod
     def _split(t: pa.Table) -> dict:
@@ -149,6 +167,12 @@ class Model:
                 out[name, order] = (gram[at], np.log(p[at]))
         return out
 
+    def _own(self, before: np.ndarray, lang: str) -> np.ndarray:
+        """Places, by their context characters, that are this shard's."""
+        if self.dealt is None:
+            return np.arange(len(before))
+        return np.flatnonzero(self.dealt[lang][before] == self.shard)
+
     def languages(self) -> set[str]:
         return {k for k, _ in self.p}
 
@@ -156,69 +180,114 @@ class Model:
         c = letters(text)
         n = len(c) - ORDER + 1
         total = np.zeros(n)
-        left = np.arange(n)
+        left = self._own(c[ORDER - 2 : -1], lang)
         for k in range(ORDER, 0, -1):
             g = packed(c, k)[left]
             keys, values = self.p[lang, k]
-            at = np.minimum(np.searchsorted(keys, g), len(keys) - 1)
-            hit = keys[at] == g
+            at, hit = _find(keys, g)
             total[left[hit]] += values[at[hit]]
             left, g = left[~hit], g[~hit]
             if not len(left):
                 break
             keys, values = self.back[lang, k]
             ctx = (g.view(np.uint64) >> np.uint64(BITS)).view(np.int64)
-            at = np.minimum(np.searchsorted(keys, ctx), len(keys) - 1)
-            total[left] += np.where(keys[at] == ctx, values[at], 0.0)
+            at, hit = _find(keys, ctx)
+            total[left[hit]] += values[at[hit]]
             if k == 1:
                 total[left] -= np.log(len(self.p[lang, 1][0]) + 1)
         return float(total.sum()), n
 
 
-def train(trusted: DataFrame, max_grams: int = MAX_GRAMS) -> Model | None:
-    """Models of every language and of all pooled; trusted has lang, text."""
+def train(trusted: DataFrame) -> Model | None:
+    """The undivided model of every language and of all pooled; trusted has lang, text."""
+    return next(iter(shards(trusted, None)), None)
+
+
+def shards(trusted: DataFrame, max_grams: int | None = MAX_GRAMS) -> Iterator[Model]:
+    """Models that add up to that of all trusted text, one at a time; none without trusted text, one if max_grams is None."""
     scratch = Scratch(trusted.sparkSession, "kn")
     own = scratch.save(count_grams(trusted.withColumn("lang", F.coalesce("lang", F.lit("")))))
     pooled = own.groupBy("gram").agg(F.sum("n").alias("n")).select(F.lit(POOLED).alias("lang"), "gram", "n")
     top = scratch.save(own.where("lang <> ''").unionByName(pooled))
-    level = F.floor(F.log2(F.col("n"))).cast("int")
-    counts = top.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("grams")).collect()  # 63 rows at most
-    if not counts:
-        return None
-    least, total = 0, 0
-    for r in sorted(counts, key=lambda r: -r["level"]):
-        total += r["grams"]
-        if total > max_grams:
-            least = r["level"] + 1
-            break
     p, back = probabilities(top, scratch)
-    seen = p.join(top.where(F.col("n") < 2**least).select("lang", "gram", F.lit(ORDER).alias("k")), ["lang", "gram", "k"], "left_anti") if least else p
-    return Model(seen.select("lang", "k", "gram", "p").toArrow(), back.toArrow())
-
-
-def perplexities(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """doc_id, lang, model_lang, n_chars, perplexity of every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    low = (1 << BITS) - 1
+    before = F.when(F.col("k") == 1, -1).otherwise(F.shiftrightunsigned("gram", BITS).bitwiseAND(F.lit(low)))
+    p = p.select("lang", "k", "gram", "p", before.alias("before"))
+    back = back.select("lang", "k", "gram", "p", F.when(F.col("k") == 1, -1).otherwise(F.col("gram").bitwiseAND(F.lit(low))).alias("before"))
+    p, back = scratch.save(p), scratch.save(back)
+    # a row a language and character
+    sizes = p.unionByName(back).groupBy("lang", "before").agg(F.count(F.lit(1)).alias("n")).orderBy("lang", "before").collect()
+    if not sizes:
+        return
+    table = lambda t: t.select("lang", "k", "gram", "p").toArrow()
+    if max_grams is None or sum(r["n"] for r in sizes) <= max_grams:
+        yield Model(table(p), table(back))
+        return
+    everywhere = sum(r["n"] for r in sizes if r["before"] < 0)
+    dealt = {lang: np.zeros(1 << BITS, np.int32) for lang in {r["lang"] for r in sizes}}
+    shard, filled, members = 0, everywhere, [[]]
+    for r in sizes:
+        if r["before"] >= 0:
+            if members[-1] and filled + r["n"] > max_grams:
+                members.append([])
+                shard, filled = shard + 1, everywhere
+            members[-1].append((r["lang"], r["before"], shard))
+            dealt[r["lang"]][r["before"]] = shard
+            filled += r["n"]
+    places = trusted.sparkSession.createDataFrame([m for ms in members for m in ms], "m_lang string, m_before long, shard int")
+    parts = []
+    for t in (p, back):
+        kept = t.join(F.broadcast(places), (F.col("lang") == F.col("m_lang")) & (F.col("before") == F.col("m_before")), "left")
+        parts.append(scratch.save(kept.select("lang", "k", "gram", "p", "shard"), "shard"))
+    for i in range(len(members)):
+        yield Model(*(table(t.where((F.col("shard") == i) | F.col("shard").isNull())) for t in parts), i, dealt)
+
+
+def log_likelihoods(docs: DataFrame, shared: Broadcast, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """doc_id, lang, text_hash, model_lang, n_chars, total of every row: the sum over the places that are the shared model's."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         known = m.languages() if m else set()
         for b in batches:
-            used, size, perplexity = [], [], []
+            used, size, totals = [], [], []
             for lang, t in zip(b.column(1).to_pylist(), b.column(2)):
                 name = lang if lang in known else POOLED
                 total, n = m.log_likelihood(t.as_py() or "", name) if m else (0.0, 0)
                 used.append(name)
                 size.append(n)
-                perplexity.append(float(np.exp(-total / n)) if n >= LEAST_CHARS else None)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(used), pa.array(size, pa.int64()), pa.array(perplexity, pa.float64())], ["doc_id", "lang", "model_lang", "n_chars", "perplexity"])
+                totals.append(total)
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0), b.column(1), b.column(3), pa.array(used, pa.string()), pa.array(size, pa.int64()), pa.array(totals, pa.float64())],
+                ["doc_id", "lang", "text_hash", "model_lang", "n_chars", "total"],
+            )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, f"doc_id {kind}, lang string, model_lang string, n_chars long, perplexity double")
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("text_hash"))
+    return rows.mapInArrow(run, f"doc_id {kind}, lang string, text_hash long, model_lang string, n_chars long, total double")
 
 
-def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
+def perplexities(docs: DataFrame, models: Iterator[Model], scratch: Scratch) -> DataFrame:
+    """doc_id, lang, model_lang, n_chars, perplexity of every row."""
+    context, parts = docs.sparkSession.sparkContext, []
+    for model in models:
+        shared = context.broadcast(model)
+        parts.append(scratch.save(log_likelihoods(docs, shared)))
+        shared.unpersist()
+    if not parts:
+        parts.append(log_likelihoods(docs, context.broadcast(None)))
+    scored = parts[0]
+    if len(parts) > 1:
+        # rows that agree in id, language and text are summed together and told apart again by their number
+        every = reduce(DataFrame.unionByName, parts)
+        alike = every.groupBy("doc_id", "lang", "text_hash", "model_lang", "n_chars").agg(F.avg("total").alias("mean"), F.count(F.lit(1)).alias("rows"))
+        copies = F.explode(F.sequence(F.lit(1), (F.col("rows") / len(parts)).cast("int"))).alias("copy")
+        scored = alike.select("doc_id", "lang", "model_lang", "n_chars", (F.col("mean") * len(parts)).alias("total"), copies)
+    perplexity = F.when(F.col("n_chars") >= LEAST_CHARS, F.exp(-F.col("total") / F.nullif(F.col("n_chars"), F.lit(0))))
+    return scored.select("doc_id", "lang", "model_lang", "n_chars", perplexity.alias("perplexity"))
+
+
+def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, slack: float = SLACK, max_grams: int = MAX_GRAMS) -> DataFrame:
     """doc_id, lang, n_chars, perplexity, threshold, keep for every row of docs.
 
     docs has doc_id, text, lang; labels has doc_id and quality, 1 for trusted text.
@@ -226,7 +295,8 @@ def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, sla
     good = labels.where("quality = 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("g_id")).distinct()
     # dealt out by id at every size: the labels grow with the documents
     trusted = docs.join(good.hint("merge"), F.col("doc_id") == F.col("g_id"), "left_semi")
-    scored = Scratch(docs.sparkSession, "quality").save(perplexities(docs, train(trusted)))
+    scratch = Scratch(docs.sparkSession, "quality")
+    scored = scratch.save(perplexities(docs, shards(trusted, max_grams), scratch))
     mine = scored.join(good, F.col("doc_id") == F.col("g_id"), "left_semi").where("perplexity IS NOT NULL")
     cut = F.percentile_approx("perplexity", quantile, 10_000) * slack
     limits = mine.groupBy("model_lang").agg(cut.alias("own")).where(F.col("model_lang") != POOLED).withColumnRenamed("model_lang", "l_lang")

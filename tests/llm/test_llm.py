@@ -255,6 +255,22 @@ def test_kneser_ney_sums_to_one(spark):
         assert abs(total + unseen - 1) < 1e-6
 
 
+def test_quality_is_the_same_in_shards(spark):
+    r = random.Random(6)
+    prose = lambda seed, n: " ".join(random.Random(seed).choice(["the", "cat", "sat", "on", "mats", "zebra", "éclair"]) + r.choice(["", "s", "x"]) for _ in range(n))
+    rows = [(i % 28, prose(i, 20), r.choice(["en", "fr", None]), "s") for i in range(30)] + [(None, "rare", "en", "s"), (5, "twice", "en", "s"), (5, "twice", "en", "s"), (40, None, "en", "s")]
+    labels = spark.createDataFrame([(i, 1) for i in range(20)], "doc_id long, quality int")
+    table = docs(spark, rows)
+    trusted = table.where("doc_id < 20")
+    assert len(list(op9_quality.shards(trusted, 400))) > 2 and len(list(op9_quality.shards(trusted))) == 1
+    key = lambda x: (x["doc_id"] if x["doc_id"] is not None else -1, x["n_chars"], x["lang"] or "", x["perplexity"] or 0.0)
+    whole, dealt = (sorted(op9_quality.classify(table, labels, max_grams=m).collect(), key=key) for m in (op9_quality.MAX_GRAMS, 400))
+    assert len(whole) == len(dealt) == len(rows)
+    for a, b in zip(whole, dealt):
+        assert (a["doc_id"], a["lang"], a["n_chars"], a["keep"]) == (b["doc_id"], b["lang"], b["n_chars"], b["keep"])
+        assert a["perplexity"] == b["perplexity"] or abs(a["perplexity"] / b["perplexity"] - 1) < 1e-9
+
+
 def encoding():
     import tiktoken
 
