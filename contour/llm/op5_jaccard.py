@@ -18,11 +18,14 @@ parity of the tokens that hash to it: the sketches differ in no more bits than t
 in tokens).  Each comparison applies the two hash orders to the sets' ends and then counts the
 exact overlap.
 
-Equal sets are one node throughout, so copies cost one row each.
+Equal sets are one node throughout, so copies cost one row each.  A node is named by a 64-bit hash of
+its set, never by an id, so null ids and ids that several texts share change no link.
 
 Results for odd input: null, empty and wordless texts have no shingles and are components of
 their own; a text of fewer words than the shingle width has one shingle; rows that repeat an id
-are treated as copies of each other where their texts are equal; an empty table gives no rows;
+are treated as copies of each other where their texts are equal and as documents of their own where
+they are not; rows without an id link like any other, and their component's id is the smallest known
+id in it, null if there is none; an empty table gives no rows;
 columns beyond id and text are not read.
 """
 
@@ -78,10 +81,15 @@ def parity_sketch(sets: np.ndarray, off: np.ndarray) -> np.ndarray:
     return np.packbits(odd, axis=1, bitorder="little").view(np.int64)
 
 
+def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """doc_id, text, row: rows that agree in id and text have the same row hash."""
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(id_col, text_col).alias("row"))
+
+
 def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """A row a document (doc_id, n, sig, head: the counted tokens, at least a prefix, parity) and rows of frequent tokens.
+    """A row a document (doc_id, row: a hash of id and text, n, sig, head: the counted tokens, at least a prefix, parity) and rows of frequent tokens.
 
-    Frequent rows have doc_id null and head = tokens that at least FREQUENT_IN_BLOCK documents of
+    Frequent rows have doc_id and row null and head = tokens that at least FREQUENT_IN_BLOCK documents of
     one block share; n is then -1.
     """
     limit = U64(int(COUNTED * 2**64))
@@ -99,20 +107,20 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
                 seen.append(head)
                 bounds = np.concatenate([[0], np.cumsum(take)])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), pa.array(n, pa.int64()), pa.array(_signature(sets, off), pa.binary()), pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(head.view(np.int64))),
+                    [b.column(0), b.column(2), pa.array(n, pa.int64()), pa.array(_signature(sets, off), pa.binary()), pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(head.view(np.int64))),
                      pa.array(list(parity_sketch(sets, off)), pa.list_(pa.int64()))],
-                    ["doc_id", "n", "sig", "head", "parity"],
+                    ["doc_id", "row", "n", "sig", "head", "parity"],
                 )
             token, count = np.unique(np.concatenate(seen), return_counts=True) if seen else (np.zeros(0, U64), np.zeros(0))
             often = token[count >= FREQUENT_IN_BLOCK]
             if len(often):
                 yield pa.RecordBatch.from_arrays(
-                    [pa.nulls(1, whole.schema.field(0).type), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64())), pa.nulls(1, pa.list_(pa.int64()))],
-                    ["doc_id", "n", "sig", "head", "parity"],
+                    [pa.nulls(1, whole.schema.field(0).type), pa.nulls(1, pa.int64()), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64())), pa.nulls(1, pa.list_(pa.int64()))],
+                    ["doc_id", "row", "n", "sig", "head", "parity"],
                 )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, n long, sig binary, head array<long>, parity array<long>")
+    return _keyed(docs, id_col, text_col).mapInArrow(run, f"doc_id {kind}, row long, n long, sig binary, head array<long>, parity array<long>")
 
 
 def similar_components(
@@ -123,16 +131,17 @@ def similar_components(
     scratch = Scratch(spark, "jaccard")
     read = scratch.save(digest_documents(docs, id_col, text_col, width, percent))
     rows = read.where("n >= 0")
-    nodes = scratch.save(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("node"), F.first("n").alias("n"), *(F.first(F.get("parity", k)).alias(w) for k, w in enumerate(WORDS))))
+    nodes = scratch.save(rows.where("n > 0").groupBy("sig").agg(F.xxhash64("sig").alias("node"), F.min("doc_id").alias("least"), F.min("row").alias("row"), F.first("n").alias("n"), *(F.first(F.get("parity", k)).alias(w) for k, w in enumerate(WORDS))))
     postings = rare_first_postings(read, nodes, percent, scratch)
     links = verified_links(postings, nodes, docs, id_col, text_col, width, percent, scratch)
     if links is None:
-        merged = nodes.select("sig", F.col("node").alias("component_id"))
+        merged = nodes.select("sig", F.col("least").alias("component_id"))
     else:
-        merged = nodes.join(links.withColumnRenamed("node", "l_node"), nodes["node"] == F.col("l_node"), "left").select("sig", F.coalesce("component", "node").alias("component_id"))
+        linked = nodes.join(links.withColumnRenamed("node", "l_node"), nodes["node"] == F.col("l_node"), "left").select("sig", "least", F.coalesce("component", "node").alias("component"))
+        merged = linked.select("sig", "component").join(linked.groupBy("component").agg(F.min("least").alias("component_id")), "component").select("sig", "component_id")
     slim = rows.select("doc_id", F.col("n").alias("n_shingles"), "sig")
     out = slim.join(merged.withColumnRenamed("sig", "m_sig"), (F.col("n_shingles") > 0) & (F.col("sig") == F.col("m_sig")), "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
@@ -144,8 +153,8 @@ def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch
     frequent = np.sort(often.column("token").to_numpy())
     shared = spark.sparkContext.broadcast(frequent)  # at most MOST_FREQUENT numbers
 
-    own = nodes.select(F.col("sig").alias("k_sig"), F.col("node").alias("k_node"))
-    heads = read.where("n > 0").join(own, (F.col("sig") == F.col("k_sig")) & (F.col("doc_id") == F.col("k_node"))).select("doc_id", "n", "head")
+    own = nodes.select(F.col("sig").alias("k_sig"), F.col("row").alias("k_row"), "node")
+    heads = read.where("n > 0").join(own, (F.col("sig") == F.col("k_sig")) & (F.col("row") == F.col("k_row"))).select("node", "n", "head")
 
     def classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Exploded tokens with class 0 counted, 1 counted but frequent, 2 by hash; those that cannot be in a prefix are left out."""
@@ -171,8 +180,8 @@ def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch
                 ["token", "node", "n", "counted", "kind"],
             )
 
-    kind = read.schema["doc_id"].dataType.simpleString()
-    tokens = heads.mapInArrow(classes, f"token long, node {kind}, n int, counted int, kind tinyint")
+    # rows that repeat id and text are one: equal sets have equal heads
+    tokens = heads.dropDuplicates(["node"]).mapInArrow(classes, "token long, node long, n int, counted int, kind tinyint")
     tokens = scratch.save(tokens)
     df = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1").withColumnRenamed("token", "d_token")
     shared_tokens = tokens.join(df, F.col("token") == F.col("d_token")).select("token", "node", "n", "counted", "kind", "df")
@@ -206,7 +215,8 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
     live = postings.join(wide, F.col("token") == F.col("w_token"), "left_semi")
     live = scratch.save(live.join(sketch, F.col("node") == F.col("k_node")).select("token", "node", "n", *WORDS))
     wanted = live.select(F.col("node").alias("w_node")).distinct()
-    text = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(wanted, F.col("doc_id") == F.col("w_node"), "left_semi")
+    wanted = nodes.join(wanted, F.col("node") == F.col("w_node"), "left_semi").select("node", F.col("row").alias("w_row"))
+    text = _keyed(docs, id_col, text_col).join(wanted, F.col("row") == F.col("w_row")).select("node", "text")
     sets = scratch.save(_set_rows(text, width).dropDuplicates(["node"]))
     sides = [F.col("n").alias("m"), *(F.col(w).alias(w.replace("p", "q")) for w in WORDS)]
 
@@ -257,8 +267,7 @@ def _set_rows(text: DataFrame, width: int) -> DataFrame:
                 lists = [sets[i:j].tobytes() for i, j in zip(off[:-1].tolist(), off[1:].tolist())]
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lists, pa.binary())], ["node", "tokens"])
 
-    kind = text.schema["doc_id"].dataType.simpleString()
-    return text.select("doc_id", "text").mapInArrow(run, f"node {kind}, tokens binary")
+    return text.select("node", "text").mapInArrow(run, "node long, tokens binary")
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -298,8 +307,7 @@ def check_pairs(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             out = b.select(["lead", "node"]).filter(pa.array(keep, pa.bool_()))
             yield out.rename_columns(["a", "b"])
 
-    kind = pairs.schema["lead"].dataType.simpleString()
-    return both.mapInArrow(run, f"a {kind}, b {kind}")
+    return both.mapInArrow(run, "a long, b long")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

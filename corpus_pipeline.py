@@ -1,7 +1,7 @@
 """A corpus pipeline of five stages, each one operator of contour.llm over whole texts.
 
-Language ID drops documents without a language; the Jaccard join keeps the smallest id of each
-group of near copies; the secret scan masks what it finds; mixing repeats or leaves out documents
+Language ID drops documents without a language; the Jaccard join keeps one document, that of
+the smallest id, of each group of near copies; the secret scan masks what it finds; mixing repeats or leaves out documents
 by source weight; the tokenizer encodes what is left and checks that it decodes.
 """
 
@@ -29,10 +29,18 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group: the one whose id is the component's."""
-    groups = op5_jaccard.similar_components(docs.select("doc_id", "text"), width=NEAR_WIDTH, percent=NEAR_PERCENT)
-    first = groups.where("doc_id = component_id").select(F.col("doc_id").alias("k_id")).distinct()
-    return docs.join(first, F.col("doc_id") == F.col("k_id"), "left_semi").dropDuplicates(["doc_id"]).select(*COLUMNS)
+    """One document of each group of like texts: the one with the smallest id.
+
+    Documents are told apart by id and text: different texts under one id, or under none, stay
+    unless they are near copies.  Known ids come before null ones, then text hashes decide; of
+    rows with the same id and text the first by the other columns stays.
+    """
+    row = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", F.xxhash64("text").alias("hash"), F.xxhash64(F.lit(1), "text").alias("other"))
+    keyed = docs.withColumn("row", row)
+    groups = op5_jaccard.similar_components(keyed.select("row", "text"), "row", width=NEAR_WIDTH, percent=NEAR_PERCENT)
+    first = groups.where("doc_id <=> component_id").select(F.col("doc_id").alias("k_row")).distinct()
+    kept = keyed.join(first, F.col("row") == F.col("k_row"), "left_semi")
+    return kept.groupBy("row").agg(F.min(F.struct("source", "lang", "n_chars", "doc_id", "text")).alias("d")).select(*(F.col(f"d.{c}").alias(c) for c in COLUMNS))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

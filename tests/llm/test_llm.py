@@ -364,3 +364,20 @@ def test_pipeline_near_copies_at_five_words(spark, sf):
             i += 1
     got = sorted(r["doc_id"] for r in c.near_copies(spark, docs(spark, [(k, t, "en", "s") for k, t in texts.items()]), sf).collect())
     assert got == sorted(brute_firsts(texts, 5, 80)) and len(got) < len(brute_firsts(texts, 3, 90))
+
+
+def test_jaccard_tells_texts_apart_not_ids(spark):
+    a, b, d = (words(150, 200 + k) for k in range(3))
+    near = lambda t: t + " more"
+    rows = [(1, a, "en", "s"), (1, b, "en", "s"), (2, near(b), "en", "s"), (None, d, "en", "s"), (3, near(d), "en", "s"), (None, near(a), "en", "s")]
+    got = {(x["doc_id"], x["n_shingles"], x["component_id"]) for x in op5_jaccard.similar_components(docs(spark, rows)).collect()}
+    assert got == {(1, 148, 1), (2, 149, 1), (None, 148, 3), (3, 149, 3), (None, 149, 1)}
+
+
+def test_pipeline_keeps_texts_without_or_under_one_id(spark, sf):
+    import corpus_pipeline as c
+
+    a, b, d, e, f = (words(150, 300 + k) for k in range(5))
+    rows = [(None, a, "en", "s"), (None, b, "en", "s"), (None, b, "en", "s"), (7, d, "en", "s"), (7, e, "en", "s"), (7, e, "en", "s"), (8, e + " more", "en", "s"), (None, d + " more", "en", "s"), (9, f, "en", "s")]
+    got = sorted((r["doc_id"] or 0, r["text"]) for r in c.near_copies(spark, docs(spark, rows), sf).collect())
+    assert got == sorted([(0, a), (0, b), (7, d), (7, e), (9, f)])
