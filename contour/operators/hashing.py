@@ -8,14 +8,18 @@ mean distance to the vertices of that quarter; 0 stands for a quarter without ve
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from contour.functions import geometry as g
-from contour.operators import measures as m
-from contour.operators.envelope import LUNE, Query, brute_force, first_k, per_shape, with_distances
+from contour.functions import kernel
+from contour.operators.envelope import LUNE, Index, Query, brute_force, first_k, per_shape, score, search
 
 ANCHOR, TIP = 1e-9, math.sqrt(3) / 2
 
@@ -37,38 +41,58 @@ def area_slope(x: float) -> float:
     return root(x) - root(top - x) + top * x / root(x)
 
 
+def chord_area(x: float) -> float:
+    """Area of the part of the upper left quarter left of a vertical line at x."""
+    f = lambda u: 0.5 * (u * math.sqrt(max(1 - u * u, 0.0)) + math.asin(max(-1.0, min(1.0, u))))
+    return f(x - 1) - f(-1)
+
+
 @dataclass(frozen=True)
 class Family:
-    """The k arcs of a quarter by the centres' abscissas; quarters mirror each other."""
+    """The k curves of a quarter; quarters mirror each other.
+
+    unit_circles: arcs by their centres' abscissas.  vertical_chords, a control: lines by their abscissas.
+    """
 
     x: tuple[float, ...]
+    kind: str = "unit_circles"
 
     def centre(self, quarter: int, i: int) -> tuple[float, float]:
-        """Centre of arc i (from 1) in quarter 1 upper left, 2 upper right, 3 lower left, 4 lower right."""
+        """Centre of arc i (from 1) in quarter 1 upper left, 2 upper right, 3 lower left, 4 lower right; of a line, a point on it."""
         cx = self.x[i - 1]
-        cy = -math.sqrt(max(1 - cx * cx, 0.0))
+        cy = -math.sqrt(max(1 - cx * cx, 0.0)) if self.kind == "unit_circles" else 0.0
         return (1 - cx if quarter in (2, 4) else cx), (-cy if quarter in (3, 4) else cy)
 
     def rows(self) -> list[tuple[int, int, float, float, float]]:
         return [(q, i + 1, x, *self.centre(q, i + 1)) for q in (1, 2, 3, 4) for i, x in enumerate(self.x)]
 
+    def off(self, xy: np.ndarray, quarter: int, x: np.ndarray) -> np.ndarray:
+        """Distance of every point of a quarter to the curves of parameters x: points x curves."""
+        px = 1 - xy[:, :1] if quarter in (2, 4) else xy[:, :1]
+        if self.kind == "vertical_chords":
+            return np.abs(px - x)
+        py = -xy[:, 1:] if quarter in (3, 4) else xy[:, 1:]
+        cy = -np.sqrt(np.maximum(1 - x * x, 0.0))
+        return np.abs(np.sqrt((px - x) * (px - x) + (py - cy) * (py - cy)) - 1)
 
-def curve_family(k: int = 50, solver: str = "bisect", steps: int = 80) -> Family:
-    """Arcs whose areas are 1/k, 2/k, ... of a quarter of the lune."""
+
+def curve_family(k: int = 50, solver: str = "bisect", steps: int = 80, kind: str = "unit_circles") -> Family:
+    """Curves whose areas are 1/k, 2/k, ... of a quarter of the lune."""
+    measure, top = (area, 1.0) if kind == "unit_circles" else (chord_area, 0.5)
     out = []
     for i in range(1, k + 1):
-        want, lo, hi = LUNE / 4 * i / k, 0.0, 1.0
-        x = i / k
+        want, lo, hi = LUNE / 4 * i / k, 0.0, top
+        x = top * i / k
         for _ in range(steps):
-            if area(x) < want:
+            if measure(x) < want:
                 lo = x
             else:
                 hi = x
-            slope = area_slope(min(x, 1 - 1e-12)) if solver == "newton" else 0.0
-            nxt = x - (area(x) - want) / slope if slope > 1e-9 else (lo + hi) / 2
+            slope = area_slope(min(x, 1 - 1e-12)) if solver == "newton" and kind == "unit_circles" else 0.0
+            nxt = x - (measure(x) - want) / slope if slope > 1e-9 else (lo + hi) / 2
             x = nxt if lo < nxt < hi else (lo + hi) / 2
-        out.append(1.0 if i == k else x)
-    return Family(tuple(out))
+        out.append(top if i == k else x)
+    return Family(tuple(out), kind)
 
 
 def clamp_to_lune(x: Column, y: Column) -> Column:
@@ -96,45 +120,91 @@ def placed_vertices(pts: Column) -> Column:
     return F.transform(inside, lambda p: F.struct(quarter(p["x"], p["y"]).alias("quarter"), p["x"].alias("x"), p["y"].alias("y")))
 
 
-def _mean_off(points: Column, cx: Column, cy: Column) -> Column:
-    d = F.transform(points, lambda p: F.abs(F.sqrt((p["x"] - cx) * (p["x"] - cx) + (p["y"] - cy) * (p["y"] - cy)) - 1))
-    return g.total(d) / F.size(d)
+def place(xy: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(points moved into the lune, their quarters): the columns' twin of clamp_to_lune and quarter."""
+    x, y = xy[:, 0], xy[:, 1]
+    dl, dr = np.sqrt(x * x + y * y), np.sqrt((x - 1) * (x - 1) + y * y)
+    over = np.maximum(np.maximum(dl, dr), 1.0)
+    cx = np.where(dl >= dr, 0.0, 1.0)
+    out = np.where((over > 1)[:, None], np.column_stack([cx + (x - cx) / over, y / over]), xy)
+    mx, my = out.T
+    tip = (over > 1) & (np.maximum(np.sqrt(mx * mx + my * my), np.sqrt((mx - 1) * (mx - 1) + my * my)) > 1 + ANCHOR)
+    out[tip] = np.column_stack([np.full(tip.sum(), 0.5), np.sign(y[tip]) * TIP])
+    left = out[:, 0] < 0.5
+    return out, np.where(out[:, 1] >= 0, np.where(left, 1, 2), np.where(left, 3, 4))
 
 
-def _scan(points: Column, family: Family, q: int) -> Column:
-    arcs = F.array(*[F.struct(F.lit(i + 1).alias("i"), F.lit(family.centre(q, i + 1)[0]).alias("cx"), F.lit(family.centre(q, i + 1)[1]).alias("cy")) for i in range(len(family.x))])
-    each = F.transform(arcs, lambda a: F.struct(F.round(_mean_off(points, a["cx"], a["cy"]), 9).alias("off"), a["i"].alias("i")))
-    return F.array_min(each)["i"]
+def _scan(family: Family, quarter: int, xy: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Number of the curve of smallest mean distance for each row: all curves are looked at."""
+    means = np.round(kernel.row_means(family.off(xy, quarter, np.array(family.x)), off), 9)
+    return means.argmin(1) + 1
 
 
-def _bisect(points: Column, family: Family, q: int) -> Column:
+def _bisect(family: Family, quarter: int, xy: np.ndarray, off: np.ndarray) -> np.ndarray:
     """Halving on the sign of neighbours' difference: the variant that trusts a single minimum."""
-    n = len(family.x)
-    centres = [F.array(*[F.lit(family.centre(q, i + 1)[k]) for i in range(n)]) for k in (0, 1)]
-    off = lambda i: _mean_off(points, F.get(centres[0], i - 1), F.get(centres[1], i - 1))
-    steps = F.array(*[F.lit(0)] * (n.bit_length() + 1))
-    state = F.struct(F.lit(1).alias("lo"), F.lit(n).alias("hi"))
+    means = kernel.row_means(family.off(xy, quarter, np.array(family.x)), off)
+    lo, hi, row = np.zeros(len(means), int), np.full(len(means), means.shape[1] - 1), np.arange(len(means))
+    while (lo < hi).any():
+        mid = (lo + hi) // 2
+        left = means[row, mid] <= means[row, np.minimum(mid + 1, means.shape[1] - 1)]
+        live = lo < hi
+        lo, hi = np.where(live & ~left, mid + 1, lo), np.where(live & left, mid, hi)
+    return lo + 1
+
+
+GOLDEN = (math.sqrt(5) - 1) / 2
 
-    def step(s: Column, _: Column) -> Column:
-        mid = F.floor((s["lo"] + s["hi"]) / 2).cast("int")
-        left = off(mid) <= off(F.least(mid + 1, F.lit(n)))
-        return F.when(s["lo"] >= s["hi"], s).otherwise(F.struct(F.when(left, s["lo"]).otherwise(mid + 1).alias("lo"), F.when(left, mid).otherwise(s["hi"]).alias("hi")))
 
-    return F.aggregate(steps, state, step, lambda s: s["lo"])
+def _continuous(family: Family, quarter: int, xy: np.ndarray, off: np.ndarray, starts: int = 12, steps: int = 40) -> np.ndarray:
+    """The minimum over all curves, not only the family's: golden sections around the best of a few starts, then the nearer
+    of the two curves of the family beside it."""
+    top = family.x[-1]
+    grid = np.linspace(0.0, top, starts + 1)
+    size = np.diff(off)
 
+    def mean_at(x: np.ndarray) -> np.ndarray:
+        own = np.repeat(x, size)[:, None]
+        d = np.concatenate([family.off(xy[i : i + 1 << 16], quarter, own[i : i + 1 << 16]) for i in range(0, len(xy), 1 << 16)]) if len(xy) else np.zeros((0, 1))
+        return kernel.row_means(d, off)[:, 0]
 
-def _in_quarter(q: int):
-    return lambda p: p["quarter"] == q
+    first = kernel.row_means(family.off(xy, quarter, grid), off).argmin(1)
+    lo, hi = grid[np.maximum(first - 1, 0)], grid[np.minimum(first + 1, starts)]
+    for _ in range(steps):
+        a, b = hi - GOLDEN * (hi - lo), lo + GOLDEN * (hi - lo)
+        left = mean_at(a) <= mean_at(b)
+        lo, hi = np.where(left, lo, a), np.where(left, b, hi)
+    best, x = (lo + hi) / 2, np.array(family.x)
+    at = np.clip(np.searchsorted(x, best), 0, len(x) - 1)
+    below = np.maximum(at - 1, 0)
+    return np.where(mean_at(x[below]) <= mean_at(x[at]), below, at) + 1
+
+
+METHODS = {"scan": _scan, "bisect": _bisect, "continuous": _continuous}
 
 
 def characteristic(base: DataFrame, family: Family, method: str = "scan") -> DataFrame:
-    """base with c1..c4.  Everything happens in the row: no shuffle."""
-    pick = {"scan": _scan, "bisect": _bisect}[method]
-    out = base.withColumn("_placed", placed_vertices(F.col("pts")))
-    for q in (1, 2, 3, 4):
-        mine = F.filter("_placed", _in_quarter(q))
-        out = out.withColumn(f"c{q}", F.when(F.size(mine) == 0, F.lit(0)).otherwise(pick(mine, family, q)).cast("int"))
-    return out.drop("_placed")
+    """base with c1..c4, 0 for a quarter without vertices.  Everything happens in the row: no shuffle."""
+    pick, at = METHODS[method], base.columns.index("pts")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            xy, off = kernel.points(b.column(at))
+            anchor = (np.abs(xy[:, 1]) < ANCHOR) & ((np.abs(xy[:, 0]) < ANCHOR) | (np.abs(xy[:, 0] - 1) < ANCHOR))
+            found = np.zeros((4, b.num_rows), np.int32)
+            for i, j in kernel.row_blocks(off, max(1, kernel.BLOCK // len(family.x))):
+                live = np.flatnonzero(~anchor[off[i] : off[j]]) + off[i]
+                row = np.searchsorted(off, live, "right") - 1
+                points, quarters = place(xy[live])
+                for q in (1, 2, 3, 4):
+                    mine = quarters == q
+                    own = np.searchsorted(row[mine], np.arange(i, j + 1))
+                    has = np.diff(own) > 0
+                    if has.any():
+                        found[q - 1, i:j][has] = pick(family, q, points[mine], np.concatenate([own[:-1][has], own[-1:]]))
+            yield pa.RecordBatch.from_arrays([*b.columns, *(pa.array(c) for c in found)], [*b.schema.names, "c1", "c2", "c3", "c4"])
+
+    schema = T.StructType([*base.schema.fields, *(T.StructField(f"c{q}", T.IntegerType()) for q in (1, 2, 3, 4))])
+    return base.mapInArrow(run, schema)
 
 
 def postings(hashed: DataFrame) -> DataFrame:
@@ -168,10 +238,12 @@ def hash_candidates(hashed: DataFrame, curves: DataFrame, match: str = "any", ne
 
 
 def hash_lookup(hashed: DataFrame, queries: list[Query], family: Family, k: int = 1, match: str = "any", need: int = 2, radius: int = 0) -> DataFrame:
-    """The k nearest of the copies under the query's arcs: query_id, place, image_id, shape_id, copy_id, h."""
+    """The k nearest of the copies under the query's arcs: query_id, place, image_id, shape_id, copy_id, h.
+
+    Copies are found by their arcs first; only those are scored.
+    """
     curves = query_curves(hashed.sparkSession, queries, family)
-    found = hash_candidates(hashed, curves, match, need, radius)
-    scored = with_distances(hashed, queries).join(found, ["query_id", "shape_id", "copy_id"], "left_semi").select("query_id", "image_id", "shape_id", "copy_id", m.mean(F.col("d")).alias("h"))
+    scored = score(hashed, hash_candidates(hashed, curves, match, need, radius), queries)
     return first_k(per_shape(scored), k).select("query_id", "place", "image_id", "shape_id", "copy_id", "h")
 
 
@@ -185,17 +257,22 @@ def hash_recall(hashed: DataFrame, queries: list[Query], family: Family, k: int
 
 
 def coverage(base: DataFrame, family: Family) -> DataFrame:
-    """band, n: how many upper left vertices fall between consecutive arcs; equal areas, not equal counts."""
-    v = base.select(F.explode(placed_vertices(F.col("pts"))).alias("p")).where("p.quarter = 1")
-    arcs = F.array(*[F.struct(F.lit(family.centre(1, i + 1)[0]).alias("cx"), F.lit(family.centre(1, i + 1)[1]).alias("cy")) for i in range(len(family.x))])
-    outside = F.filter(arcs, lambda a: F.sqrt((F.col("p.x") - a["cx"]) * (F.col("p.x") - a["cx"]) + (F.col("p.y") - a["cy"]) * (F.col("p.y") - a["cy"])) > 1)
-    return v.groupBy(F.size(outside).alias("band")).agg(F.count(F.lit(1)).alias("n"))
-
-
-def cascade(base: DataFrame, hashed: DataFrame, queries: list[Query], family: Family, k: int = 1, beta: float = 0.2, cap: float | None = None) -> DataFrame:
-    """Envelope answers where proven, hashing for the other queries; via says which."""
-    from contour.operators.envelope import match
-
-    first = match(base, queries, k, beta, cap).where("proven").select("query_id", "place", "image_id", "shape_id", "copy_id", "h", F.lit("envelope").alias("via"))
-    rest = hash_lookup(hashed, queries, family, k).join(first.select("query_id").distinct(), "query_id", "left_anti").withColumn("via", F.lit("hashing"))
-    return first.unionByName(rest)
+    """quarter, band, n: how many vertices of each quarter fall between consecutive arcs; equal areas, not equal counts."""
+    v = base.select(F.explode(placed_vertices(F.col("pts"))).alias("p")).select("p.*")
+    arcs = v.sparkSession.createDataFrame([(q, [family.centre(q, i + 1) for i in range(len(family.x))]) for q in (1, 2, 3, 4)], "a_quarter int, arcs array<struct<cx:double,cy:double>>")
+    both = v.join(F.broadcast(arcs), F.col("quarter") == F.col("a_quarter"))
+    outside = F.filter("arcs", lambda a: F.sqrt((F.col("x") - a["cx"]) * (F.col("x") - a["cx"]) + (F.col("y") - a["cy"]) * (F.col("y") - a["cy"])) > 1)
+    return both.groupBy("quarter", F.size(outside).alias("band")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def cascade(base: DataFrame, hashed: DataFrame, queries: list[Query], family: Family, k: int = 1, beta: float = 0.2, cap: float | None = None, index: Index | None = None) -> DataFrame:
+    """Envelope answers, proven or the best so far at the cap, and hashing only for queries that have none; via says which."""
+    found = search(base, queries, k, beta, cap, index=index)
+    first = first_k(per_shape(found.scored), k)
+    stop = base.sparkSession.createDataFrame(found.stops, "query_id long, round int, proven boolean")
+    first = first.join(F.broadcast(stop), "query_id").select("query_id", "place", "image_id", "shape_id", "copy_id", "h", "proven", F.lit("envelope").alias("via"))
+    answered = {r["query_id"] for r in found.scored.select("query_id").distinct().collect()}  # a row a query
+    rest = [q for q in queries if q.query_id not in answered]
+    if not rest:
+        return first
+    return first.unionByName(hash_lookup(hashed, rest, family, k).withColumn("proven", F.lit(False)).withColumn("via", F.lit("hashing")))

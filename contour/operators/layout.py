@@ -2,21 +2,22 @@
 
 from __future__ import annotations
 
+import time
 from collections import OrderedDict
 
-
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from contour.functions import kernel
 from contour.operators import measures as m
-from contour.operators.envelope import Query, with_distances
+from contour.operators.envelope import Query, brute_force, first_k
 from contour.scratch import Scratch
 
-CAPACITY, LOOKBACK, GREEDY_GROUP = 5, 5, 400
-
+CAPACITY, LOOKBACK, GREEDY_GROUP = 5, 5, 500
 
 
 def mean_key() -> Column:
@@ -82,76 +83,70 @@ def assign_blocks(layout: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return layout.withColumn("block_id", F.floor(F.col("pos") / capacity).cast("long"))
 
 
-def _signature(pts, n: int = 16) -> np.ndarray:
-    """n points evenly along the curve: a fixed-size stand-in for quick averages."""
-    p = np.array([(q["x"], q["y"]) for q in pts], float)
-    if len(p) == 1:
-        return np.repeat(p, n, 0)
-    step = np.hypot(*np.diff(p, axis=0).T)
-    at = np.concatenate([[0], np.cumsum(step)])
-    t = np.linspace(0, at[-1], n)
-    return np.column_stack([np.interp(t, at, p[:, k]) for k in (0, 1)])
-
-
-def _to_all(one: np.ndarray, many: np.ndarray) -> np.ndarray:
-    """Mean nearest-point distance of one signature to each of many."""
-    d = np.hypot(one[None, :, None, 0] - many[:, None, :, 0], one[None, :, None, 1] - many[:, None, :, 1])
-    return d.min(2).mean(1)
+def pairwise_averages(xy: np.ndarray, off: np.ndarray, closed: np.ndarray) -> np.ndarray:
+    """h[a, b]: the vertex average from copy a to copy b, for all copies of a run."""
+    segments, s_off = kernel.ring_edges(xy, off, closed)
+    out = np.empty((len(off) - 1, len(off) - 1))
+    for i, j in kernel.row_blocks(off, max(1, 4 * kernel.BLOCK // max(len(segments), 1))):
+        out[i:j] = kernel.row_means(kernel.to_sets(xy[off[i] : off[j]], segments, s_off[:-1]), off[i : j + 1] - off[i])
+    return out
 
 
-def greedy_order(sig: np.ndarray, capacity: int = CAPACITY, lookback: int = LOOKBACK) -> list[int]:
-    """Fill blocks: the first copy of a block is nearest to the first copies of the last blocks, the others to their block."""
-    left = list(range(len(sig)))
+def greedy_order(h: np.ndarray, capacity: int = CAPACITY, lookback: int = LOOKBACK) -> list[int]:
+    """Fill blocks by h[a, b]: the first copy of a block is nearest to the first copies of the last blocks, the others to their block."""
+    left = np.ones(len(h), bool)
     order: list[int] = []
     firsts: list[int] = []
-    cache: dict[int, np.ndarray] = {}
-    dist = lambda i: cache.setdefault(i, _to_all(sig[i], sig))
-    while left:
-        block: list[int] = []
-        for place in range(min(capacity, len(left))):
-            anchors = block if place else firsts[-lookback:]
-            if not anchors:
-                pick = left[0]
-            else:
-                cost = sum(dist(i)[left] for i in anchors)
-                pick = left[int(np.argmin(cost))]
-            block.append(pick)
-            left.remove(pick)
-        firsts.append(block[0])
-        order += block
+    for place in range(len(h)):
+        at = place % capacity
+        anchors = order[-at:] if at else firsts[-lookback:]
+        cost = np.where(left, h[:, anchors].sum(1), np.inf)  # without anchors the first copy of the run
+        pick = int(cost.argmin())
+        if not at:
+            firsts.append(pick)
+        order.append(pick)
+        left[pick] = False
     return order
 
 
 def greedy_layout(hashed: DataFrame, capacity: int = CAPACITY, lookback: int = LOOKBACK, group: int = GREEDY_GROUP) -> DataFrame:
-    """shape_id, copy_id, pos, block_id by local optimisation inside runs of about group copies of the mean-key order.
+    """shape_id, copy_id, pos, block_id by local optimisation inside runs of group copies of the mean-key order.
 
-    The choice of a copy depends on all earlier ones, so it is sequential inside a run; runs are
-    bounded and independent, which keeps the whole linear in the base.
+    Blocks are chosen by the average distance itself.  The choice of a copy depends on all earlier ones, so it is sequential inside a run; runs
+    are bounded and independent, which keeps the whole linear in the base.
     """
-    keyed = hashed.withColumn("k0", mean_key()).select("shape_id", "copy_id", "k0", "pts")
+    keyed = hashed.withColumn("k0", mean_key()).select("shape_id", "copy_id", "k0", "closed", "pts")
     rows = positions(keyed, ["k0", "shape_id", "copy_id"]).withColumn("run", F.floor(F.col("pos") / group).cast("long"))
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("pos", ignore_index=True)
-        order = greedy_order(np.stack([_signature(p) for p in pdf.pts]), capacity, lookback)
-        out = pdf.loc[order, ["shape_id", "copy_id"]].reset_index(drop=True)
-        out["pos"] = pdf.pos.iloc[0] + np.arange(len(out))
-        return out
-
-    found = rows.groupBy("run").applyInPandas(run, "shape_id long, copy_id int, pos long")
+    def run(whole: pa.Table) -> pa.Table:
+        whole = whole.sort_by("pos").combine_chunks()
+        xy, off = kernel.points(whole.column("pts").combine_chunks())
+        order = greedy_order(pairwise_averages(xy, off, np.asarray(whole.column("closed").combine_chunks())), capacity, lookback)
+        out = whole.select(["shape_id", "copy_id"]).take(pa.array(order))
+        start = whole.column("pos")[0].as_py()
+        return out.append_column("pos", pa.array(np.arange(start, start + len(order)), pa.int64()))
+
+    # few bytes but much work a run: not to be coalesced into one task
+    dealt = rows.select("run", "pos", "shape_id", "copy_id", "closed", "pts").repartition(int(hashed.sparkSession.conf.get("spark.sql.shuffle.partitions")), "run")
+    found = dealt.groupBy("run").applyInArrow(run, "shape_id long, copy_id int, pos long")
     return assign_blocks(found, capacity).select("shape_id", "copy_id", "pos", "block_id")
 
 
-def access_trace(base: DataFrame, queries: list[Query], k: int, width: float = 0.01) -> DataFrame:
-    """query_id, t, shape_id, copy_id: copies in the order a query reads them, by envelope and then average, until the k-th shape is found."""
-    rows = with_distances(base, queries).select("query_id", "shape_id", "copy_id", m.mean(F.col("d")).alias("h"), F.array_sort("d").alias("d"), "n_vertices")
-    enters = F.get("d", F.greatest(F.ceil(F.col("n_vertices") * 0.8).cast("int") - 1, F.lit(0)))
-    placed = rows.select("query_id", "shape_id", "copy_id", F.round("h", 9).alias("h"), F.ceil(enters / width - 1e-9).cast("long").alias("ring"))
-    w = W.partitionBy("query_id").orderBy("ring", "h", "shape_id", "copy_id")
+def access_trace(base: DataFrame, queries: list[Query], ks: list[int], width: float = 0.01, share: float = 0.8) -> DataFrame:
+    """query_id, ring, h, shape_id, copy_id, k_min: copies in the order (ring, h, ids) in which a query reads them.
+
+    A copy is read in the first envelope, of a multiple of width, that holds share of its vertices.  The trace for k
+    are the rows with k_min <= k: reading ends with the ring in which the k-th shape is found.
+    """
+    scratch = Scratch(base.sparkSession, "trace")
+    rows = brute_force(base, queries, share)
+    placed = scratch.save(rows.select("query_id", "shape_id", "copy_id", F.round("h", 9).alias("h"), F.ceil(F.col("enters") / width - 1e-9).cast("long").alias("ring")))
     best = placed.groupBy("query_id", "shape_id").agg(F.min("h").alias("h"))
-    kth = best.withColumn("place", F.row_number().over(W.partitionBy("query_id").orderBy("h", "shape_id"))).where(F.col("place") == k).select("query_id", F.col("h").alias("kth"))
-    last = placed.join(F.broadcast(kth), "query_id").where("h <= kth").groupBy("query_id").agg(F.max("ring").alias("until"))
-    return placed.join(F.broadcast(last), "query_id").where("ring <= until").select("query_id", F.row_number().over(w).alias("t"), "shape_id", "copy_id")
+    kth = first_k(best, max(ks)).where(F.col("place").isin(list(ks))).select(F.col("query_id").alias("q"), F.col("place").alias("k"), F.col("h").alias("kth"))
+    last = placed.join(F.broadcast(kth), (F.col("query_id") == F.col("q")) & (F.col("h") <= F.col("kth"))).groupBy("q", "k").agg(F.max("ring").alias("until"))
+    ends = last.groupBy("q").agg(F.array_sort(F.collect_list(F.struct("k", "until"))).alias("ends"), F.max("until").alias("furthest"))  # a row a query, an entry a k
+    near = placed.join(F.broadcast(ends), F.col("query_id") == F.col("q")).where("ring <= furthest")
+    return near.select("query_id", "ring", "h", "shape_id", "copy_id", F.get(F.filter("ends", lambda e: e["until"] >= F.col("ring")), 0)["k"].alias("k_min"))
 
 
 def lru_misses(blocks: list[int], buffers: list[int]) -> list[int]:
@@ -203,16 +198,39 @@ def stack_distances(blocks: list[int]) -> list[int]:
     return out
 
 
-def io_count(trace: DataFrame, layout: DataFrame, buffers: list[int]) -> DataFrame:
-    """query_id, buffer, misses: every buffer size from one pass over a query's trace."""
-    rows = trace.join(layout.select("shape_id", "copy_id", "block_id"), ["shape_id", "copy_id"]).select("query_id", "t", "block_id")
+def io_count(trace: DataFrame, layouts: DataFrame, buffers: list[int], ks: list[int]) -> DataFrame:
+    """layout, query_id, k, buffer, misses: every k and buffer size from one pass over a query's trace under a layout.
+
+    layouts: layout, shape_id, copy_id, block_id.  A group holds what one query reads before it is answered.
+    """
+    rows = trace.join(layouts.select("layout", "shape_id", "copy_id", "block_id"), ["shape_id", "copy_id"]).select("layout", "query_id", "ring", "h", "shape_id", "copy_id", "k_min", "block_id")
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        d = np.array(stack_distances(pdf.sort_values("t").block_id.tolist()))
-        misses = [int(((d < 0) | (d >= b)).sum()) for b in buffers]
-        return pd.DataFrame({"query_id": pdf.query_id.iloc[0], "buffer": buffers, "misses": misses})
+        pdf = pdf.sort_values(["ring", "h", "shape_id", "copy_id"])
+        d = np.array(stack_distances(pdf.block_id.tolist()))
+        reads = [(k, b, d[: int((pdf.k_min <= k).sum())]) for k in ks for b in buffers]
+        return pd.DataFrame(
+            {"layout": pdf.layout.iloc[0], "query_id": pdf.query_id.iloc[0], "k": [r[0] for r in reads], "buffer": [r[1] for r in reads], "misses": [int(((r[2] < 0) | (r[2] >= r[1])).sum()) for r in reads]}
+        )
+
+    return rows.groupBy("layout", "query_id").applyInPandas(run, "layout string, query_id long, k long, buffer long, misses long")
 
-    return rows.groupBy("query_id").applyInPandas(run, "query_id long, buffer int, misses long")
+
+def relayout_cost(hashed: DataFrame, hows: tuple[str, ...] = ("mean", "lex", "median", "greedy")) -> DataFrame:
+    """layout, copies, blocks, moved, seconds: what laying the base out anew costs.
+
+    moved counts the copies that change their block against insertion order; seconds are wall time of this run.
+    """
+    spark, rows = hashed.sparkSession, []
+    scratch = Scratch(spark, "relayout")
+    old = scratch.save(sorted_layout(hashed, "none")).select("shape_id", "copy_id", F.col("block_id").alias("old"))
+    for how in hows:
+        began = time.time()
+        new = scratch.save(greedy_layout(hashed) if how == "greedy" else sorted_layout(hashed, how))
+        spent = time.time() - began
+        told = new.join(old, ["shape_id", "copy_id"]).agg(F.count(F.lit(1)).alias("copies"), F.count_distinct("block_id").alias("blocks"), F.sum((F.col("block_id") != F.col("old")).cast("long")).alias("moved")).first()
+        rows.append((how, told["copies"], told["blocks"], told["moved"] or 0, round(spent, 3)))
+    return spark.createDataFrame(rows, "layout string, copies long, blocks long, moved long, seconds double")
 
 
 def neighbour_distance(hashed: DataFrame, layout: DataFrame) -> DataFrame:

@@ -6,7 +6,7 @@ A pair row has a_id, a_pts, a_closed, b_id, b_pts, b_closed.  Distances go from
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -14,19 +14,56 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from contour.functions import geometry as g
+from contour.functions import kernel
+
+
+MOST_STATED, MOST_STATED_VERTICES = 1_000, 200_000
 
 
 def pair_rows(a: DataFrame, b: DataFrame, a_key: str = "shape_id", b_key: str = "shape_id") -> DataFrame:
-    """Every shape of a stated, small set b against all rows of a; b is packed into one broadcast row."""
-    packed = b.agg(F.collect_list(F.struct(F.col(b_key).alias("id"), "pts", "closed")).alias("q"))
-    every = a.select(F.col(a_key).alias("a_id"), F.col("pts").alias("a_pts"), F.col("closed").alias("a_closed")).withColumn("q", F.explode(packed.scalar()))
-    return every.select("a_id", "a_pts", "a_closed", F.col("q.id").alias("b_id"), F.col("q.pts").alias("b_pts"), F.col("q.closed").alias("b_closed"))
+    """Every shape of a stated, small set b against all rows of a; b's size is checked, then it is broadcast."""
+    own = b.select(F.col(b_key).alias("b_id"), F.col("pts").alias("b_pts"), F.col("closed").alias("b_closed"))
+    rows = own.limit(MOST_STATED + 1).collect()
+    if len(rows) > MOST_STATED or sum(len(r["b_pts"] or []) for r in rows) > MOST_STATED_VERTICES:
+        raise ValueError(f"over {MOST_STATED} shapes or {MOST_STATED_VERTICES} vertices on the stated side")
+    stated = a.sparkSession.createDataFrame(rows, own.schema)
+    every = a.select(F.col(a_key).alias("a_id"), F.col("pts").alias("a_pts"), F.col("closed").alias("a_closed"))
+    return every.crossJoin(F.broadcast(stated))
+
+
+def pair_distances(pairs: DataFrame, back: bool = False, samples: int = 0) -> DataFrame:
+    """a_id, b_id, d (of every vertex of a to b) and with back also e (of every vertex of b to a).
 
+    samples > 0 puts that many midpoints on every edge in the vertices' place and adds their weights, w and v.
+    """
+    names = ["d", "e"][: 1 + back] + (["w", "v"][: 1 + back] if samples else [])
 
-def distances(pts: str = "a_pts", to_pts: str = "b_pts", to_closed: str = "b_closed") -> Column:
-    """Distance of every vertex to the nearest edge of the other shape."""
-    es = g.edges(F.col(to_pts), F.col(to_closed))
-    return F.transform(F.col(pts), lambda p: g.nearest(p["x"], p["y"], es))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sides = []
+            for at in (2, 4):
+                xy, off = kernel.points(batch.column(at))
+                sides.append((xy, off, *kernel.ring_edges(xy, off, np.asarray(batch.column(at + 1).fill_null(False)))))
+            found, weights = [], []
+            for own, to in ((0, 1), (1, 0))[: 1 + back]:
+                xy, off, es, e_off = sides[own]
+                _, _, segments, s_off = sides[to]
+                if samples:
+                    xy, off, w = _midpoints(es, e_off, samples)
+                    weights.append(kernel.lists(w, off))
+                d, _ = kernel.to_own(xy, off, segments, s_off[:-1], np.diff(s_off))
+                found.append(kernel.lists(d, off))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *found, *weights], ["a_id", "b_id", *names])
+
+    source = pairs.select("a_id", "b_id", "a_pts", "a_closed", "b_pts", "b_closed")
+    return source.mapInArrow(run, "a_id long, b_id long, " + ", ".join(f"{n} array<double>" for n in names))
+
+
+def _midpoints(es: np.ndarray, e_off: np.ndarray, s: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(points, offsets, weights): s midpoints an edge, weighted by length."""
+    t = (np.arange(s) + 0.5) / s
+    xy = (es[:, None, :2] + t[None, :, None] * (es[:, None, 2:] - es[:, None, :2])).reshape(-1, 2)
+    return xy, e_off * s, np.repeat(np.hypot(es[:, 2] - es[:, 0], es[:, 3] - es[:, 1]) / s, s)
 
 
 def sample_points(pts: Column, closed: Column, s: int) -> Column:
@@ -47,9 +84,17 @@ def mean(values: Column) -> Column:
 
 def hausdorff(pairs: DataFrame, directed: bool = True) -> DataFrame:
     """a_id, b_id, h: the largest distance to the nearest point, from a or the larger of both ways."""
-    there = F.array_max(distances())
-    back = F.array_max(distances("b_pts", "a_pts", "a_closed"))
-    return pairs.select("a_id", "b_id", (there if directed else F.greatest(there, back)).alias("h"))
+    return _measured(pairs, F.array_max, "max" if not directed else None)
+
+
+def _measured(pairs: DataFrame, one: Callable[[Column], Column], sym: str | None) -> DataFrame:
+    """a_id, b_id, h: one of the distances from a to b, or of both ways the larger or the mean."""
+    d = pair_distances(pairs, sym is not None)
+    there = one(F.col("d"))
+    if sym is None:
+        return d.select("a_id", "b_id", there.alias("h"))
+    back = one(F.col("e"))
+    return d.select("a_id", "b_id", (F.greatest(there, back) if sym == "max" else (there + back) / 2).alias("h"))
 
 
 def _ranked(d: Column, k: Column) -> Column:
@@ -62,8 +107,7 @@ def ranked_hausdorff(pairs: DataFrame, k: int | None = None, directed: bool = Tr
         half = F.ceil(F.size(d) / 2).cast("int")
         return _ranked(d, F.least(F.lit(k), F.size(d)) if k else half)
 
-    there, back = one(distances()), one(distances("b_pts", "a_pts", "a_closed"))
-    return pairs.select("a_id", "b_id", (there if directed else F.greatest(there, back)).alias("h"))
+    return _measured(pairs, one, None if directed else "max")
 
 
 def h_avg(pairs: DataFrame, kernel: str = "vertex", s: int = 8, sym: str | None = None) -> DataFrame:
@@ -75,27 +119,22 @@ def h_avg(pairs: DataFrame, kernel: str = "vertex", s: int = 8, sym: str | None
     """
     if kernel == "continuous":
         return continuous(pairs, sym)
-
-    def one(pts: str, closed: str, to: str, to_closed: str) -> Column:
-        if kernel == "vertex":
-            return mean(distances(pts, to, to_closed))
-        es = g.edges(F.col(to), F.col(to_closed))
-        at = sample_points(F.col(pts), F.col(closed), s)
-        weights = F.transform(at, lambda p: p["w"])
-        return g.total(F.transform(at, lambda p: p["w"] * g.nearest(p["x"], p["y"], es))) / F.nullif(g.total(weights), F.lit(0.0))
-
-    there = one("a_pts", "a_closed", "b_pts", "b_closed")
+    if kernel == "vertex":
+        return _measured(pairs, mean, sym)
+    d = pair_distances(pairs, sym is not None, s)
+    one = lambda x, w: g.total(F.zip_with(x, w, lambda p, q: p * q)) / F.nullif(g.total(F.col(w)), F.lit(0.0))
+    there = one("d", "w")
     if sym is None:
-        return pairs.select("a_id", "b_id", there.alias("h"))
-    back = one("b_pts", "b_closed", "a_pts", "a_closed")
-    return pairs.select("a_id", "b_id", (F.greatest(there, back) if sym == "max" else (there + back) / 2).alias("h"))
+        return d.select("a_id", "b_id", there.alias("h"))
+    back = one("e", "v")
+    return d.select("a_id", "b_id", (F.greatest(there, back) if sym == "max" else (there + back) / 2).alias("h"))
 
 
 def h_med(pairs: DataFrame) -> DataFrame:
     """a_id, b_id, h: median vertex distance (the mean of the middle two of an even number)."""
-    d = F.sort_array(distances())
-    n = F.size(d)
-    return pairs.select("a_id", "b_id", ((F.get(d, ((n - 1) / 2).cast("int")) + F.get(d, (n / 2).cast("int"))) / 2).alias("h"))
+    rows = pair_distances(pairs).select("a_id", "b_id", F.sort_array("d").alias("d"))
+    n = F.size("d")
+    return rows.select("a_id", "b_id", ((F.get("d", ((n - 1) / 2).cast("int")) + F.get("d", (n / 2).cast("int"))) / 2).alias("h"))
 
 
 def within_tolerance(pairs: DataFrame, t: float) -> DataFrame:
@@ -104,10 +143,21 @@ def within_tolerance(pairs: DataFrame, t: float) -> DataFrame:
 
 
 def nearest_feature(pairs: DataFrame) -> DataFrame:
-    """a_id, b_id, vid, edge, d: the edge of b that owns each vertex of a."""
-    es = g.edges(F.col("b_pts"), F.col("b_closed"))
-    one = lambda p, i: F.array_min(F.transform(es, lambda e, k: F.struct(g.segdist(p["x"], p["y"], e["a"]["x"], e["a"]["y"], e["b"]["x"], e["b"]["y"]).alias("d"), k.alias("edge"), i.alias("vid"))))
-    return pairs.select("a_id", "b_id", F.explode(F.transform("a_pts", one)).alias("f")).select("a_id", "b_id", "f.vid", "f.edge", "f.d")
+    """a_id, b_id, vid, edge, d: the edge of b that owns each vertex of a, the first on ties."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            xy, off = kernel.points(b.column(2))
+            to, to_off = kernel.points(b.column(3))
+            es, e_off = kernel.ring_edges(to, to_off, np.asarray(b.column(4).fill_null(False)))
+            d, who = kernel.to_own(xy, off, es, e_off[:-1], np.diff(e_off))
+            row = np.repeat(np.arange(b.num_rows), np.diff(off))
+            vid = np.arange(len(xy)) - off[row]
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0).take(pa.array(row)), b.column(1).take(pa.array(row)), pa.array(vid, pa.int32()), pa.array(who, pa.int32()), pa.array(d)], ["a_id", "b_id", "vid", "edge", "d"]
+            )
+
+    return pairs.select("a_id", "b_id", "a_pts", "b_pts", "b_closed").mapInArrow(run, "a_id long, b_id long, vid int, edge int, d double")
 
 
 def _as_edges(pts: list[dict], closed: bool) -> np.ndarray:
@@ -119,35 +169,37 @@ def _as_edges(pts: list[dict], closed: bool) -> np.ndarray:
 
 
 def _pieces(a: np.ndarray, b: np.ndarray, es: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(break points in [0, 1], owner edge between them) of the lower envelope of distances along a-b.
+    """(break points in [0, 1], direction) of the lower envelope of distances along a-b.
 
     Squared distance to a segment is, along a line, quadratic in three zones; all zone borders
-    and crossings of two such quadratics are candidate breaks.
+    and crossings of two such quadratics are candidate breaks.  Segments that are farther from a-b everywhere than
+    another is anywhere are left out first.
     """
     u = b - a
-    cuts = [0.0, 1.0]
-    quads = []
-    for e in es:
-        p, v = e[:2], e[2:] - e[:2]
-        vv = v @ v
-        zone = []
-        if vv > 0 and abs(u @ v) > 1e-15:
-            zone = [float(((p - a) @ v) / (u @ v)), float(((p + v - a) @ v) / (u @ v))]
-        cuts += [t for t in zone if 0 < t < 1]
-        quads.append((u @ u, 2 * u @ (a - p), (a - p) @ (a - p)))
-        quads.append((u @ u, 2 * u @ (a - p - v), (a - p - v) @ (a - p - v)))
-        if vv > 0:
-            c0, c1 = (a - p)[0] * v[1] - (a - p)[1] * v[0], u[0] * v[1] - u[1] * v[0]
-            quads.append((c1 * c1 / vv, 2 * c0 * c1 / vv, c0 * c0 / vv))
-    q = np.unique(np.round(np.array(quads), 14), axis=0)
+    ends = kernel.to_segments(np.vstack([a, b]), es)
+    size = math.hypot(*u)
+    es = es[(ends.sum(0) - size) / 2 <= ends.max(0).min() + 1e-12]
+    p, v = es[:, :2], es[:, 2:] - es[:, :2]
+    vv = (v * v).sum(1)
+    w = a - p
+    uv = v @ u
+    slant = (vv > 0) & (np.abs(uv) > 1e-15)
+    wv = (w * v).sum(1)
+    zone = np.concatenate([-wv[slant] / uv[slant], (vv[slant] - wv[slant]) / uv[slant]])
+    uu = np.full(len(es), u @ u)
+    z = w - v
+    c0, c1 = w[:, 0] * v[:, 1] - w[:, 1] * v[:, 0], u[0] * v[:, 1] - u[1] * v[:, 0]
+    safe = np.where(vv > 0, vv, 1.0)
+    quads = [np.column_stack([uu, 2 * w @ u, (w * w).sum(1)]), np.column_stack([uu, 2 * z @ u, (z * z).sum(1)]), np.column_stack([c1 * c1, 2 * c0 * c1, c0 * c0])[vv > 0] / safe[vv > 0, None]]
+    q = np.unique(np.round(np.vstack(quads), 14), axis=0)
     i, j = np.triu_indices(len(q), 1)
     d2, d1, d0 = (q[i, k] - q[j, k] for k in range(3))
     with np.errstate(all="ignore"):
-        lin = -d0 / d1
+        flat = np.abs(d2) < 1e-14
         disc = np.sqrt(d1 * d1 - 4 * d2 * d0)
-        roots = np.concatenate([lin[np.abs(d2) < 1e-14], ((-d1 + disc) / (2 * d2))[np.abs(d2) >= 1e-14], ((-d1 - disc) / (2 * d2))[np.abs(d2) >= 1e-14]])
-    cuts = np.unique(np.concatenate([cuts, roots[np.isfinite(roots) & (roots > 0) & (roots < 1)]]))
-    return cuts, u
+        roots = np.concatenate([(-d0 / d1)[flat], ((-d1 + disc) / (2 * d2))[~flat], ((-d1 - disc) / (2 * d2))[~flat]])
+    inner = np.concatenate([zone, roots])
+    return np.unique(np.concatenate([[0.0, 1.0], inner[np.isfinite(inner) & (inner > 0) & (inner < 1)]])), u
 
 
 def _dist(points: np.ndarray, es: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -160,97 +212,113 @@ def _dist(points: np.ndarray, es: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return d.min(1), d.argmin(1)
 
 
-def _root_integral(a: float, b: float, c: float, lo: float, hi: float) -> float:
-    """Integral of sqrt(a t^2 + b t + c), a perfect square or positive, in closed form."""
-    if a < 1e-18:
-        return (hi - lo) * math.sqrt(max(c + b * (lo + hi) / 2, 0.0)) if abs(b) < 1e-15 else (max(b * hi + c, 0) ** 1.5 - max(b * lo + c, 0) ** 1.5) * 2 / (3 * b)
-    s, m = math.sqrt(a), -b / (2 * a)
-    k = max(c - b * b / (4 * a), 0.0) / a
+def _root_integral(a: float, b: np.ndarray, c: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """Integrals of sqrt(a t^2 + b t + c), perfect squares or positive and a > 0, in closed form."""
+    m = -b / (2 * a)
+    k = np.maximum(c - b * b / (4 * a), 0.0) / a
 
-    def part(t: float) -> float:
+    def part(t: np.ndarray) -> np.ndarray:
         x = t - m
-        r = math.sqrt(x * x + k)
-        return 0.5 * (x * r + (k * math.asinh(x / math.sqrt(k)) if k > 1e-24 else 0.0))
+        r = np.sqrt(x * x + k)
+        root = np.sqrt(np.where(k > 1e-24, k, 1.0))
+        return 0.5 * (x * r + np.where(k > 1e-24, k * np.arcsinh(x / root), 0.0))
+
+    return math.sqrt(a) * (part(hi) - part(lo))
+
 
-    return s * (part(hi) - part(lo))
+def _edge_integral(a: np.ndarray, b: np.ndarray, other: np.ndarray) -> float:
+    """Integral over t in [0, 1] of the distance from a + t (b - a) to the nearest edge."""
+    cuts, u = _pieces(a, b, other)
+    lo, hi = cuts[:-1], cuts[1:]
+    mid = (lo + hi) / 2
+    _, who = _dist(a + mid[:, None] * u, other)
+    p, v = other[who, :2], other[who, 2:] - other[who, :2]
+    vv = (v * v).sum(1)
+    w = a - p
+    at = np.where(vv > 0, ((w + mid[:, None] * u) * v).sum(1) / np.where(vv > 0, vv, 1.0), 0.0)
+    beside = (at > 0) & (at < 1)
+    out = np.zeros(len(lo))
+    # beside the edge: the absolute value of a linear function
+    s = np.sqrt(np.where(vv > 0, vv, 1.0))
+    c0, c1 = (w[:, 0] * v[:, 1] - w[:, 1] * v[:, 0]) / s, (u[0] * v[:, 1] - u[1] * v[:, 0]) / s
+    f, g = c0 + c1 * lo, c0 + c1 * hi
+    cross = f * g < 0
+    flat = (np.abs(f) + np.abs(g)) / 2
+    split = (f * f + g * g) / (2 * np.where(cross, np.abs(g - f), 1.0))
+    out[beside] = (np.where(cross, split, flat) * (hi - lo))[beside]
+    # beyond its ends: the distance to a point
+    far = ~beside
+    if far.any():
+        w = (w - np.where((at >= 1)[:, None], v, 0.0))[far]
+        out[far] = _root_integral(float(u @ u), 2 * w @ u, (w * w).sum(1), lo[far], hi[far])
+    return float(out.sum())
 
 
 def continuous_distance(a_pts: list[dict], a_closed: bool, b_pts: list[dict], b_closed: bool) -> float:
     """Average distance over the curve of a, exact up to rounding."""
-    own, other = _as_edges(a_pts, a_closed), _as_edges(b_pts, b_closed)
-    whole = length = 0.0
-    for e in own:
-        a, b = e[:2], e[2:]
-        size = math.hypot(*(b - a))
-        if size == 0:
-            continue
-        cuts, u = _pieces(a, b, other)
-        mid = (cuts[1:] + cuts[:-1]) / 2
-        _, who = _dist(a + mid[:, None] * u, other)
-        for lo, hi, m, k in zip(cuts[:-1], cuts[1:], mid, who):
-            p, v = other[k, :2], other[k, 2:] - other[k, :2]
-            vv = v @ v
-            t = ((a + m * u - p) @ v) / vv if vv > 0 else 0.0
-            if 0 < t < 1:
-                c0, c1 = (a - p)[0] * v[1] - (a - p)[1] * v[0], u[0] * v[1] - u[1] * v[0]
-                s = math.sqrt(vv)
-                f = lambda x: (c0 + c1 * x) / s  # noqa: E731,B023
-                if f(lo) * f(hi) < 0:
-                    z = -c0 / c1
-                    area = abs(f(lo)) * (z - lo) / 2 + abs(f(hi)) * (hi - z) / 2
-                else:
-                    area = (abs(f(lo)) + abs(f(hi))) / 2 * (hi - lo)
-            else:
-                w = a - p - (v if t >= 1 else 0)
-                area = _root_integral(u @ u, 2 * u @ w, w @ w, lo, hi)
-            whole += area * size
-        length += size
-    if length == 0:
-        d, _ = _dist(own[:1, :2], other)
-        return float(d[0])
-    return whole / length
-
-
-def _per_pair(pairs: DataFrame, f, name: str = "h") -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            rows = b.to_pylist()
-            yield pa.RecordBatch.from_arrays([b.column("a_id"), b.column("b_id"), pa.array([f(r) for r in rows], pa.float64())], ["a_id", "b_id", name])
+    return _curve_average(_as_edges(a_pts, a_closed), _as_edges(b_pts, b_closed))
+
 
-    return pairs.mapInArrow(run, f"a_id long, b_id long, {name} double")
+def _curve_average(own: np.ndarray, other: np.ndarray) -> float:
+    size = np.hypot(own[:, 2] - own[:, 0], own[:, 3] - own[:, 1])
+    if not size.sum():
+        return float(_dist(own[:1, :2], other)[0][0])
+    return sum(_edge_integral(e[:2], e[2:], other) * s for e, s in zip(own, size) if s) / float(size.sum())
 
 
 def continuous(pairs: DataFrame, sym: str | None = None) -> DataFrame:
-    def one(r: dict) -> float:
-        there = continuous_distance(r["a_pts"], r["a_closed"], r["b_pts"], r["b_closed"])
-        if sym is None:
-            return there
-        back = continuous_distance(r["b_pts"], r["b_closed"], r["a_pts"], r["a_closed"])
-        return max(there, back) if sym == "max" else (there + back) / 2
+    """a_id, b_id, h by the exact curve average; null where a shape has no vertices."""
 
-    return _per_pair(pairs, one)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sides = []
+            for at in (2, 4):
+                xy, off = kernel.points(batch.column(at))
+                es, e_off = kernel.ring_edges(xy, off, np.asarray(batch.column(at + 1).fill_null(False)))
+                sides.append([es[i:j] for i, j in zip(e_off[:-1], e_off[1:])])
+            found = []
+            for a, b in zip(*sides):
+                if not len(a) or not len(b):
+                    found.append(None)
+                    continue
+                there = _curve_average(a, b)
+                back = _curve_average(b, a) if sym else 0.0
+                found.append(there if sym is None else max(there, back) if sym == "max" else (there + back) / 2)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.float64())], ["a_id", "b_id", "h"])
+
+    # an equal share of the pairs to every task: exact averages cost far more than their bytes suggest
+    wide = pairs.select("a_id", "b_id", "a_pts", "a_closed", "b_pts", "b_closed").repartition(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return wide.mapInArrow(run, "a_id long, b_id long, h double")
 
 
 def elastic_cost(a: np.ndarray, b: np.ndarray, stretch: float = 0.0) -> float:
-    """Cheapest monotone matching of two point rows: vertex distances plus stretch where one waits."""
+    """Cheapest monotone matching of two point rows: vertex distances plus stretch where one waits.
+
+    One pass an anti-diagonal: its cells depend on the two before only.
+    """
+    n, m = len(a), len(b)
     d = np.hypot(a[:, None, 0] - b[None, :, 0], a[:, None, 1] - b[None, :, 1])
-    cost = np.full((len(a), len(b)), np.inf)
-    for i in range(len(a)):
-        for j in range(len(b)):
-            if i == j == 0:
-                best = 0.0
-            else:
-                best = min(
-                    cost[i - 1, j - 1] if i and j else np.inf, cost[i - 1, j] + stretch if i else np.inf, cost[i, j - 1] + stretch if j else np.inf
-                )
-            cost[i, j] = best + d[i, j]
-    return float(cost[-1, -1] / max(len(a), len(b)))
+    last, before = np.full(n + 1, np.inf), np.full(n + 1, np.inf)  # place i + 1 holds row i; place 0 is the border
+    for t in range(n + m - 1):
+        low, high = max(0, t - m + 1), min(n - 1, t)
+        i = np.arange(low, high + 1)
+        now = np.full(n + 1, np.inf)
+        best = np.minimum(before[i], np.minimum(last[i], last[i + 1]) + stretch) if t else np.zeros(1)
+        now[i + 1] = best + d[i, t - i]
+        before, last = last, now
+    return float(last[n] / max(n, m))
 
 
 def elastic(pairs: DataFrame, stretch: float = 0.0) -> DataFrame:
     """a_id, b_id, h: nonlinear elastic matching by dynamic programming over vertices."""
-    as_array = lambda pts: np.array([(p["x"], p["y"]) for p in pts], float)
-    return _per_pair(pairs, lambda r: elastic_cost(as_array(r["a_pts"]), as_array(r["b_pts"]), stretch))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            (xa, oa), (xb, ob) = kernel.points(b.column(2)), kernel.points(b.column(3))
+            cost = [elastic_cost(xa[oa[i] : oa[i + 1]], xb[ob[i] : ob[i + 1]], stretch) if oa[i] < oa[i + 1] and ob[i] < ob[i + 1] else None for i in range(b.num_rows)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(cost, pa.float64())], ["a_id", "b_id", "h"])
+
+    return pairs.select("a_id", "b_id", "a_pts", "b_pts").mapInArrow(run, "a_id long, b_id long, h double")
 
 
 def metric_violations(shapes: DataFrame, slack: float = 1e-9) -> DataFrame:

@@ -9,40 +9,78 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from contour.functions import geometry as g
+from contour.functions import kernel
 from contour.operators.components import connected_components
 
 SLACK = 1e-12
 
 
-def vertex_pairs(pts: Column) -> Column:
-    """array<struct<va,vb,d>> of all vertex pairs va < vb."""
-    n = F.size(pts)
+DIRECTIONS = np.array([(math.cos(math.pi * i / 16), math.sin(math.pi * i / 16)) for i in range(16)])
 
-    def row(p: Column, i: Column) -> Column:
-        rest = F.slice(pts, i + 2, F.greatest(n - i - 1, F.lit(0)))
-        return F.transform(rest, lambda q, k: F.struct(i.alias("va"), (i + 1 + k).cast("int").alias("vb"), g.pdist(p["x"], p["y"], q["x"], q["y"]).alias("d")))
 
-    return F.flatten(F.transform(pts, row))
+def far_pairs(xy: np.ndarray, alpha: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(va, vb, d) of the vertex pairs at least (1 - alpha) of the diameter apart, va < vb, in that order.
+
+    The farthest of a few extreme vertices bounds the diameter from below; a vertex of a kept pair cannot lie nearer
+    to the box's centre than that bound allows, so inner vertices of a large shape are left out before pairs are made.
+    """
+    none = np.zeros(0, np.int64)
+    if len(xy) < 2:
+        return none, none, np.zeros(0)
+    along = xy @ DIRECTIONS.T
+    ends = np.unique(np.concatenate([along.argmin(0), along.argmax(0)]))
+    e = xy[ends]
+    low = math.sqrt(((e[:, None] - e[None]) ** 2).sum(2).max())
+    out = np.hypot(*(xy - (xy.min(0) + xy.max(0)) / 2).T)
+    at = np.flatnonzero(out >= (1 - alpha) * low - out.max() - 1e-9 * max(low, 1e-300))
+    va, vb, ds = [], [], []
+    step = max(1, kernel.BLOCK // len(at))
+    for i in range(0, len(at), step):
+        rows = at[i : i + step]
+        dx, dy = xy[rows, None, 0] - xy[None, at, 0], xy[rows, None, 1] - xy[None, at, 1]
+        d = np.sqrt(dx * dx + dy * dy)
+        low = max(low, float(d.max()))
+        p, q = np.nonzero((d >= (1 - alpha) * low - SLACK) & (rows[:, None] < at[None]))
+        va.append(rows[p])
+        vb.append(at[q])
+        ds.append(d[p, q])
+    va, vb, ds = np.concatenate(va), np.concatenate(vb), np.concatenate(ds)
+    kept = (ds >= (1 - alpha) * low - SLACK) & (ds > 0)
+    return va[kept], vb[kept], ds[kept]
+
+
+def _with_pairs(shapes: DataFrame, alpha: float) -> DataFrame:
+    """shapes with e_all: array<struct<va,vb,d>> of far_pairs."""
+    at = shapes.columns.index("pts")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            xy, off = kernel.points(b.column(at))
+            found = [far_pairs(xy[off[i] : off[i + 1]], alpha) for i in range(b.num_rows)]
+            ends = np.concatenate([[0], np.cumsum([len(f[0]) for f in found])])
+            va, vb, d = (np.concatenate([f[k] for f in found]) if found else np.zeros(0) for k in range(3))
+            flat = pa.StructArray.from_arrays([pa.array(va, pa.int32()), pa.array(vb, pa.int32()), pa.array(d, pa.float64())], ["va", "vb", "d"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)], [*b.schema.names, "e_all"])
+
+    pair = T.StructType([T.StructField("va", T.IntegerType()), T.StructField("vb", T.IntegerType()), T.StructField("d", T.DoubleType())])
+    return shapes.mapInArrow(run, T.StructType([*shapes.schema.fields, T.StructField("e_all", T.ArrayType(pair))]))
 
 
 def diameter(shapes: DataFrame) -> DataFrame:
-    """shape_id, va, vb, d: the farthest vertex pair, the smallest indices on ties."""
-    pairs = vertex_pairs(F.col("pts"))
-    longest = F.array_max(F.transform(pairs, lambda e: e["d"]))
-    first = F.get(F.filter(pairs, lambda e: e["d"] >= longest - SLACK), 0)
-    return shapes.where("n_vertices >= 2").select("shape_id", first.alias("e")).select("shape_id", "e.va", "e.vb", "e.d")
+    """shape_id, va, vb, d: the farthest vertex pair, the smallest indices on ties; null for vertices all alike."""
+    rows = _with_pairs(shapes.where("n_vertices >= 2").select("shape_id", "pts"), 0.0)
+    return rows.select("shape_id", F.get("e_all", 0).alias("e")).select("shape_id", "e.va", "e.vb", "e.d")
 
 
 def alpha_diameters(shapes: DataFrame, alpha: float = 0.1) -> DataFrame:
     """shapes with one row an alpha-diameter: copy_no, va, vb, d; pairs at least (1 - alpha) of the diameter."""
     if not 0 <= alpha < 1:
         raise ValueError("alpha must be in [0, 1)")
-    pairs = shapes.where("n_vertices >= 2").withColumn("e_all", vertex_pairs(F.col("pts")))
-    longest = F.array_max(F.transform("e_all", lambda e: e["d"]))
-    kept = pairs.withColumn("e_all", F.filter("e_all", lambda e: (e["d"] >= (1 - alpha) * longest - SLACK) & (e["d"] > 0)))
-    return kept.select(*shapes.columns, F.posexplode("e_all").alias("copy_no", "e")).select(*shapes.columns, "copy_no", "e.va", "e.vb", "e.d")
+    found = _with_pairs(shapes.where("n_vertices >= 2"), alpha)
+    return found.select(*shapes.columns, F.posexplode("e_all").alias("copy_no", "e")).select(*shapes.columns, "copy_no", "e.va", "e.vb", "e.d")
 
 
 def normalise(shapes: DataFrame, alpha: float = 0.1) -> DataFrame:
@@ -75,17 +113,23 @@ def base_stats(base: DataFrame) -> DataFrame:
     )
 
 
-def calibrate_alpha(shapes: DataFrame, target: float = 10.0) -> float:
-    """The alpha at which a shape has about target copies on average; one pass over the distance ratios."""
-    pairs = shapes.where("n_vertices >= 2").withColumn("e_all", vertex_pairs(F.col("pts")))
+def calibrate_alpha(shapes: DataFrame, target: float = 10.0, most: float = 0.5) -> float:
+    """The alpha, up to most, at which a shape has about target copies on average; one pass over the distance ratios."""
+    many = shapes.where("n_vertices >= 2")
+    found = _with_pairs(many.select("shape_id", "pts"), most)
     longest = F.array_max(F.transform("e_all", lambda e: e["d"]))
-    ratios = pairs.select(F.explode(F.transform("e_all", lambda e: 1 - e["d"] / F.nullif(longest, F.lit(0.0)))).alias("r"))
-    total = shapes.where("n_vertices >= 2").count()
-    each = ratios.count()
-    share = min(1.0, target / 2 * total / max(each, 1))
+    per = found.withColumn("longest", longest).where("longest > 0")
+    ratios = per.select(F.explode("e_all").alias("e"), "longest").select((1 - F.col("e.d") / F.col("longest")).alias("r"))
+    sizes = ratios.agg(F.count(F.lit(1)).alias("n")).crossJoin(many.agg(F.count(F.lit(1)).alias("shapes"))).first()
+    share = min(1.0, target / 2 * sizes["shapes"] / max(sizes["n"], 1))
     return float(ratios.select(F.percentile_approx("r", share, 10_000)).first()[0] or 0.0)
 
 
+def apply_transform(shapes: DataFrame, transform: str = "inv") -> DataFrame:
+    """Shapes moved by their own transform column; with a base's inv, every copy back at its place in the image."""
+    return shapes.withColumn("pts", g.apply_inverse(F.col("pts"), F.col(transform)))
+
+
 def _unit(*keys: Column) -> Column:
     """A repeatable number in [-1, 1) from keys."""
     return (F.pmod(F.xxhash64(*keys), F.lit(2_000_003)).cast("double") / 1_000_001.5) - 1

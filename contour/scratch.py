@@ -9,11 +9,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (spark.checkpoint.dir); only where it is unset, as in local tests, a folder of our own."""
+    """The cluster's shared folder (spark.checkpoint.dir); only where it is unset and Spark runs in one process, as in local tests, a folder of our own."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     if spark.sparkContext.getCheckpointDir() is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="contour-"))
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
@@ -35,8 +37,25 @@ class Scratch:
         out._contour_path = path
         return out
 
-    def drop(self, table: DataFrame) -> None:
-        """Delete a table that no later plan reads."""
-        jvm = self.spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(table._contour_path)
-        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    def drop(self, *tables: DataFrame) -> None:
+        """Delete tables that no later plan reads."""
+        for table in tables:
+            _filesystem(self.spark, table._contour_path).delete(_path(self.spark, table._contour_path), True)
+
+    def close(self) -> None:
+        """Delete all of this scratch's tables."""
+        _filesystem(self.spark, self.root).delete(_path(self.spark, self.root), True)
+
+
+def _path(spark: SparkSession, path: str):
+    return spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+
+
+def _filesystem(spark: SparkSession, path: str):
+    return _path(spark, path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def exists(table: DataFrame) -> bool:
+    """Is a saved table still where it was written?"""
+    path, spark = table._contour_path, table.sparkSession
+    return bool(_filesystem(spark, path).exists(_path(spark, f"{path}/_SUCCESS")))

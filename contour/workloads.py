@@ -13,10 +13,11 @@ from contour.operators import baselines, envelope, hashing, layout, measures, no
 from contour.operators.envelope import Query, read_queries
 from contour.plans import stats
 from contour.plans.algebra import Engine
-from contour.scratch import Scratch
+from contour.scratch import Scratch, exists
 from contour.sources import adapters as a
 
 ALPHA, TAU, CAP, K_ARCS, QUERIES, BETA = 0.1, 0.03, 1.0, 50, 15, 0.2
+TRACE_WIDTHS = [0.01 * 2**i for i in range(8)]
 REGISTRY: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 
 
@@ -37,8 +38,28 @@ def shapes(spark: SparkSession, d: str) -> DataFrame:
     return a.event_series(spark, d)
 
 
+_KEPT: dict[tuple, object] = {}
+
+
+def kept(spark: SparkSession, d: str, name: str, make: Callable[[], object], where: Callable[[object], DataFrame] = lambda x: x):
+    """What make gives, made once a Spark application and folder while its table (where of it) lies in the shared folder."""
+    key = (spark.sparkContext.applicationId, d, name)
+    if key not in _KEPT or not exists(where(_KEPT[key])):
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
 def base_of(spark: SparkSession, d: str, alpha: float = ALPHA) -> DataFrame:
-    return Scratch(spark, "base").save(normalise.normalise(shapes(spark, d), alpha))
+    return kept(spark, d, f"base {alpha}", lambda: Scratch(spark, "base").save(normalise.normalise(shapes(spark, d), alpha)))
+
+
+def index_of(spark: SparkSession, d: str) -> envelope.Index:
+    return kept(spark, d, "index", lambda: envelope.build_index(base_of(spark, d)), lambda x: x.vertices)
+
+
+def posed_of(spark: SparkSession, d: str) -> DataFrame:
+    """Every shape about its first diameter."""
+    return kept(spark, d, "posed", lambda: Scratch(spark, "posed").save(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0")))
 
 
 def query_set(spark: SparkSession, d: str, n: int = QUERIES) -> list[Query]:
@@ -47,7 +68,7 @@ def query_set(spark: SparkSession, d: str, n: int = QUERIES) -> list[Query]:
 
 def pairs(spark: SparkSession, d: str) -> DataFrame:
     """The query set (posed about its diameters) against every shape about its first diameter."""
-    posed = Scratch(spark, "posed").save(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0"))
+    posed = posed_of(spark, d)
     return measures.pair_rows(posed, a.query_shapes(posed))
 
 
@@ -99,7 +120,7 @@ def simplicity(spark, d):
 
 @query
 def significant_vertices(spark, d):
-    posed = normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0")
+    posed = posed_of(spark, d)
     return rounded(posed.select("shape_id", "vs"))
 
 
@@ -166,9 +187,7 @@ def havg_sampled(spark, d):
 
 @query
 def havg_continuous(spark, d):
-    few = a.query_shapes(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0"), 3)
-    posed = normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0")
-    return rounded(measures.h_avg(measures.pair_rows(posed, few), "continuous"))
+    return rounded(measures.h_avg(pairs(spark, d), "continuous"))
 
 
 @query
@@ -193,7 +212,7 @@ def elastic_matching(spark, d):
 
 @query
 def metric_violations(spark, d):
-    return measures.metric_violations(a.query_shapes(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0"), 12))
+    return measures.metric_violations(a.query_shapes(posed_of(spark, d), 12))
 
 
 # -- envelope retrieval -----------------------------------------------------------------------
@@ -234,27 +253,27 @@ def envelope_candidates(spark, d):
 
 @query
 def best_match(spark, d):
-    return rounded(envelope.best_match(base_of(spark, d), query_set(spark, d), cap=CAP).select("query_id", "shape_id", "h", "proven"))
+    return rounded(envelope.best_match(base_of(spark, d), query_set(spark, d), cap=CAP, index=index_of(spark, d)).select("query_id", "shape_id", "h", "proven"))
 
 
 @query
-def best_match_rounds(spark, d):
-    return rounded(envelope.match_rounds(base_of(spark, d), query_set(spark, d), 1, cap=CAP).select("query_id", "shape_id", "h", "proven"))
+def best_match_scan(spark, d):
+    return rounded(envelope.match_scan(base_of(spark, d), query_set(spark, d)).select("query_id", "shape_id", "h", "proven"))
 
 
 @query
 def topk_matches(spark, d):
-    return rounded(envelope.match(base_of(spark, d), query_set(spark, d), 10, cap=CAP).select("query_id", "place", "shape_id", "h"))
+    return rounded(envelope.match(base_of(spark, d), query_set(spark, d), 10, cap=CAP, index=index_of(spark, d)).select("query_id", "place", "shape_id", "h"))
 
 
 @query
 def best_match_reranked(spark, d):
-    return rounded(envelope.match(base_of(spark, d), query_set(spark, d), 3, cap=CAP, rerank="continuous").select("query_id", "place", "shape_id", "h", "h_exact"))
+    return rounded(envelope.match(base_of(spark, d), query_set(spark, d), 3, cap=CAP, rerank="continuous", index=index_of(spark, d)).select("query_id", "place", "shape_id", "h", "h_exact"))
 
 
 @query
 def similar_within_tau(spark, d):
-    return rounded(envelope.shape_similar_by_band(base_of(spark, d), query_set(spark, d), TAU, BETA).select("query_id", "shape_id", "h"))
+    return rounded(envelope.shape_similar_by_band(base_of(spark, d), query_set(spark, d), TAU, BETA, index_of(spark, d)).select("query_id", "shape_id", "h"))
 
 
 @query
@@ -264,7 +283,9 @@ def brute_force(spark, d):
 
 @query
 def convergence_trace(spark, d):
-    return rounded(envelope.trace(base_of(spark, d), query_set(spark, d)).select("query_id", "band", "vertices", "candidates"))
+    """Rounds, vertices and candidates until each query is proven, over stated widths."""
+    found = envelope.trace(base_of(spark, d), query_set(spark, d), cap=1.28, growth=TRACE_WIDTHS, index=index_of(spark, d))
+    return rounded(found.select("query_id", "band", "width", "vertices", "candidates", "best", "bound"))
 
 
 @query
@@ -281,9 +302,9 @@ def alpha_beta_sweep(spark, d):
 
 @query
 def cascade(spark, d):
-    base, family = base_of(spark, d), hashing.curve_family(K_ARCS)
-    hashed = Scratch(spark, "hashed").save(hashing.characteristic(base, family))
-    return rounded(hashing.cascade(base, hashed, query_set(spark, d), family))
+    hashed, family = hashed_base(spark, d)
+    found = hashing.cascade(base_of(spark, d), hashed, query_set(spark, d), family, index=index_of(spark, d))
+    return rounded(found.select("query_id", "shape_id", "h", "via"))
 
 
 # -- hashing ----------------------------------------------------------------------------------
@@ -291,7 +312,7 @@ def cascade(spark, d):
 
 def hashed_base(spark, d, k: int = K_ARCS):
     family = hashing.curve_family(k)
-    return Scratch(spark, "hashed").save(hashing.characteristic(base_of(spark, d), family)), family
+    return kept(spark, d, f"hashed {k}", lambda: Scratch(spark, "hashed").save(hashing.characteristic(base_of(spark, d), family))), family
 
 
 @query
@@ -366,40 +387,66 @@ def block_stats(spark, d):
     return layout.block_stats(layout.sorted_layout(hashed_base(spark, d)[0], "mean"))
 
 
-def _io(spark, d, ks, buffers, hows=("mean", "lex", "median", "none", "greedy")):
-    hashed, _ = hashed_base(spark, d)
-    scratch = Scratch(spark, "io")
-    qs, out = query_set(spark, d), None
-    plans = {h: scratch.save(layout.greedy_layout(hashed) if h == "greedy" else layout.sorted_layout(hashed, h)) for h in hows}
-    for k in ks:
-        t = scratch.save(layout.access_trace(hashed, qs, k))
-        for h, lay in plans.items():
-            one = layout.io_count(t, lay, buffers).groupBy("buffer").agg(F.round(F.avg("misses"), 6).alias("mean_io")).select(F.lit(h).alias("layout"), F.lit(k).cast("long").alias("k"), F.col("buffer").cast("long").alias("buffer"), "mean_io")
-            out = one if out is None else out.unionByName(one)
-    return rounded(out)
+def layouts_of(spark, d, hows) -> DataFrame:
+    """layout, shape_id, copy_id, block_id of several layouts, each made once."""
+    hashed, out = hashed_base(spark, d)[0], None
+    for h in hows:
+        one = kept(spark, d, f"layout {h}", lambda: Scratch(spark, "io").save(layout.greedy_layout(hashed) if h == "greedy" else layout.sorted_layout(hashed, h)))  # noqa: B023
+        one = one.withColumn("layout", F.lit(h))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+SORTED = ("mean", "lex", "median", "none")
+
+
+def _io(spark, d, ks, buffers, hows=SORTED):
+    trace = kept(spark, d, "trace", lambda: Scratch(spark, "io").save(layout.access_trace(hashed_base(spark, d)[0], query_set(spark, d), list(range(1, 11)))))
+    misses = layout.io_count(trace, layouts_of(spark, d, hows), list(buffers), list(ks))
+    return misses.groupBy("layout", "k", "buffer").agg(F.round(F.avg("misses"), 6).alias("mean_io"))
 
 
 @query
 def io_by_k(spark, d):
-    return _io(spark, d, (1, 2, 5, 10), [100])
+    return rounded(_io(spark, d, range(1, 11), [100]))
 
 
 @query
 def io_by_buffer(spark, d):
-    return _io(spark, d, (2,), [1, 2, 5, 10, 20, 50, 100])
+    return rounded(_io(spark, d, [2], [1, 2, 5, 10, 20, 50, 100]))
 
 
 @query
-def layout_locality(spark, d):
-    hashed, _ = hashed_base(spark, d)
-    out = None
-    for how in ("mean", "lex", "median", "none", "greedy"):
-        lay = layout.greedy_layout(hashed) if how == "greedy" else layout.sorted_layout(hashed, how)
-        one = layout.neighbour_distance(hashed, lay).select(F.lit(how).alias("layout"), "mean_h")
+def greedy_gain(spark, d):
+    """k, best_sort, greedy, gain: block reads of the greedy layout against the best of the three sorts."""
+    io = _io(spark, d, range(1, 11), [100], ("mean", "lex", "median", "greedy"))
+    each = io.groupBy("k").agg(F.min(F.when(F.col("layout") != "greedy", F.col("mean_io"))).alias("best_sort"), F.max(F.when(F.col("layout") == "greedy", F.col("mean_io"))).alias("greedy"))
+    return rounded(each.withColumn("gain", 1 - F.col("greedy") / F.col("best_sort")))
+
+
+@query
+def relayout_cost(spark, d):
+    return layout.relayout_cost(hashed_base(spark, d)[0])
+
+
+def _locality(spark, d, hows):
+    hashed, out = hashed_base(spark, d)[0], None
+    for how in hows:
+        one = layout.neighbour_distance(hashed, layouts_of(spark, d, [how]).select("shape_id", "copy_id", "pos", "block_id")).select(F.lit(how).alias("layout"), "mean_h")
         out = one if out is None else out.unionByName(one)
     return rounded(out)
 
 
+@query
+def layout_locality(spark, d):
+    return _locality(spark, d, SORTED)
+
+
+@query
+def greedy_locality(spark, d):
+    return _locality(spark, d, ("mean", "greedy"))
+
+
 # -- topology and algebra ---------------------------------------------------------------------
 
 
@@ -550,12 +597,12 @@ def edge_pose_recall(spark, d):
 
 @query
 def baseline_features(spark, d):
-    v = Scratch(spark, "features").save(baselines.feature_vector(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0")))
+    v = Scratch(spark, "features").save(baselines.feature_vector(posed_of(spark, d)))
     return rounded(baselines.nearest_by_vector(v, v.join(a.query_shapes(shapes(spark, d)).select("shape_id"), "shape_id", "left_semi"), 2))
 
 
 def _cells(spark, d):
-    posed = Scratch(spark, "cells").save(normalise.normalise(shapes(spark, d), 0.0).where("copy_id = 0"))
+    posed = Scratch(spark, "cells").save(posed_of(spark, d))
     return posed, posed.join(a.query_shapes(shapes(spark, d)).select("shape_id"), "shape_id", "left_semi")
 
 
