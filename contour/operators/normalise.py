@@ -85,7 +85,7 @@ def alpha_diameters(shapes: DataFrame, alpha: float = 0.1) -> DataFrame:
 
 def normalise(shapes: DataFrame, alpha: float = 0.1) -> DataFrame:
     """The shape base: every shape about each alpha-diameter, both ways round."""
-    found = alpha_diameters(shapes, alpha)
+    found = alpha_diameters(shapes.select("image_id", "shape_id", "closed", "n_vertices", "pts"), alpha)
     turned = found.withColumn("way", F.explode(F.array(F.lit(0), F.lit(1))))
     a, b = F.get("pts", F.when(F.col("way") == 0, F.col("va")).otherwise(F.col("vb"))), F.get("pts", F.when(F.col("way") == 0, F.col("vb")).otherwise(F.col("va")))
     posed = turned.select(

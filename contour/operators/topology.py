@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from contour.functions import geometry as g
+from contour.functions import kernel
 from contour.operators.normalise import normalise
 
-BIG_IMAGE, CELLS = 1000, 16
+CELL_MEMBERS, MOST_LEVELS = 8, 12
 
 
 def with_boxes(shapes: DataFrame) -> DataFrame:
@@ -16,37 +21,63 @@ def with_boxes(shapes: DataFrame) -> DataFrame:
 
 
 def box_pairs(shapes: DataFrame) -> DataFrame:
-    """Pairs a < b of one image whose boxes meet: image_id, a_id, b_id and both shapes' points.
+    """image_id, a_id, b_id of the pairs a < b of one image whose boxes meet.
 
-    Shapes of an image are dealt to the cells of a grid over the image that their boxes touch;
-    a pair meets in the first cell that both touch, so a crowded image is split.
+    An image is cut into grids of 1, 2, 4, ... cells a side, the finest with about CELL_MEMBERS shapes a cell.  A shape is at home
+    on the finest grid whose cells are no smaller than its box, where it touches four cells at most, and calls at the cells it
+    touches on all coarser grids.  Two shapes meet on the coarser one's grid, in the first cell that both touch.
     """
-    boxed = with_boxes(shapes).select("image_id", "shape_id", "closed", "pts", "box")
+    boxed = with_boxes(shapes).select("image_id", "shape_id", "box.*")
     frame = boxed.groupBy("image_id").agg(
-        F.min("box.x0").alias("fx"), F.min("box.y0").alias("fy"), F.max("box.x1").alias("tx"), F.max("box.y1").alias("ty"), F.count(F.lit(1)).alias("members"),
-    )
-    side = F.when(F.col("members") > BIG_IMAGE, F.lit(CELLS)).otherwise(F.lit(1))
-    wide = boxed.join(frame, "image_id").withColumn("side", side)
-    at = lambda v, lo, hi: F.least(F.col("side") - 1, F.greatest(F.lit(0), F.floor((v - lo) / F.greatest(hi - lo, F.lit(1e-12)) * F.col("side")))).cast("int")
-    fx, fy, tx, ty = (F.col(c) for c in ("fx", "fy", "tx", "ty"))
-    spans = wide.select(
-        "image_id", "shape_id", "closed", "pts", "box", at(F.col("box.x0"), fx, tx).alias("cx0"), at(F.col("box.x1"), fx, tx).alias("cx1"), at(F.col("box.y0"), fy, ty).alias("cy0"), at(F.col("box.y1"), fy, ty).alias("cy1"),
-    )
-    dealt = spans.withColumn("cx", F.explode(F.sequence("cx0", "cx1"))).withColumn("cy", F.explode(F.sequence("cy0", "cy1")))
-    a, b = dealt.alias("a"), dealt.alias("b")
-    meet = (
-        (F.col("a.box.x0") <= F.col("b.box.x1")) & (F.col("b.box.x0") <= F.col("a.box.x1")) & (F.col("a.box.y0") <= F.col("b.box.y1")) & (F.col("b.box.y0") <= F.col("a.box.y1"))
+        F.min("x0").alias("fx"), F.min("y0").alias("fy"), F.greatest(F.max("x1") - F.min("x0"), F.max("y1") - F.min("y0"), F.lit(1e-12)).alias("extent"), F.count(F.lit(1)).alias("members"),
     )
-    first = (F.col("a.cx") == F.greatest("a.cx0", "b.cx0")) & (F.col("a.cy") == F.greatest("a.cy0", "b.cy0"))
-    same = (F.col("a.image_id") == F.col("b.image_id")) & (F.col("a.cx") == F.col("b.cx")) & (F.col("a.cy") == F.col("b.cy")) & (F.col("a.shape_id") < F.col("b.shape_id"))
-    return a.join(b, same & meet & first).select(
-        F.col("a.image_id").alias("image_id"), F.col("a.shape_id").alias("a_id"), F.col("b.shape_id").alias("b_id"),
-        F.col("a.pts").alias("a_pts"), F.col("a.closed").alias("a_closed"), F.col("b.pts").alias("b_pts"), F.col("b.closed").alias("b_closed"),
-    )
-
-
-def _crosses(ea: Column, eb: Column, proper: bool) -> Column:
-    return F.exists(ea, lambda e: F.exists(eb, lambda f: g.segments_meet(e, f, proper)))
+    finest = F.floor(F.log2(F.greatest(F.col("members") / CELL_MEMBERS, F.lit(1.0))) / 2)
+    fits = F.floor(F.log2(F.col("extent") / F.greatest(F.col("x1") - F.col("x0"), F.col("y1") - F.col("y0"), F.col("extent") / 2**MOST_LEVELS)))
+    level = F.greatest(F.lit(0), F.least(finest, fits, F.lit(MOST_LEVELS))).cast("int")
+    own = boxed.join(frame, "image_id").withColumn("home", level)
+    calls = own.withColumn("level", F.explode(F.sequence(F.lit(0), F.col("home"))))
+    side = F.pow(F.lit(2.0), F.col("level"))
+    at = lambda v, low: F.least(side - 1, F.greatest(F.lit(0.0), F.floor((F.col(v) - F.col(low)) / F.col("extent") * side))).cast("int")
+    calls = calls.select("image_id", "shape_id", "x0", "y0", "x1", "y1", "home", "level", at("x0", "fx").alias("cx0"), at("x1", "fx").alias("cx1"), at("y0", "fy").alias("cy0"), at("y1", "fy").alias("cy1"))
+    dealt = calls.withColumn("cx", F.explode(F.sequence("cx0", "cx1"))).withColumn("cy", F.explode(F.sequence("cy0", "cy1")))
+    a, b = dealt.where("home = level").alias("a"), dealt.alias("b")
+    c = F.col
+    meet = (c("a.x0") <= c("b.x1")) & (c("b.x0") <= c("a.x1")) & (c("a.y0") <= c("b.y1")) & (c("b.y0") <= c("a.y1"))
+    first = (c("a.cx") == F.greatest("a.cx0", "b.cx0")) & (c("a.cy") == F.greatest("a.cy0", "b.cy0"))
+    same = (c("a.image_id") == c("b.image_id")) & (c("a.level") == c("b.level")) & (c("a.cx") == c("b.cx")) & (c("a.cy") == c("b.cy"))
+    once = (c("b.home") > c("b.level")) | (c("a.shape_id") < c("b.shape_id"))
+    pairs = a.join(b, same & (c("a.shape_id") != c("b.shape_id")) & once & meet & first)
+    return pairs.select(c("a.image_id").alias("image_id"), F.least("a.shape_id", "b.shape_id").alias("a_id"), F.greatest("a.shape_id", "b.shape_id").alias("b_id"))
+
+
+def _meeting(ea: np.ndarray, a_off: np.ndarray, eb: np.ndarray, b_off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(share a point, cross inside both): for each row, whether any edge of a does so with any edge of b."""
+    na, nb = np.diff(a_off), np.diff(b_off)
+    touch, proper = np.zeros(len(na), bool), np.zeros(len(na), bool)
+    cost = np.concatenate([[0], np.cumsum(na * nb)])
+    i = 0
+    while i < len(na):
+        j = max(i + 1, int(np.searchsorted(cost, cost[i] + kernel.BLOCK, "right")) - 1)
+        row = np.repeat(np.arange(i, j), (na * nb)[i:j])
+        k = np.arange(cost[i], cost[j]) - cost[row]
+        (ax, ay, bx, by), (cx, cy, dx, dy) = ea[a_off[row] + k // np.maximum(nb[row], 1)].T, eb[b_off[row] + k % np.maximum(nb[row], 1)].T
+        cross = lambda ox, oy, px, py, qx, qy: (px - ox) * (qy - oy) - (py - oy) * (qx - ox)
+        s, t = cross(cx, cy, dx, dy, ax, ay) * cross(cx, cy, dx, dy, bx, by), cross(ax, ay, bx, by, cx, cy) * cross(ax, ay, bx, by, dx, dy)
+        apart = (np.maximum(ax, bx) < np.minimum(cx, dx)) | (np.maximum(cx, dx) < np.minimum(ax, bx)) | (np.maximum(ay, by) < np.minimum(cy, dy)) | (np.maximum(cy, dy) < np.minimum(ay, by))
+        touch[row[~apart & (s <= 0) & (t <= 0)]] = True
+        proper[row[(s < 0) & (t < 0)]] = True
+        i = j
+    return touch, proper
+
+
+def _inside(points: np.ndarray, es: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Is each row's point inside the row's edges, by crossing parity of a ray to the right?"""
+    row = np.repeat(np.arange(len(points)), np.diff(off))
+    px, py = points[row].T
+    ax, ay, bx, by = es.T
+    at = ax + (py - ay) * (bx - ax) / np.where(by == ay, 1.0, by - ay)
+    hit = ((ay > py) != (by > py)) & (px < at)
+    return np.bincount(row[hit], minlength=len(points)) % 2 == 1
 
 
 def relate(shapes: DataFrame, tangent: bool = False) -> DataFrame:
@@ -54,18 +85,45 @@ def relate(shapes: DataFrame, tangent: bool = False) -> DataFrame:
 
     Boundaries that share a point overlap (with tangent: those that only touch are tangent);
     otherwise the shape that holds a vertex of the other contains it.  Only closed shapes contain.
+    Pairs are found by ids and boxes; points are joined to the pairs that are left.
     """
-    p = box_pairs(shapes).withColumn("ea", g.edges(F.col("a_pts"), F.col("a_closed"))).withColumn("eb", g.edges(F.col("b_pts"), F.col("b_closed")))
-    touch = _crosses(F.col("ea"), F.col("eb"), False)
-    first = lambda c: F.get(F.col(c), 0)
-    a_in_b = F.col("b_closed") & g.point_in_polygon(first("a_pts")["x"], first("a_pts")["y"], F.col("eb"))
-    b_in_a = F.col("a_closed") & g.point_in_polygon(first("b_pts")["x"], first("b_pts")["y"], F.col("ea"))
-    meets = F.when(_crosses(F.col("ea"), F.col("eb"), True), "overlap").otherwise("tangent") if tangent else F.lit("overlap")
-    label = F.when(touch, meets).when(b_in_a, "contain").when(a_in_b, "within")
-    found = p.select("image_id", "a_id", "b_id", label.alias("label")).where("label IS NOT NULL")
-    both = F.when(F.col("label").isin("overlap", "tangent"), F.array(F.struct(F.col("a_id").alias("s"), F.col("b_id").alias("d")), F.struct(F.col("b_id").alias("s"), F.col("a_id").alias("d"))))
-    ways = both.when(F.col("label") == "contain", F.array(F.struct(F.col("a_id").alias("s"), F.col("b_id").alias("d")))).otherwise(F.array(F.struct(F.col("b_id").alias("s"), F.col("a_id").alias("d"))))
-    return found.select("image_id", F.explode(ways).alias("e"), F.when(F.col("label") == "within", "contain").otherwise(F.col("label")).alias("label")).select("image_id", F.col("e.s").alias("src"), F.col("e.d").alias("dst"), "label")
+    own = shapes.select("image_id", "shape_id", "closed", "pts")
+    side = lambda s: own.select(F.col("image_id").alias(f"{s}_im"), F.col("shape_id").alias(f"{s}_key"), F.col("closed").alias(f"{s}_closed"), F.col("pts").alias(f"{s}_pts"))
+    pairs = box_pairs(shapes)
+    for s in ("a", "b"):
+        pairs = pairs.join(side(s), (F.col("image_id") == F.col(f"{s}_im")) & (F.col(f"{s}_id") == F.col(f"{s}_key")))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sides = []
+            for at in (3, 5):
+                xy, off = kernel.points(b.column(at))
+                closed = np.asarray(b.column(at + 1).fill_null(False))
+                sides.append((xy[off[:-1]], closed, *kernel.ring_edges(xy, off, closed)))
+            (pa_, ca, ea, oa), (pb, cb, eb, ob) = sides
+            touch, proper = _meeting(ea, oa, eb, ob)
+            within, holds = cb & _inside(pa_, eb, ob), ca & _inside(pb, ea, oa)
+            meets = np.where(proper, "overlap", "tangent") if tangent else np.full(len(touch), "overlap")
+            label = np.where(touch, meets, np.where(holds, "contain", np.where(within, "within", "")))
+            image, x, y = (b.column(c).to_numpy() for c in range(3))
+            both = touch
+            out = [(image[~both & holds], x[~both & holds], y[~both & holds], label[~both & holds])]
+            turned = label == "within"
+            out.append((image[turned], y[turned], x[turned], np.full(turned.sum(), "contain")))
+            out += [(image[both], p[both], q[both], label[both]) for p, q in ((x, y), (y, x))]
+            cols = [np.concatenate([o[k] for o in out]) for k in range(4)]
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3].tolist(), pa.string())], ["image_id", "src", "dst", "label"])
+
+    rows = pairs.select("image_id", "a_id", "b_id", "a_pts", "a_closed", "b_pts", "b_closed")
+    return rows.mapInArrow(run, "image_id long, src long, dst long, label string")
+
+
+def grow(relations: DataFrame, shapes: DataFrame, added: DataFrame) -> DataFrame:
+    """relations of shapes and added images' shapes: only images that gained shapes are related again."""
+    touched = added.select(F.col("image_id").alias("t_id")).distinct()
+    kept = relations.join(touched, F.col("image_id") == F.col("t_id"), "left_anti")
+    again = shapes.join(touched, F.col("image_id") == F.col("t_id"), "left_semi").unionByName(added.select(*shapes.columns))
+    return kept.unionByName(relate(again))
 
 
 def diameters(shapes: DataFrame) -> DataFrame:

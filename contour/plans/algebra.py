@@ -13,6 +13,7 @@ from contour.functions import geometry as g
 from contour.operators import envelope
 from contour.operators.envelope import Query
 from contour.plans.stats import Selectivity, significant
+from contour.scratch import Scratch
 
 RELATIONS = ("contain", "overlap", "disjoint", "tangent")
 
@@ -179,14 +180,19 @@ class Engine:
     """Runs topological queries over a base, its relations and the image set.
 
     base: normalised copies; relations: image_id, src, dst, label, angle; images: image_id.
-    queries: the named query shapes; tau: what counts as similar.
+    queries: the named query shapes; tau: what counts as similar.  A similar set is searched once, by one ring of the base's
+    index, written, and its size told to the selectivity state, so each query plans better than the last.
     """
 
-    def __init__(self, base: DataFrame, relations: DataFrame, images: DataFrame, queries: dict[str, Query], tau: float, state: Selectivity | None = None):
-        self.base, self.relations, self.images, self.queries, self.tau = base, relations, images, queries, tau
+    def __init__(self, base: DataFrame, relations: DataFrame, images: DataFrame, queries: dict[str, Query], tau: float, state: Selectivity | None = None, index: envelope.Index | None = None, beta: float = 0.2):
+        self.base, self.relations, self.images, self.queries, self.tau, self.beta = base, relations, images, queries, tau, beta
         self.state = state or Selectivity(db_size=0)
+        self.index = index or envelope.build_index(base)
+        self.scratch = Scratch(base.sparkSession, "algebra")
         self.cache: dict[str, DataFrame] = {}
-        self.log: list[tuple] = []
+        self.sizes: dict[str, int] = {}
+        self.chosen: list[tuple[str, str]] = []
+        self._degree: float | None = None
 
     # -- estimates
     def estimate(self, node: Node, negated: bool = False) -> float:
@@ -196,17 +202,43 @@ class Engine:
     def order(self, term: frozenset[Literal]) -> list[Literal]:
         return sorted(term, key=lambda x: (self.estimate(*x), repr(x)))
 
+    def degree(self) -> float:
+        """Relations a shape, counted once."""
+        if self._degree is None:
+            shapes = self.base.where("copy_id = 0").count()
+            self._degree = self.relations.count() / max(shapes, 1)
+        return self._degree
+
+    def smaller_first(self, node: Related) -> tuple[str, str]:
+        """The two query names, the one with the smaller estimate (or known size) first."""
+        size = lambda q: self.sizes.get(q, self.estimate(Similar(q)))
+        return (node.q1, node.q2) if size(node.q1) <= size(node.q2) else (node.q2, node.q1)
+
+    def costs(self, node: Related) -> dict[str, float]:
+        """Vertices that each way would look at beside the smaller side's search: probe scores the copies of the neighbours
+        of the smaller set, both searches the other query's ring, which the index's cell counts bound, or nothing if its set is known."""
+        small, other = self.smaller_first(node)
+        size = self.sizes.get(small, self.estimate(Similar(small)))
+        first = 0.0 if small in self.cache else float(self.index.near(self.queries[small], self.tau / self.beta))
+        shapes = max(self.state.db_size, 1)
+        probe = min(size * self.degree(), shapes) * self.index.n / shapes
+        both = 0.0 if other in self.cache else float(self.index.near(self.queries[other], self.tau / self.beta))
+        return {"probe": first + probe, "both": first + both}
+
+    def choose(self, node: Related) -> str:
+        c = self.costs(node)
+        return "probe" if c["probe"] <= c["both"] else "both"
+
     # -- operators
     def shapes_like(self, q: str, within: DataFrame | None = None) -> DataFrame:
         """image_id, shape_id of the shapes similar to a named query, in the images of within if given."""
-        if within is None and q in self.cache:
-            return self.cache[q]
-        base = self.base if within is None else self.base.join(within, "image_id", "left_semi")
-        query = replace(self.queries[q], query_id=0)
-        found = envelope.shape_similar(base, [query], self.tau).select("image_id", "shape_id")
-        if within is None:
-            self.cache[q] = found
-        return found
+        if q not in self.cache:
+            found = envelope.shape_similar_by_band(self.base, [replace(self.queries[q], query_id=0)], self.tau, self.beta, self.index)
+            self.cache[q] = self.scratch.save(found.select("image_id", "shape_id"))
+            self.sizes[q] = self.cache[q].count()
+            self.state.update(significant(self.queries[q]), self.sizes[q])
+        found = self.cache[q]
+        return found if within is None else found.join(within, "image_id", "left_semi")
 
     def edges(self, node: Related) -> DataFrame:
         rows = self.relations.where(F.col("label") == node.relation)
@@ -216,21 +248,18 @@ class Engine:
         """image_id of the images that satisfy an operator."""
         if isinstance(node, Similar):
             return self.shapes_like(node.q, within).select("image_id").distinct()
-        one, two = self.shapes_like(node.q1, within), self.shapes_like(node.q2, within)
         if node.relation == "disjoint":
-            return self._disjoint(node, one, two)
-        es = self.edges(node)
-        if plan == "auto":
-            plan = "probe"
+            return self._disjoint(node, self.shapes_like(node.q1, within), self.shapes_like(node.q2, within))
+        es = self.edges(node) if within is None else self.edges(node).join(within, "image_id", "left_semi")
+        plan = self.choose(node) if plan == "auto" else plan
+        self.chosen.append((repr(node), plan))
         if plan == "probe":
-            # walk the edges of the smaller side, then test only the shapes they lead to
-            first = self.estimate(Similar(node.q1)) <= self.estimate(Similar(node.q2))
-            small, end, far, q = (one, "src", "dst", node.q2) if first else (two, "dst", "src", node.q1)
-            walked = es.join(small.select(F.col("shape_id").alias("s_id")), F.col(end) == F.col("s_id"), "left_semi")
+            walked, far, q = self.walk(node, es)
             ends = walked.select(F.col(far).alias("f_id")).distinct()
             base = self.base.join(ends, F.col("shape_id") == F.col("f_id"), "left_semi")
             ok = envelope.shape_similar(base, [replace(self.queries[q], query_id=0)], self.tau).select(F.col("shape_id").alias("o_id"))
             return walked.join(ok, F.col(far) == F.col("o_id"), "left_semi").select("image_id").distinct()
+        one, two = self.shapes_like(node.q1, within), self.shapes_like(node.q2, within)
         both = one.select("image_id").intersect(two.select("image_id"))
         live = es.join(both, "image_id", "left_semi")
         return (
@@ -239,6 +268,25 @@ class Engine:
             .select("image_id").distinct()
         )
 
+    def walk(self, node: Related, es: DataFrame) -> tuple[DataFrame, str, str]:
+        """(edges at the smaller set, the column of their far end, the query the far ends are to resemble)."""
+        small, other = self.smaller_first(node)
+        end, far = ("src", "dst") if small == node.q1 else ("dst", "src")
+        return es.join(self.shapes_like(small).select(F.col("shape_id").alias("s_id")), F.col(end) == F.col("s_id"), "left_semi"), far, other
+
+    def measured(self, node: Related) -> list[tuple[str, int, int, bool]]:
+        """(plan, vertices searched or scored, edges walked, chosen) of each way and of the naive one, counted on the data."""
+        picked, es = self.choose(node), self.edges(node)
+        near = {q: self.index.near(self.queries[q], self.tau / self.beta) for q in (node.q1, node.q2)}
+        small, _ = self.smaller_first(node)
+        walked, far, _ = self.walk(node, es)
+        ends = walked.select(F.col(far).alias("f_id")).distinct()
+        scored = self.base.join(ends, F.col("shape_id") == F.col("f_id"), "left_semi").agg(F.coalesce(F.sum("n_vertices"), F.lit(0))).first()[0]
+        one, two = self.shapes_like(node.q1), self.shapes_like(node.q2)
+        live = es.join(one.select("image_id").intersect(two.select("image_id")), "image_id", "left_semi").count()
+        rows = [("probe", near[small] + int(scored), walked.count()), ("both", sum(near.values()), live), ("naive", 2 * self.index.n, self.relations.count())]
+        return [(*r, r[0] == picked) for r in rows]
+
     def _disjoint(self, node: Related, one: DataFrame, two: DataFrame) -> DataFrame:
         pairs = one.select("image_id", F.col("shape_id").alias("a_id")).join(two.select("image_id", F.col("shape_id").alias("b_id")), "image_id").where("a_id <> b_id")
         linked = self.relations.select(F.col("src").alias("x"), F.col("dst").alias("y"))
@@ -289,11 +337,46 @@ class Engine:
         return every.join(self.run_literal(tree, None, "both"), "image_id", "left_semi")
 
     def learn(self) -> None:
-        """Observe every named query's result size and adapt the constant."""
-        for name, q in self.queries.items():
-            self.state.update(significant(q), self.shapes_like(name).count())
+        """Search every named query's set, which adapts the constant."""
+        for name in self.queries:
+            self.shapes_like(name)
 
-    def explain(self, tree: Node | str) -> list[tuple[int, int, str, bool, float]]:
-        """(term, step, operator, complemented, estimate) in the order they would run."""
+    def explain(self, tree: Node | str) -> list[tuple[int, int, str, bool, str, float, int | None]]:
+        """(term, step, operator, complemented, plan, estimate, size if known) in the order they would run."""
+        tree = parse(tree) if isinstance(tree, str) else tree
+        out = []
+        for i, t in enumerate(to_dnf(tree)):
+            for k, (n, neg) in enumerate(self.order(t)):
+                names = [n.q] if isinstance(n, Similar) else [n.q1, n.q2]
+                plan = "ring" if isinstance(n, Similar) else "both" if n.relation == "disjoint" else self.choose(n)
+                known = [self.sizes[q] for q in names if q in self.sizes]
+                out.append((i, k, repr(n), neg, plan, self.estimate(n, neg), min(known) if len(known) == len(names) else None))
+        return out
+
+    def to_sql(self, tree: Node | str) -> str:
+        """The query as SQL over views similar (query, image_id, shape_id), relations (image_id, src, dst, label, angle) and images (image_id)."""
+        tree = parse(tree) if isinstance(tree, str) else tree
+        if isinstance(tree, Not):
+            return f"(SELECT image_id FROM images EXCEPT {self.to_sql(tree.a)})"
+        if isinstance(tree, And | Or):
+            return f"({self.to_sql(tree.a)} {'INTERSECT' if isinstance(tree, And) else 'UNION'} {self.to_sql(tree.b)})"
+        if isinstance(tree, Similar):
+            return f"(SELECT DISTINCT image_id FROM similar WHERE query = '{tree.q}')"
+        angle = "" if tree.theta is None else f" AND abs(pmod(r.angle - {tree.theta!r} + pi(), 2 * pi()) - pi()) <= {tree.tol!r}"
+        sides = f"similar a JOIN similar b ON a.image_id = b.image_id AND a.shape_id <> b.shape_id AND a.query = '{tree.q1}' AND b.query = '{tree.q2}'"
+        if tree.relation == "disjoint":
+            if tree.theta is not None:
+                raise ValueError("disjoint at an angle has no SQL form over these views")
+            return f"(SELECT DISTINCT a.image_id FROM {sides} LEFT ANTI JOIN relations r ON (r.src = a.shape_id AND r.dst = b.shape_id) OR (r.src = b.shape_id AND r.dst = a.shape_id))"
+        return f"(SELECT DISTINCT a.image_id FROM {sides} JOIN relations r ON r.src = a.shape_id AND r.dst = b.shape_id AND r.label = '{tree.relation}'{angle})"
+
+    def run_sql(self, tree: Node | str) -> DataFrame:
+        """image_id by the SQL form, over the written similar sets."""
+        spark = self.base.sparkSession
         tree = parse(tree) if isinstance(tree, str) else tree
-        return [(i, k, repr(n), neg, self.estimate(n, neg)) for i, t in enumerate(to_dnf(tree)) for k, (n, neg) in enumerate(self.order(t))]
+        names = sorted({q for n in literals(tree) for q in ([n.q] if isinstance(n, Similar) else [n.q1, n.q2])})
+        sets = None
+        for q in names:
+            one = self.shapes_like(q).withColumn("query", F.lit(q))
+            sets = one if sets is None else sets.unionByName(one)
+        return spark.sql(f"SELECT image_id FROM {self.to_sql(tree)}".replace("similar ", "{similar} ").replace("relations ", "{relations} ").replace("FROM images ", "FROM {images} "), similar=sets, relations=self.relations, images=self.images)

@@ -31,7 +31,10 @@ def significant(q: Query) -> float:
 
 @dataclass
 class Selectivity:
-    """The running constant c: the mean of result size times significant vertices, or a fading mean."""
+    """The running constant c: the mean of result size times significant vertices, or a fading mean.
+
+    Before anything is observed the whole set stands for c, which already orders queries by their vertices.
+    """
 
     db_size: int
     fade: float | None = None
@@ -40,7 +43,7 @@ class Selectivity:
     log: list = field(default_factory=list)
 
     def estimate(self, vs: float) -> float:
-        return self.c / vs if vs else float(self.db_size)
+        return min((self.c if self.seen else float(self.db_size)) / vs, float(self.db_size) or math.inf) if vs else float(self.db_size)
 
     def update(self, vs: float, observed: int) -> None:
         self.log.append((vs, observed, self.estimate(vs)))

@@ -12,7 +12,7 @@ from contour.functions import geometry as g
 from contour.operators import baselines, envelope, hashing, layout, measures, normalise, topology
 from contour.operators.envelope import Query, read_queries
 from contour.plans import stats
-from contour.plans.algebra import Engine
+from contour.plans.algebra import Engine, parse
 from contour.scratch import Scratch, exists
 from contour.sources import adapters as a
 
@@ -462,7 +462,7 @@ def relations(spark, d):
 
 @query
 def polygon_relations(spark, d):
-    return topology.relate(a.order_polygons(spark, d)).groupBy("label").agg(F.count(F.lit(1)).alias("edges"))
+    return links_of(spark, d).groupBy("label").agg(F.count(F.lit(1)).alias("edges"))
 
 
 @query
@@ -472,19 +472,26 @@ def image_graph_degrees(spark, d):
 
 @query
 def diameter_angles(spark, d):
-    polygons = a.order_polygons(spark, d)
-    return rounded(topology.with_angles(topology.relate(polygons).where("label = 'contain'"), topology.diameters(polygons)))
+    return rounded(links_of(spark, d).where("label = 'contain'"))
+
+
+def polygons_of(spark, d) -> DataFrame:
+    return kept(spark, d, "polygons", lambda: Scratch(spark, "polygons").save(a.order_polygons(spark, d)))
+
+
+def links_of(spark, d) -> DataFrame:
+    """Relations of the polygons with the angles of their diameters."""
+    make = lambda: topology.with_angles(topology.relate(polygons_of(spark, d)), topology.diameters(polygons_of(spark, d)))
+    return kept(spark, d, "links", lambda: Scratch(spark, "links").save(make()))
 
 
 def engine(spark, d) -> Engine:
-    scratch = Scratch(spark, "algebra")
-    polygons = scratch.save(a.order_polygons(spark, d))
-    base = scratch.save(normalise.normalise(polygons, ALPHA))
-    links = scratch.save(topology.with_angles(topology.relate(polygons), topology.diameters(polygons)))
+    polygons = polygons_of(spark, d)
+    base = kept(spark, d, "polygon base", lambda: Scratch(spark, "polygons").save(normalise.normalise(polygons, ALPHA)))
+    index = kept(spark, d, "polygon index", lambda: envelope.build_index(base), lambda x: x.vertices)
     named = dict(zip("abcdefgh", read_queries(a.query_shapes(polygons, 8))))
     every = a.table(spark, d, "customer").select(F.col("c_custkey").alias("image_id"))
-    out = Engine(base, links, every, named, 0.05, stats.Selectivity(every.count()))
-    return out
+    return Engine(base, links_of(spark, d), every, named, 0.05, stats.Selectivity(every.count()), index)
 
 
 @query
@@ -514,9 +521,19 @@ def disjoint_query(spark, d):
 
 @query
 def angle_query(spark, d):
+    return engine(spark, d).run("contain(a, b, 0.785398, 0.4)")
+
+
+@query
+def overlap_angle_query(spark, d):
     return engine(spark, d).run("overlap(a, b, 0.785398, 0.2)")
 
 
+@query
+def sql_query(spark, d):
+    return engine(spark, d).run_sql("similar(a) & ~overlap(b, c, any)")
+
+
 @query
 def complement_query(spark, d):
     return engine(spark, d).run("similar(a) & ~overlap(b, c, any)")
@@ -531,8 +548,32 @@ def dnf_query(spark, d):
 def operator_selectivity(spark, d):
     e = engine(spark, d)
     e.learn()
-    rows = [(t, s, op, neg, round(float(est), 6)) for t, s, op, neg, est in e.explain("(similar(a) | overlap(b, c)) & ~similar(d)")]
-    return spark.createDataFrame(rows, "term int, step int, operator string, complemented boolean, estimate double")
+    rows = [(*r[:5], round(float(r[5]), 6), r[6]) for r in e.explain("(similar(a) | overlap(b, c)) & ~similar(d)")]
+    return spark.createDataFrame(rows, "term int, step int, operator string, complemented boolean, plan string, estimate double, actual long")
+
+
+@query
+def plan_quality(spark, d):
+    """What each way of running an operator looks at, and which one was chosen before anything of it was known."""
+    e, rows = engine(spark, d), []
+    for text in ("overlap(a, b)", "contain(c, d)", "overlap(e, f)"):
+        rows += [(text, *r) for r in e.measured(parse(text))]
+    return spark.createDataFrame(rows, "operator string, plan string, vertices long, edges long, chosen boolean")
+
+
+@query
+def image_graphs(spark, d):
+    """Edges of every image's stored graph, by label."""
+    graph = topology.image_graph(links_of(spark, d).select("image_id", "src", "dst", "label"))
+    return graph.select("image_id", F.explode("graph").alias("label", "es")).select("image_id", "label", F.size("es").cast("long").alias("edges"))
+
+
+@query
+def relations_grown(spark, d):
+    """Relations kept up when images of odd number come in after the others: equal to relating everything at once."""
+    polygons = polygons_of(spark, d).where("image_id <= 300")
+    old, new = polygons.where("image_id % 2 = 0"), polygons.where("image_id % 2 = 1")
+    return topology.grow(topology.relate(old), old, new).groupBy("label").agg(F.count(F.lit(1)).alias("edges"))
 
 
 # -- statistics -------------------------------------------------------------------------------
@@ -568,9 +609,8 @@ def selectivity_error(spark, d):
 
 
 def _noisy(spark, d, mode, amp):
-    posed = lambda s: normalise.normalise(s, 0.0).where("copy_id = 0")
-    base = Scratch(spark, "noise").save(normalise.normalise(shapes(spark, d), ALPHA))
-    return base, posed(normalise.distort(a.query_shapes(shapes(spark, d), QUERIES), amp, mode))
+    noisy = normalise.distort(a.query_shapes(shapes(spark, d), QUERIES), amp, mode)
+    return base_of(spark, d), normalise.normalise(noisy, 0.0).where("copy_id = 0")
 
 
 @query
