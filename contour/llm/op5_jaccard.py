@@ -10,13 +10,13 @@ Candidates must share prefix tokens under three orders at once:
 * by hash, descending.
 
 The first order is joined through posting lists, in which tokens of one document only never
-appear.  A posting list is not expanded into pairs: for STAR_ROUNDS rounds every member meets
-the list's leader of that round only, which joins most true groups, and components found so far
-are contracted; then the members of different components meet.  Before sets are fetched, a pair
-must pass two exact tests on its posting rows: sizes, and parity sketches (PARITY bits, each the
-parity of the tokens that hash to it: the sketches differ in no more bits than the sets differ
-in tokens).  Each comparison applies the two hash orders to the sets' ends and then counts the
-exact overlap.
+appear; of lists with the same members one is kept.  A list is not expanded into pairs at first: every
+member meets LEADERS members that all lists choose alike, which joins most true groups; then only members
+that are not yet linked meet, the lists of many members dealt over tasks in blocks.  Pairs pass the filters one after
+another, each cheaper than the next and none ever false for a pair that links: sizes and parity sketches
+(PARITY bits, each the parity of the tokens that hash to it: the sketches differ in no more bits than
+the sets differ in tokens); shared prefix tokens under both hash orders, from the prefixes alone; and only for
+pairs in the intersection of all three orders the whole sets, whose overlap is counted exactly.
 
 Equal sets are one node throughout, so copies cost one row each.  A node is named by a 64-bit hash of
 its set, never by an id, so null ids and ids that several texts share change no link.
@@ -36,6 +36,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from contour.llm.text import LOWER, U64, distinct_by_row, mix, payload, shingle_hash, slices, span_hash, word_spans
@@ -45,7 +46,8 @@ from contour.scratch import Scratch
 WIDTH, PERCENT = 3, 90
 COUNTED = 0.2
 FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
-STAR_ROUNDS, PARITY, CROWDED = 3, 512, 16
+LEADERS, PARITY, BLOCK_MEMBERS = 3, 512, 1024
+MOST_BROADCAST = 2_000_000
 WORDS = [f"p{k}" for k in range(PARITY // 64)]
 
 
@@ -127,34 +129,31 @@ def similar_components(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT,
 ) -> DataFrame:
     """doc_id, n_shingles, component_id (the smallest id reachable) for every row of docs."""
-    spark = docs.sparkSession
-    scratch = Scratch(spark, "jaccard")
+    scratch = Scratch(docs.sparkSession, "jaccard")
     read = scratch.save(digest_documents(docs, id_col, text_col, width, percent))
-    rows = read.where("n >= 0")
-    nodes = scratch.save(rows.where("n > 0").groupBy("sig").agg(F.xxhash64("sig").alias("node"), F.min("doc_id").alias("least"), F.min("row").alias("row"), F.first("n").alias("n"), *(F.first(F.get("parity", k)).alias(w) for k, w in enumerate(WORDS))))
+    rows = scratch.save(read.where("n >= 0").select("doc_id", F.col("n").alias("n_shingles"), "sig"))
+    sketch = [F.get("parity", k).alias(w) for k, w in enumerate(WORDS)]
+    sets = read.where("n > 0").groupBy("sig").agg(*(F.min(c).alias(c) for c in ("doc_id", "row")), *(F.first(c).alias(c) for c in ("n", "head", "parity")))
+    nodes = scratch.save(sets.select("sig", F.xxhash64("sig").alias("node"), F.col("doc_id").alias("least"), "row", "n", *sketch, "head"))
     postings = rare_first_postings(read, nodes, percent, scratch)
+    scratch.drop(read)
     links = verified_links(postings, nodes, docs, id_col, text_col, width, percent, scratch)
     if links is None:
         merged = nodes.select("sig", F.col("least").alias("component_id"))
     else:
         linked = nodes.join(links.withColumnRenamed("node", "l_node"), nodes["node"] == F.col("l_node"), "left").select("sig", "least", F.coalesce("component", "node").alias("component"))
         merged = linked.select("sig", "component").join(linked.groupBy("component").agg(F.min("least").alias("component_id")), "component").select("sig", "component_id")
-    slim = rows.select("doc_id", F.col("n").alias("n_shingles"), "sig")
-    out = slim.join(merged.withColumnRenamed("sig", "m_sig"), (F.col("n_shingles") > 0) & (F.col("sig") == F.col("m_sig")), "left")
+    out = rows.join(merged.withColumnRenamed("sig", "m_sig"), (F.col("n_shingles") > 0) & (F.col("sig") == F.col("m_sig")), "left")
     return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
-    """token, node, n: prefix tokens under the rare-first order that more than one node has."""
-    spark = read.sparkSession
+    """token, node: prefix tokens under the rare-first order that more than one node has."""
     limit = int(COUNTED * 2**64)
     often = read.where("n < 0").select(F.explode("head").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("blocks"))
     often = often.orderBy(F.desc("blocks"), "token").limit(MOST_FREQUENT).toArrow()
     frequent = np.sort(often.column("token").to_numpy())
-    shared = spark.sparkContext.broadcast(frequent)  # at most MOST_FREQUENT numbers
-
-    own = nodes.select(F.col("sig").alias("k_sig"), F.col("row").alias("k_row"), "node")
-    heads = read.where("n > 0").join(own, (F.col("sig") == F.col("k_sig")) & (F.col("row") == F.col("k_row"))).select("node", "n", "head")
+    shared = read.sparkSession.sparkContext.broadcast(frequent)  # at most MOST_FREQUENT numbers
 
     def classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Exploded tokens with class 0 counted, 1 counted but frequent, 2 by hash; those that cannot be in a prefix are left out."""
@@ -176,26 +175,25 @@ def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch
             counted = np.bincount(row[kind == 0], minlength=len(n))
             keep = (kind == 0) | (place < p[row])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(token[keep]), pa.array(b.column(0).to_numpy()[row[keep]]), pa.array(n[row[keep]].astype(np.int32)), pa.array(counted[row[keep]].astype(np.int32)), pa.array(kind[keep].astype(np.int8))],
-                ["token", "node", "n", "counted", "kind"],
+                [pa.array(token[keep]), pa.array(b.column(0).to_numpy()[row[keep]]), pa.array((p - counted)[row[keep]].astype(np.int32)), pa.array(kind[keep].astype(np.int8))],
+                ["token", "node", "spare", "kind"],
             )
 
-    # rows that repeat id and text are one: equal sets have equal heads
-    tokens = heads.dropDuplicates(["node"]).mapInArrow(classes, "token long, node long, n int, counted int, kind tinyint")
-    tokens = scratch.save(tokens)
-    df = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1").withColumnRenamed("token", "d_token")
-    shared_tokens = tokens.join(df, F.col("token") == F.col("d_token")).select("token", "node", "n", "counted", "kind", "df")
+    # one shuffle: the document frequency is counted where the rows of a token are
+    tokens = nodes.select("node", "n", "head").mapInArrow(classes, "token long, node long, spare int, kind tinyint")
+    tokens = tokens.withColumn("df", F.count(F.lit(1)).over(W.partitionBy("token"))).where("df > 1")
     # among the counted tokens those of one document come first; the others follow by frequency
     entry = F.struct("df", "token")
-    per = shared_tokens.groupBy("node").agg(
-        F.first("n").alias("n"), F.first("counted").alias("counted"),
+    per = tokens.groupBy("node").agg(
+        F.first("spare").alias("spare"),
         F.array_sort(F.collect_list(F.when(F.col("kind") == 0, entry))).alias("own"),
         F.collect_list(F.when(F.col("kind") > 0, F.col("token"))).alias("rest"),
     )
-    p = F.expr(f"n - int((cast(n as bigint) * {percent} + 99) div 100) + 1")
-    room = F.greatest(p - (F.col("counted") - F.size("own")), F.lit(0))
-    picked = per.select("node", "n", F.concat(F.transform(F.slice("own", F.lit(1), room), lambda e: e["token"]), "rest").alias("tokens"))
-    return scratch.save(picked.select(F.explode("tokens").alias("token"), "node", "n"))
+    room = F.greatest(F.col("spare") + F.size("own"), F.lit(0))
+    picked = per.select("node", F.concat(F.transform(F.slice("own", F.lit(1), room), lambda e: e["token"]), "rest").alias("tokens"))
+    out = scratch.save(picked.select(F.explode("tokens").alias("token"), "node"))
+    shared.destroy()
+    return out
 
 
 def _could(percent: int):
@@ -211,63 +209,60 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
     # of tokens with the same members one is enough: the members are told by size and 128 bits of hashes
     members = [F.count(F.lit(1)).alias("size"), F.expr("bit_xor(xxhash64(node))").alias("m1"), F.expr("bit_xor(xxhash64(node, 7L))").alias("m2")]
     wide = postings.groupBy("token").agg(*members).where("size > 1").groupBy("size", "m1", "m2").agg(F.min("token").alias("w_token")).select("w_token")
-    sketch = nodes.select(F.col("node").alias("k_node"), *WORDS)
-    live = postings.join(wide, F.col("token") == F.col("w_token"), "left_semi")
-    live = scratch.save(live.join(sketch, F.col("node") == F.col("k_node")).select("token", "node", "n", *WORDS))
-    wanted = live.select(F.col("node").alias("w_node")).distinct()
-    wanted = nodes.join(wanted, F.col("node") == F.col("w_node"), "left_semi").select("node", F.col("row").alias("w_row"))
-    text = _keyed(docs, id_col, text_col).join(wanted, F.col("row") == F.col("w_row")).select("node", "text")
-    sets = scratch.save(_set_rows(text, width).dropDuplicates(["node"]))
-    sides = [F.col("n").alias("m"), *(F.col(w).alias(w.replace("p", "q")) for w in WORDS)]
-
-    links, parts = None, None
-    placed = live.withColumn("component", F.col("node"))
-    for turn in range(STAR_ROUNDS + 1):
-        if turn < STAR_ROUNDS:
-            lead = F.struct(F.col("node").alias("lead"), F.col("component").alias("l_component"), *sides)
-            leaders = placed.groupBy(F.col("token").alias("l_token")).agg(F.min_by(lead, F.xxhash64("node", F.lit(turn))).alias("l")).select("l_token", "l.*")
-            meet = placed.join(leaders, F.col("token") == F.col("l_token")).where(F.col("component") != F.col("l_component"))
-        else:
-            placed = once_a_pair(placed)
-            leaders = placed.select(F.col("token").alias("l_token"), F.col("node").alias("lead"), F.col("component").alias("l_component"), F.col("crowded").alias("l_crowded"), *sides)
-            # the empty intersection of short lists gives null, which lets the pair through
-            first = F.coalesce(F.array_min(F.array_intersect("crowded", "l_crowded")) == F.col("token"), F.lit(True))
-            other = (F.col("node") < F.col("lead")) & (F.col("component") != F.col("l_component"))
-            meet = placed.join(leaders, (F.col("token") == F.col("l_token")) & other & _could(percent) & first)
-        found = scratch.save(check_pairs(meet.where(_could(percent)).select("lead", "node").distinct(), sets, percent))
-        if not found.limit(1).count():
-            continue
-        links = found if parts is None else found.unionByName(parts.select(F.col("node").alias("a"), F.col("component").alias("b")))
-        parts = connected_components(links, "a", "b", scratch)
-        if turn < STAR_ROUNDS:
-            own = parts.select(F.col("node").alias("p_node"), F.col("component").alias("p_component"))
-            placed = live.join(own, F.col("node") == F.col("p_node"), "left").select("token", "node", "n", *WORDS, F.coalesce("p_component", "node").alias("component"))
-            mixed = placed.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select(F.col("token").alias("x_token"))
-            placed = scratch.save(placed.join(mixed, F.col("token") == F.col("x_token"), "left_semi"))
-    return parts
-
-
-def once_a_pair(placed: DataFrame) -> DataFrame:
-    """placed with crowded: on rows of lists of over CROWDED members, all such lists of the node; else null.
-
-    A pair that shares several crowded lists is joined in the one with the smallest token only.
-    """
-    long = placed.groupBy(F.col("token").alias("z_token")).agg(F.count(F.lit(1)).alias("z")).where(F.col("z") > CROWDED).select("z_token")
-    tagged = placed.join(long, F.col("token") == F.col("z_token"), "left")
-    own = tagged.where("z_token IS NOT NULL").groupBy(F.col("node").alias("y_node")).agg(F.collect_list("token").alias("crowded"))
-    both = tagged.join(own, (F.col("node") == F.col("y_node")) & F.col("z_token").isNotNull(), "left")
-    return both.select(*placed.columns, "crowded")
+    live = scratch.save(postings.join(wide, F.col("token") == F.col("w_token"), "left_semi"))
+    scratch.drop(postings)
+    sketches = nodes.select(F.col("node").alias("k_node"), "n", *WORDS)
+    other = nodes.select(F.col("node").alias("o_node"), F.col("n").alias("m"), *(F.col(w).alias(w.replace("p", "q")) for w in WORDS))
+    where = dict(nodes=nodes, docs=docs, id_col=id_col, text_col=text_col, width=width, percent=percent, scratch=scratch)
+
+    leaders = live.groupBy(F.col("token").alias("l_token")).agg(F.array_distinct(F.array(*[F.min_by("node", F.xxhash64("node", F.lit(t))) for t in range(LEADERS)])).alias("leads"))
+    meet = live.join(leaders, F.col("token") == F.col("l_token")).select("node", F.explode("leads").alias("lead")).where("node <> lead")
+    meet = meet.select(F.least("node", "lead").alias("lead"), F.greatest("node", "lead").alias("node")).distinct()
+    alike = meet.join(sketches, F.col("lead") == F.col("k_node")).join(other, F.col("node") == F.col("o_node")).where(_could(percent)).select("lead", "node")
+    first = check_pairs(scratch.save(alike), **where)
+
+    # what is linked so far carries one label, in part: enough to leave most settled pairs out
+    placed = live.withColumn("label", F.col("node"))
+    if first is not None:
+        both = first.unionByName(first.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        up = scratch.save(both.groupBy(F.col("a").alias("u_node")).agg(F.least(F.min("b"), F.first("a")).alias("up")))
+        jump = up.select(F.col("u_node").alias("j_node"), F.col("up").alias("top"))
+        labels = up.join(jump, F.col("up") == F.col("j_node"), "left").select("u_node", F.coalesce("top", "up").alias("top"))
+        placed = live.join(labels, F.col("node") == F.col("u_node"), "left").select("token", "node", F.coalesce("top", "node").alias("label"))
+    mixed = placed.groupBy(F.col("token").alias("x_token")).agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("z")).where("lo < hi")
+    mixed = mixed.select("x_token", F.ceil(F.col("z") / BLOCK_MEMBERS).cast("int").alias("blocks"))
+    placed = placed.join(mixed, F.col("token") == F.col("x_token")).join(sketches, F.col("node") == F.col("k_node")).select("token", "node", "label", "blocks", "n", *WORDS)
+    placed = scratch.save(placed)
+    left = placed.withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    right = placed.select(
+        F.col("token").alias("r_token"), F.col("node").alias("lead"), F.col("label").alias("r_label"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("r_block"),
+        F.col("n").alias("m"), *(F.col(w).alias(w.replace("p", "q")) for w in WORDS),
+    )
+    same = (F.col("token") == F.col("r_token")) & (F.col("block") == F.col("r_block"))
+    pairs = left.join(right, same & (F.col("lead") < F.col("node")) & (F.col("label") != F.col("r_label")) & _could(percent))
+    last = check_pairs(scratch.save(pairs.select("lead", "node").distinct()), **where)
+    scratch.drop(live, placed)
+    links = [x for x in (first, last) if x is not None]
+    if not links:
+        return None
+    return connected_components(links[0] if len(links) == 1 else links[0].unionByName(links[1]), "a", "b", scratch)
+
 
+def _set_rows(text: DataFrame, width: int, percent: int) -> DataFrame:
+    """node, low, high (the upper halves of the prefix tokens under both hash orders), tokens (the whole ascending set)."""
 
-def _set_rows(text: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
                 sets, off = shingle_sets(b, 1, width)
-                lists = [sets[i:j].tobytes() for i, j in zip(off[:-1].tolist(), off[1:].tolist())]
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(lists, pa.binary())], ["node", "tokens"])
+                p = prefix_size(np.diff(off), percent)
+                half = (sets >> U64(32)).astype(np.uint32)
+                cut = lambda x, i, j: [x[k:m].tobytes() for k, m in zip(i.tolist(), j.tolist())]
+                a, z = off[:-1], off[1:]
+                cols = [cut(half, a, a + p), cut(half, z - p, z), cut(sets, a, z)]
+                yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.binary()) for c in cols)], ["node", "low", "high", "tokens"])
 
-    return text.select("node", "text").mapInArrow(run, "node long, tokens binary")
+    return text.select("node", "text").mapInArrow(run, "node long, low binary, high binary, tokens binary")
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -281,33 +276,54 @@ def overlap(x: np.ndarray, y: np.ndarray) -> int:
 
 
 def reaches(x: np.ndarray, y: np.ndarray, percent: int = PERCENT) -> bool:
-    """Both hash orders' prefixes meet, and the exact overlap reaches the threshold."""
-    p, q = prefix_size(len(x), percent), prefix_size(len(y), percent)
-    if not overlap(x[:p], y[:q]) or not overlap(x[-p:], y[-q:]):
-        return False
+    """Does the exact overlap of two sets reach the threshold?"""
     common = overlap(x, y)
     return 100 * common >= percent * (len(x) + len(y) - common)
 
 
-def check_pairs(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """a, b of the pairs (lead, node) whose sets reach the threshold.
+def _pair_filter(pairs: DataFrame, sets: DataFrame, columns: tuple[str, ...], keep) -> DataFrame:
+    """lead, node of the pairs for which keep(columns of lead, columns of node) holds.
 
-    Sets travel once a pair, to where the pair's leader is; a leader with many partners is split
-    by the join.
+    Columns travel once a pair; a node with many partners is split by the join.
     """
-    mine = sets.select(F.col("node").alias("s_node"), F.col("tokens").alias("x"))
-    theirs = sets.select(F.col("node").alias("t_node"), F.col("tokens").alias("y"))
-    half = pairs.join(mine, F.col("lead") == F.col("s_node")).select("lead", "node", "x")
-    both = half.join(theirs, F.col("node") == F.col("t_node")).select("lead", "node", "x", "y")
+    mine = sets.select(F.col("node").alias("s_node"), *(F.col(c).alias(f"x_{c}") for c in columns))
+    theirs = sets.select(F.col("node").alias("t_node"), *(F.col(c).alias(f"y_{c}") for c in columns))
+    half = pairs.join(mine, F.col("lead") == F.col("s_node")).drop("s_node")
+    both = half.join(theirs, F.col("node") == F.col("t_node")).drop("t_node")
+    k = len(columns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            xs, ys = b.column(2), b.column(3)
-            keep = [reaches(np.frombuffer(xs[i].as_buffer(), U64), np.frombuffer(ys[i].as_buffer(), U64), percent) for i in range(b.num_rows)]
-            out = b.select(["lead", "node"]).filter(pa.array(keep, pa.bool_()))
-            yield out.rename_columns(["a", "b"])
+            cols = [b.column(c) for c in range(2, 2 + 2 * k)]
+            ok = [keep([c[i].as_buffer() for c in cols[:k]], [c[i].as_buffer() for c in cols[k:]]) for i in range(b.num_rows)]
+            yield b.select(["lead", "node"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long")
+    return both.mapInArrow(run, "lead long, node long")
+
+
+def check_pairs(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:
+    """a, b of the pairs (lead, node) whose sets reach the threshold, written; None if there is none.
+
+    Only texts of nodes in pairs are read again; their rows are few, so they are broadcast up to MOST_BROADCAST of them.
+    """
+    wanted = pairs.select(F.col("lead").alias("w_node")).union(pairs.select("node")).distinct()
+    wanted = scratch.save(nodes.join(wanted, F.col("node") == F.col("w_node"), "left_semi").select("node", F.col("row").alias("w_row")))
+    size = wanted.count()
+    if not size:
+        return None
+    text = _keyed(docs, id_col, text_col).join(F.broadcast(wanted) if size <= MOST_BROADCAST else wanted, F.col("row") == F.col("w_row")).select("node", "text")
+    sets = scratch.save(_set_rows(text, width, percent).dropDuplicates(["node"]))
+
+    def share(x: list, y: list) -> bool:
+        return all(overlap(np.frombuffer(p, np.uint32), np.frombuffer(q, np.uint32)) for p, q in zip(x, y))
+
+    def reach(x: list, y: list) -> bool:
+        return reaches(np.frombuffer(x[0], U64), np.frombuffer(y[0], U64), percent)
+
+    candidates = _pair_filter(pairs, sets, ("low", "high"), share)
+    found = scratch.save(_pair_filter(candidates, sets, ("tokens",), reach).select(F.col("lead").alias("a"), F.col("node").alias("b")))
+    scratch.drop(sets, wanted, pairs)
+    return found if found.limit(1).count() else None
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
