@@ -19,6 +19,7 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", s
     one = edges.select(F.col(src).alias("a"), F.col(dst).alias("b")).where(F.col("a").isNotNull() & F.col("b").isNotNull() & (F.col("a") != F.col("b")))
     both = scratch.save(one.unionByName(one.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     labels = scratch.save(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("component")))
+    held = labels
     for _ in range(most_rounds):
         seen = labels.withColumnRenamed("node", "b")
         near = both.join(seen, "b").groupBy(F.col("a").alias("node")).agg(F.min("component").alias("near"))
@@ -28,7 +29,8 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", s
             hooked.join(roots, "low", "left").select("node", F.least("low", F.coalesce("jump", "low")).alias("component"), (F.least("low", F.coalesce("jump", "low")) != F.col("component")).alias("moved"))
         )
         changed = nxt.where("moved").limit(1).count()
-        labels = nxt.select("node", "component")
+        scratch.drop(held)
+        labels, held = nxt.select("node", "component"), nxt
         if not changed:
             return labels
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")

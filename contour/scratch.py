@@ -38,9 +38,10 @@ class Scratch:
         return out
 
     def drop(self, *tables: DataFrame) -> None:
-        """Delete tables that no later plan reads."""
+        """Delete tables that no later plan reads, and let the driver forget the shuffles that made them."""
         for table in tables:
             _filesystem(self.spark, table._contour_path).delete(_path(self.spark, table._contour_path), True)
+        self.spark.sparkContext._jvm.System.gc()
 
     def close(self) -> None:
         """Delete all of this scratch's tables."""
