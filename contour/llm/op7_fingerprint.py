@@ -12,6 +12,9 @@ Results for odd input: null text is the empty text, whose fingerprint is the emp
 empty texts have likeness 1, an empty and another text 0; equal texts have equal fingerprints
 at any size; repeated rows are ordered by a hash of the text; a single row is its own next row;
 an empty table gives no rows; columns beyond id and text are not read.
+
+Rows are dealt to ranges of about RANGE_ROWS; a table that would need over MOST_RANGES of them gets larger
+ranges, which are sorted on disk where they do not fit.  A difference of over MOST_CELLS cells is an error, not a guess.
 """
 
 from __future__ import annotations
@@ -150,10 +153,13 @@ def likeness(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray],
 
 
 def fingerprints(side: tuple[np.ndarray, np.ndarray], cells: int = CELLS) -> list[str]:
-    """The base tables as base64: counts (16 bits), digests (64) and checks (32 of their bits), cell by cell."""
+    """The first tables as base64: counts (32 bits), digests (64) and checks (32 of their bits), cell by cell.
+
+    Two texts that differ in more pieces than these peel are compared by larger tables of the same digests, which are not kept.
+    """
     n = len(side[1]) - 1
     count, key, check = build(*_take(side, np.arange(n)), n, cells)
-    parts = (count.astype("<u2"), key.astype("<u8"), check.astype("<u4"))
+    parts = (count.astype("<u4"), key.astype("<u8"), check.astype("<u4"))
     return [base64.b64encode(b"".join(p[i].tobytes() for p in parts)).decode() for i in range(n)]
 
 
@@ -173,10 +179,13 @@ def next_texts(docs: DataFrame, range_rows: int = RANGE_ROWS) -> DataFrame:
     parts = min(MOST_RANGES, max(1, -(-total // range_rows)))
     cuts = rows.select(F.percentile_approx("doc_id", [i / parts for i in range(1, parts)] or [0.5], 10 * parts).alias("c")).first()["c"] or []
     cuts = sorted(set(cuts), reverse=True)[: parts - 1] if parts > 1 else []
-    bounds = F.lit(cuts) if cuts else F.array().cast("array<long>")
-    # the number of cuts above the id; nulls come last, in the last range
-    part = F.when(F.col("doc_id").isNull(), F.lit(len(cuts))).otherwise(_rank(bounds, F.col("doc_id"), len(cuts))).cast("int")
-    placed = rows.withColumn("part", part)
+    part = F.lit(0)
+    if cuts:
+        # one row, which the plan reads as a constant; MOST_RANGES numbers at most
+        bounds = spark.createDataFrame([(cuts,)], f"cuts array<{docs.schema['doc_id'].dataType.simpleString()}>").scalar()
+        rows = rows.withColumn("cuts", bounds)
+        part = F.when(F.col("doc_id").isNull(), F.lit(len(cuts))).otherwise(_rank(F.col("cuts"), F.col("doc_id"), len(cuts)))
+    placed = rows.withColumn("part", part.cast("int")).select("doc_id", "text", "tie", "part")
     order = [F.col("doc_id").desc_nulls_last(), F.col("tie")]
     heads = placed.groupBy("part").agg(F.max("doc_id").alias("head_id"))
     used = [r["part"] for r in heads.select("part").orderBy("part").collect()]  # one number a range
@@ -194,15 +203,14 @@ def next_texts(docs: DataFrame, range_rows: int = RANGE_ROWS) -> DataFrame:
 
 
 def _rank(cuts, value, n: int):
-    """How many of the descending cuts are greater than value, by halving: log2(n) comparisons."""
-    at, step = F.lit(0), 1
-    while step * 2 <= max(n, 1):
-        step *= 2
-    while step:
-        probe = at + F.lit(step)
-        at = F.when((probe <= n) & (F.try_element_at(cuts, probe) > value), probe).otherwise(at)
-        step //= 2
-    return at
+    """How many of the n descending cuts are greater than value, by halving: the fold binds the place found so far, so the expression stays small."""
+    steps = [1 << k for k in range(n.bit_length() - 1, -1, -1)]
+
+    def halve(at, step):
+        probe = at + step
+        return F.when((probe <= n) & (F.try_element_at(cuts, probe) > value), probe).otherwise(at)
+
+    return F.aggregate(F.array(*[F.lit(x) for x in steps]), F.lit(0), halve)
 
 
 def compare_with_next(pairs: DataFrame, cells: int = CELLS) -> DataFrame:
