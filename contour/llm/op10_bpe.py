@@ -6,9 +6,9 @@ bytes of each word, looking ranks up in a literal map (an array of small maps, b
 pair), and decode the ids again by joining the pieces they stand for.  A second pass replaces
 each word by its ids.
 
-The word table that goes to the executors holds at most MAX_WORDS words, the most frequent
-ones (by a count threshold that every word with that count shares).  Rarer words, and words
-over FOLD_BYTES, for which a quadratic fold would be slow, are merged where they occur by
+The word table that goes to the executors holds at most MAX_WORDS words, which bounds the broadcast: the most frequent
+ones (by a count threshold that every word with that count shares).  A word is found by its hash and compared byte for
+byte.  Rarer words, and words over FOLD_BYTES, for which a quadratic fold would be slow, are merged where they occur by
 ``merge`` below, the same rule with a heap.  Every word is encoded in full either way.
 
 Bytes are carried as Latin-1 strings inside Spark, one character a byte.
@@ -219,9 +219,9 @@ class WordTable:
         self.first_id = np.concatenate([[0], np.cumsum(self.count)])
         self.first_byte = np.concatenate([[0], np.cumsum(self.size)])
 
-    def find(self, h: np.ndarray) -> np.ndarray:
-        """Place of each hash in the table; -1 if it is not there."""
-        if not len(self.h):
+    def find(self, h: np.ndarray, raw: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Place in the table of each word (its hash and its bytes in raw); -1 if it is not there, byte for byte."""
+        if not len(self.h) or not len(h):
             return np.full(len(h), -1)
         at = np.minimum(self.jump[(h >> U64(self.shift)).astype(np.int64)], len(self.h) - 1)
         live = np.flatnonzero(self.h[at] < h)
@@ -230,12 +230,19 @@ class WordTable:
             live = live[at[live] < len(self.h)]
             live = live[self.h[at[live]] < h[live]]
         at = np.minimum(at, len(self.h) - 1)
-        return np.where(self.h[at] == h, at, -1)
+        at = np.where((self.h[at] == h) & (self.size[at] == size), at, -1)
+        known = np.flatnonzero(at >= 0)
+        n = size[known].astype(np.int64)
+        differ = gather(raw, start[known], n) != gather(self.raw, self.first_byte[at[known]], n)
+        if differ.any():
+            at[known[np.unique(np.repeat(np.arange(len(known)), n)[differ])]] = -1
+        return at
 
 
 def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text", max_words: int = MAX_WORDS) -> WordTable:
     """Fold the merges over the corpus's distinct words; at most max_words of them reach the driver."""
-    words = Scratch(docs.sparkSession, "words").save(count_words(docs, text_col))
+    scratch = Scratch(docs.sparkSession, "words")
+    words = scratch.save(count_words(docs, text_col))
     level = F.floor(F.log2(F.col("n"))).cast("int")
     foldable = F.length("word") <= FOLD_BYTES
     counts = words.where(foldable).groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("words")).collect()  # 63 rows at most
@@ -245,10 +252,6 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
         if total > max_words:
             least = r["level"] + 1
             break
-    clash = words.groupBy("h").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("h").limit(10_000).collect()
-    bad = np.array([r["h"] for r in clash], np.int64)
-    if len(bad) == 10_000:
-        raise ValueError("word hashes collide")
     table, buckets = rank_literal(ranks)
     by_id: list[str] = [""] * (max(ranks.values()) + 1)
     for key, rank in ranks.items():
@@ -258,9 +261,8 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
     chosen = words.where(foldable & (F.col("n") >= 2**least)).select("h", latin.alias("w"))
     folded = chosen.select("h", F.transform(fold_merges(F.col("w"), table, buckets), lambda p: look_up(table, buckets, p)).alias("ids"))
     both = folded.select("h", "ids", F.encode(F.array_join(F.transform("ids", lambda i: F.get(pieces, i)), ""), "ISO-8859-1").alias("decoded"))
-    if len(bad):
-        both = both.where(~F.col("h").isin(bad.tolist()))
     found = both.toArrow()
+    scratch.drop(words)
     if not found.num_rows:
         return WordTable(np.zeros(0, U64), pa.array([], pa.list_(pa.int32())), pa.array([], pa.binary()))
     return WordTable(found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks))
@@ -290,7 +292,7 @@ class Encoder:
             return np.zeros(0, np.int64), np.zeros(n + 1, np.int64)
         length = np.diff(np.append(start, len(raw)))
         t = self.table
-        at = t.find(span_hash(raw, start, start + length))
+        at = t.find(span_hash(raw, start, start + length), raw, start, length)
         ids, first, count = t.ids, np.where(at >= 0, t.first_id[at], 0), np.where(at >= 0, t.count[at] if len(t.count) else 0, 0)
         rest = np.flatnonzero(at < 0)
         if len(rest):
