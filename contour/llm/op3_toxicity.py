@@ -8,8 +8,11 @@ and the rarer label weighs more, so that both sum up alike.  The L1 term leaves
 weights, which are the whole model and go to the executors with the scoring function.
 Scoring reads whole texts.
 
-Results for odd input: null or empty text gets the score of the bias alone; null labels are
-left out of training; with no labelled row every score is 0.5; rows may repeat; an empty table
+Rate, L1 and epochs were chosen by three-fold cross-validation inside the training rows: of the settings with at
+most 0.1 % false alarms the one that misses least.
+
+Results for odd input: null or empty text gets the score of the bias alone; null labels and ids
+whose labels contradict each other are left out of training; with no labelled row every score is 0.5; rows may repeat; an empty table
 gives no rows; columns beyond id and text are not read.
 """
 
@@ -25,9 +28,9 @@ from pyspark.sql import functions as F
 from contour.llm.text import LOWER, U64, mix, payload, slices, span_hash, word_spans
 
 BUCKET_BITS, STEM = 22, 4
-MAX_DOCS, EPOCHS, THRESHOLD = 8192, 8, 0.7
+MAX_DOCS, EPOCHS, THRESHOLD = 8192, 16, 0.7
 LEAST_DOCS, MOST_WEIGHT = 3, 10
-ALPHA, BETA, L1, L2 = 1.0, 1.0, 14.0, 1.0
+ALPHA, BETA, L1, L2 = 3.0, 1.0, 30.0, 1.0
 
 SEPARATOR = np.ones(256, bool)
 SEPARATOR[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
@@ -88,16 +91,19 @@ def fit(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, epochs: in
     One task sees the features of max_docs rows at most.
     """
     order = F.xxhash64("doc_id")
-    chosen = labels.where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).dropDuplicates(["doc_id"])
-    chosen = chosen.select(F.col("doc_id").alias("l_id"), "label", order.alias("turn")).orderBy("turn", "l_id").limit(max_docs)
+    # an id whose labels contradict each other teaches nothing
+    told = labels.where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min("label").alias("label"), F.max("label").alias("other"))
+    chosen = told.where("label = other").select(F.col("doc_id").alias("l_id"), "label", order.alias("turn")).orderBy("turn", "l_id").limit(max_docs)
     rows = docs.join(F.broadcast(chosen), docs["doc_id"] == chosen["l_id"]).select("turn", "l_id", "label", "text")
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
                 bucket, row = features(b, "text", bits)
-                lists = [np.unique(bucket[row == r]).astype(np.int32) for r in range(b.num_rows)]
-                yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(3)), pa.array(lists, pa.list_(pa.int32()))], ["turn", "doc_id", "label", "at"])
+                both = np.unique(row << bits | bucket)
+                ends = np.searchsorted(both >> bits, np.arange(b.num_rows + 1)).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(ends), pa.array((both & ((1 << bits) - 1)).astype(np.int32)))
+                yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(3)), lists], ["turn", "doc_id", "label", "at"])
 
     def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = {}
