@@ -3,7 +3,8 @@
 Counts of every trusted document of a language are summed by n-gram.  Adjusted counts of
 lower orders, discounts, context totals and interpolated probabilities are joins of these
 count tables, sharded by (language, n-gram).  A document's perplexity is that of its whole text
-under its language's model; a language's limit is a quantile of its trusted documents.  The mean over
+under its language's model; a language's limit is a quantile over a fifth of its trusted documents,
+which the model has not counted; with fewer than LEAST_APART of them, over all, SLACK times wider.  The mean over
 few characters strays further, so the limit widens by exp(SHORT / sqrt(characters)).
 
 Every counted n-gram is used at every size.  The tables are dealt into shards of at most MAX_GRAMS
@@ -27,7 +28,7 @@ from functools import cache, reduce
 import numpy as np
 import pyarrow as pa
 from pyspark import Broadcast
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from contour.scratch import Scratch
@@ -35,6 +36,7 @@ from contour.scratch import Scratch
 ORDER, BITS = 4, 16
 EDGE, POOLED = 1, "*"
 QUANTILE, SLACK, SHORT, MAX_GRAMS, LEAST_CHARS = 0.99, 1.1, 2.0, 6_000_000, 1
+LEAST_APART = 30
 
 
 @cache
@@ -273,7 +275,7 @@ def perplexities(docs: DataFrame, models: Iterator[Model], scratch: Scratch) ->
     for model in models:
         shared = context.broadcast(model)
         parts.append(scratch.save(log_likelihoods(docs, shared)))
-        shared.unpersist()
+        shared.destroy()
     if not parts:
         parts.append(log_likelihoods(docs, context.broadcast(None)))
     scored = parts[0]
@@ -296,9 +298,10 @@ def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, sla
     # dealt out by id at every size: the labels grow with the documents
     trusted = docs.join(good.hint("merge"), F.col("doc_id") == F.col("g_id"), "left_semi")
     scratch = Scratch(docs.sparkSession, "quality")
-    scored = scratch.save(perplexities(docs, shards(trusted, max_grams), scratch))
+    scored = scratch.save(perplexities(docs, shards(trusted.where(~_limits(F.col("doc_id"))), max_grams), scratch))
     mine = scored.join(good, F.col("doc_id") == F.col("g_id"), "left_semi").where("perplexity IS NOT NULL")
-    cut = F.percentile_approx("perplexity", quantile, 10_000) * slack
+    apart = F.when(_limits(F.col("doc_id")), F.col("perplexity"))
+    cut = F.when(F.count(apart) >= LEAST_APART, F.percentile_approx(apart, quantile, 10_000)).otherwise(F.percentile_approx("perplexity", quantile, 10_000) * slack)
     limits = mine.groupBy("model_lang").agg(cut.alias("own")).where(F.col("model_lang") != POOLED).withColumnRenamed("model_lang", "l_lang")
     pooled = mine.agg(cut.alias("pooled"))
     out = scored.join(F.broadcast(limits), F.col("model_lang") == F.col("l_lang"), "left").withColumn("pooled", pooled.scalar())
@@ -306,6 +309,11 @@ def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, sla
     return out.select("doc_id", "lang", "n_chars", "perplexity", limit.alias("threshold"), F.coalesce(F.col("perplexity") <= limit, F.lit(False)).alias("keep"))
 
 
+def _limits(doc_id: Column) -> Column:
+    """A fifth of the ids: their trusted documents set the limits and are not counted."""
+    return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(5)) == 0
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang")
     return classify(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality"))
