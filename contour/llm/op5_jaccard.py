@@ -14,7 +14,7 @@ appear; of lists with the same members one is kept.  A list is not expanded into
 member meets LEADERS members that all lists choose alike, which joins most true groups; then only members
 that are not yet linked meet, the lists of many members dealt over tasks in blocks.  Pairs pass the filters one after
 another, each cheaper than the next and none ever false for a pair that links: sizes and parity sketches
-(PARITY bits, each the parity of the tokens that hash to it: the sketches differ in no more bits than
+(PARITY bits, then LONG_PARITY, each the parity of the tokens that hash to it: the sketches differ in no more bits than
 the sets differ in tokens); shared prefix tokens under both hash orders, from the prefixes alone; and only for
 pairs in the intersection of all three orders the whole sets, whose overlap is counted exactly.
 
@@ -46,7 +46,7 @@ from contour.scratch import Scratch
 WIDTH, PERCENT = 3, 90
 COUNTED = 0.2
 FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
-LEADERS, PARITY, BLOCK_MEMBERS = 3, 512, 1024
+LEADERS, PARITY, LONG_PARITY, BLOCK_MEMBERS = 3, 512, 4096, 1024
 MOST_BROADCAST = 2_000_000
 WORDS = [f"p{k}" for k in range(PARITY // 64)]
 
@@ -75,12 +75,13 @@ def _signature(sets: np.ndarray, off: np.ndarray) -> list[bytes]:
     return [r.tobytes() for r in both]
 
 
-def parity_sketch(sets: np.ndarray, off: np.ndarray) -> np.ndarray:
-    """PARITY bits a set as signed 64-bit words: bit k is the parity of the tokens that hash to k."""
-    n = len(off) - 1
-    cell = ((sets >> U64(24)) % U64(PARITY)).astype(np.int64) + np.repeat(np.arange(n), np.diff(off)) * PARITY
-    odd = (np.bincount(cell, minlength=n * PARITY) & 1).astype(np.uint8).reshape(n, PARITY)
-    return np.packbits(odd, axis=1, bitorder="little").view(np.int64)
+def parity_sketch(sets: np.ndarray, off: np.ndarray, bits: int = PARITY) -> np.ndarray:
+    """That many bits a set as 64-bit words: bit k is the parity of the tokens that hash to k."""
+    n, words = len(off) - 1, bits // 64
+    bit = (sets >> U64(24)) % U64(bits)
+    out = np.zeros(n * words, U64)
+    np.bitwise_xor.at(out, (bit >> U64(6)).astype(np.int64) + np.repeat(np.arange(n), np.diff(off)) * words, U64(1) << (bit & U64(63)))
+    return out.view(np.int64).reshape(n, words)
 
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -221,14 +222,10 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
     alike = meet.join(sketches, F.col("lead") == F.col("k_node")).join(other, F.col("node") == F.col("o_node")).where(_could(percent)).select("lead", "node")
     first = check_pairs(scratch.save(alike), **where)
 
-    # what is linked so far carries one label, in part: enough to leave most settled pairs out
     placed = live.withColumn("label", F.col("node"))
     if first is not None:
-        both = first.unionByName(first.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        up = scratch.save(both.groupBy(F.col("a").alias("u_node")).agg(F.least(F.min("b"), F.first("a")).alias("up")))
-        jump = up.select(F.col("u_node").alias("j_node"), F.col("up").alias("top"))
-        labels = up.join(jump, F.col("up") == F.col("j_node"), "left").select("u_node", F.coalesce("top", "up").alias("top"))
-        placed = live.join(labels, F.col("node") == F.col("u_node"), "left").select("token", "node", F.coalesce("top", "node").alias("label"))
+        labels = connected_components(first, "a", "b", scratch).select(F.col("node").alias("u_node"), "component")
+        placed = live.join(labels, F.col("node") == F.col("u_node"), "left").select("token", "node", F.coalesce("component", "node").alias("label"))
     mixed = placed.groupBy(F.col("token").alias("x_token")).agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("z")).where("lo < hi")
     mixed = mixed.select("x_token", F.ceil(F.col("z") / BLOCK_MEMBERS).cast("int").alias("blocks"))
     placed = placed.join(mixed, F.col("token") == F.col("x_token")).join(sketches, F.col("node") == F.col("k_node")).select("token", "node", "label", "blocks", "n", *WORDS)
@@ -249,7 +246,7 @@ def verified_links(postings: DataFrame, nodes: DataFrame, docs: DataFrame, id_co
 
 
 def _set_rows(text: DataFrame, width: int, percent: int) -> DataFrame:
-    """node, low, high (the upper halves of the prefix tokens under both hash orders), tokens (the whole ascending set)."""
+    """node, sketch (size and long parity sketch), low, high (the upper halves of the prefix tokens under both hash orders), tokens (the whole ascending set)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -259,10 +256,11 @@ def _set_rows(text: DataFrame, width: int, percent: int) -> DataFrame:
                 half = (sets >> U64(32)).astype(np.uint32)
                 cut = lambda x, i, j: [x[k:m].tobytes() for k, m in zip(i.tolist(), j.tolist())]
                 a, z = off[:-1], off[1:]
-                cols = [cut(half, a, a + p), cut(half, z - p, z), cut(sets, a, z)]
-                yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.binary()) for c in cols)], ["node", "low", "high", "tokens"])
+                sketch = np.column_stack([np.diff(off), parity_sketch(sets, off, LONG_PARITY)])
+                cols = [[x.tobytes() for x in sketch], cut(half, a, a + p), cut(half, z - p, z), cut(sets, a, z)]
+                yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.binary()) for c in cols)], ["node", "sketch", "low", "high", "tokens"])
 
-    return text.select("node", "text").mapInArrow(run, "node long, low binary, high binary, tokens binary")
+    return text.select("node", "text").mapInArrow(run, "node long, sketch binary, low binary, high binary, tokens binary")
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -320,7 +318,12 @@ def check_pairs(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str
     def reach(x: list, y: list) -> bool:
         return reaches(np.frombuffer(x[0], U64), np.frombuffer(y[0], U64), percent)
 
-    candidates = _pair_filter(pairs, sets, ("low", "high"), share)
+    def near(x: list, y: list) -> bool:
+        p, q = np.frombuffer(x[0], np.int64), np.frombuffer(y[0], np.int64)
+        differ = int(np.bitwise_count(p[1:].view(U64) ^ q[1:].view(U64)).sum())
+        return differ * (100 + percent) <= (int(p[0]) + int(q[0])) * (100 - percent)
+
+    candidates = _pair_filter(_pair_filter(pairs, sets, ("sketch",), near), sets, ("low", "high"), share)
     found = scratch.save(_pair_filter(candidates, sets, ("tokens",), reach).select(F.col("lead").alias("a"), F.col("node").alias("b")))
     scratch.drop(sets, wanted, pairs)
     return found if found.limit(1).count() else None
