@@ -38,9 +38,16 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     row = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", F.xxhash64("text").alias("hash"), F.xxhash64(F.lit(1), "text").alias("other"))
     keyed = docs.withColumn("row", row)
     groups = op5_jaccard.similar_components(keyed.select("row", "text"), "row", width=NEAR_WIDTH, percent=NEAR_PERCENT)
-    first = groups.where("doc_id <=> component_id").select(F.col("doc_id").alias("k_row")).distinct()
-    kept = keyed.join(first, F.col("row") == F.col("k_row"), "left_semi")
-    return kept.groupBy("row").agg(F.min(F.struct("source", "lang", "n_chars", "doc_id", "text")).alias("d")).select(*(F.col(f"d.{c}").alias(c) for c in COLUMNS))
+    scratch = Scratch(spark, "copies")
+    told = scratch.save(groups.groupBy(F.col("doc_id").alias("k_row")).agg(F.first("component_id").alias("c_row"), F.count(F.lit(1)).alias("n")))
+    stays = F.col("k_row").eqNullSafe(F.col("c_row"))
+    # what goes and what is there more than once is little: whole rows are not regrouped for it
+    same = F.col("row") == F.col("k_row")
+    twice = told.where(stays & (F.col("n") > 1)).select("k_row")
+    once = keyed.join(told.where(~stays | (F.col("n") > 1)).select("k_row"), same, "left_anti").select(*COLUMNS)
+    again = keyed.join(twice, same, "left_semi")
+    again = again.groupBy("row").agg(F.min(F.struct("source", "lang", "n_chars", "doc_id", "text")).alias("d")).select(*(F.col(f"d.{c}").alias(c) for c in COLUMNS))
+    return once.unionByName(again)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
