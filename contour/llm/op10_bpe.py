@@ -37,7 +37,8 @@ from contour.llm.text import U64, gather, payload, slices, span_hash
 from contour.scratch import Scratch
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
-MAX_WORDS, FOLD_BYTES, BUCKETS, FLUSH_WORDS = 1_000_000, 48, 1 << 15, 400_000
+MAX_WORDS, FOLD_BYTES, BUCKETS, FLUSH_WORDS, HELD_WORDS = 400_000, 48, 1 << 15, 400_000, 200_000
+PLAN_CHARS = "spark.sql.maxPlanStringLength"
 
 OTHER, LETTER, NUMBER, SPACE = range(4)
 
@@ -261,11 +262,21 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
     chosen = words.where(foldable & (F.col("n") >= 2**least)).select("h", latin.alias("w"))
     folded = chosen.select("h", F.transform(fold_merges(F.col("w"), table, buckets), lambda p: look_up(table, buckets, p)).alias("ids"))
     both = folded.select("h", "ids", F.encode(F.array_join(F.transform("ids", lambda i: F.get(pieces, i)), ""), "ISO-8859-1").alias("decoded"))
-    found = both.toArrow()
+    # the rank map is a literal of a megabyte, which the driver would keep once a plan it prints
+    conf = docs.sparkSession.conf
+    before = conf.get(PLAN_CHARS)
+    conf.set(PLAN_CHARS, "10000")
+    try:
+        found = both.toArrow()
+    finally:
+        conf.set(PLAN_CHARS, before)
     scratch.drop(words)
     if not found.num_rows:
         return WordTable(np.zeros(0, U64), pa.array([], pa.list_(pa.int32())), pa.array([], pa.binary()))
-    return WordTable(found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks))
+    out = WordTable(found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks))
+    del found
+    pa.default_memory_pool().release_unused()
+    return out
 
 
 class Encoder:
@@ -283,6 +294,7 @@ class Encoder:
         self.digit_size = np.array([len(d) for d in digits])
         self.digit_at = np.concatenate([[0], np.cumsum(self.digit_size)])
         self.digits = np.frombuffer(b"".join(digits), np.uint8)
+        self.held: dict[bytes, list[int]] = {}  # merged words, at most HELD_WORDS
 
     def encode(self, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of every row, joined, and the rows' offsets into them."""
@@ -301,7 +313,13 @@ class Encoder:
             for i in rest.tolist():
                 word = raw[start[i] : start[i] + length[i]].tobytes()
                 if word not in known:
-                    got = merge(word, self.ranks)
+                    got = self.held.get(word)
+                    if got is None:
+                        got = merge(word, self.ranks)
+                        if len(word) <= FOLD_BYTES:
+                            if len(self.held) >= HELD_WORDS:
+                                self.held.clear()
+                            self.held[word] = got
                     known[word] = (len(ids) + len(extra), len(got))
                     extra.extend(got)
                 first[i], count[i] = known[word]
