@@ -193,6 +193,7 @@ class Engine:
         self.sizes: dict[str, int] = {}
         self.chosen: list[tuple[str, str]] = []
         self._degree: float | None = None
+        self._shapes = 1
 
     # -- estimates
     def estimate(self, node: Node, negated: bool = False) -> float:
@@ -205,8 +206,8 @@ class Engine:
     def degree(self) -> float:
         """Relations a shape, counted once."""
         if self._degree is None:
-            shapes = self.base.where("copy_id = 0").count()
-            self._degree = self.relations.count() / max(shapes, 1)
+            self._shapes = max(self.base.where("copy_id = 0").count(), 1)
+            self._degree = self.relations.count() / self._shapes
         return self._degree
 
     def smaller_first(self, node: Related) -> tuple[str, str]:
@@ -218,10 +219,9 @@ class Engine:
         """Vertices that each way would look at beside the smaller side's search: probe scores the copies of the neighbours
         of the smaller set, both searches the other query's ring, which the index's cell counts bound, or nothing if its set is known."""
         small, other = self.smaller_first(node)
-        size = self.sizes.get(small, self.estimate(Similar(small)))
+        size, _ = self.sizes.get(small, self.estimate(Similar(small))), self.degree()
         first = 0.0 if small in self.cache else float(self.index.near(self.queries[small], self.tau / self.beta))
-        shapes = max(self.state.db_size, 1)
-        probe = min(size * self.degree(), shapes) * self.index.n / shapes
+        probe = min(size * self.degree(), self._shapes) * self.index.n / self._shapes
         both = 0.0 if other in self.cache else float(self.index.near(self.queries[other], self.tau / self.beta))
         return {"probe": first + probe, "both": first + both}
 

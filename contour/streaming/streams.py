@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from contour.scratch import Scratch
 from contour.sources import adapters as a
@@ -60,13 +63,30 @@ def match_stream(spark: SparkSession, sf_dir: str, on_batch) -> None:
     q.awaitTermination()
 
 
-class AdaptedConstant:
-    """Keeps c of the selectivity law per key across batches of (vs, observed), as a running mean."""
+def sliding_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """started, n of overlapping windows of two days, one a day."""
+    e = event_stream(spark, sf_dir)
+    counted = e.groupBy(F.window("ts", "2 days", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return _run(counted, "complete").select(F.date_format("w.start", "yyyy-MM-dd").alias("started"), "n")
+
+
+CONSTANT = "event_type string, seen long, c double"
+
+
+def adapted_constants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_type, seen, c: the running mean of value times k, kept a key in state across batches, as the selectivity
+    constant is kept of significant vertices times result size."""
 
-    def __init__(self) -> None:
-        self.n, self.c = 0, 0.0
+    def adapt(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        seen, c = state.get if state.exists else (0, 0.0)
+        for frame in frames:
+            n = len(frame)
+            c = (c * seen + float(frame.term.sum())) / (seen + n)
+            seen += n
+        state.update((seen, c))
+        yield pd.DataFrame({"event_type": [key[0]], "seen": [seen], "c": [c]})
 
-    def add(self, vs: float, observed: int) -> float:
-        self.n += 1
-        self.c += (vs * observed - self.c) / self.n
-        return self.c
+    e = event_stream(spark, sf_dir).select("event_type", (F.col("value") * F.from_json("props", "k int")["k"]).alias("term")).where("term IS NOT NULL")
+    out = e.groupBy("event_type").applyInPandasWithState(adapt, CONSTANT, "seen long, c double", "update", GroupStateTimeout.NoTimeout)
+    rows = _run(out, "update")
+    return rows.groupBy("event_type").agg(F.max("seen").alias("seen"), F.round(F.max_by("c", "seen"), 4).alias("c"))

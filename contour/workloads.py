@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -9,9 +10,9 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from contour.functions import geometry as g
-from contour.operators import baselines, envelope, hashing, layout, measures, normalise, topology
+from contour.operators import baselines, envelope, hashing, layout, measures, metrics, normalise, topology
 from contour.operators.envelope import Query, read_queries
-from contour.plans import stats
+from contour.plans import sketch, stats
 from contour.plans.algebra import Engine, parse
 from contour.scratch import Scratch, exists
 from contour.sources import adapters as a
@@ -202,7 +203,7 @@ def tolerance_pairs(spark, d):
 
 @query
 def nearest_features(spark, d):
-    return rounded(measures.nearest_feature(pairs(spark, d)).groupBy("a_id", "b_id").agg(F.sum("d").alias("sum_d"), F.count_distinct("edge").alias("owners")))
+    return rounded(measures.nearest_feature(pairs(spark, d)).groupBy("a_id", "b_id").agg(F.sum("d").alias("sum_d"), F.count(F.lit(1)).alias("vertices")))
 
 
 @query
@@ -339,16 +340,35 @@ def hash_bisect_miss(spark, d):
     return both.agg(F.count(F.lit(1)).alias("copies"), *(F.sum((F.col(f"c{q}") != F.col(f"b{q}")).cast("long")).alias(f"miss{q}") for q in (1, 2, 3, 4)))
 
 
+@query
+def hash_methods(spark, d):
+    """How often halving and the continuous minimum find another arc than the scan, by quarter."""
+    scan, family = hashed_base(spark, d)
+    bare, out = scan.drop("c1", "c2", "c3", "c4"), None
+    for method in ("bisect", "continuous"):
+        other = hashing.characteristic(bare, family, method).select("shape_id", "copy_id", *(F.col(f"c{q}").alias(f"b{q}") for q in (1, 2, 3, 4)))
+        miss = [F.sum((F.col(f"c{q}") != F.col(f"b{q}")).cast("long")).alias(f"miss{q}") for q in (1, 2, 3, 4)]
+        one = scan.join(other, ["shape_id", "copy_id"]).agg(F.count(F.lit(1)).alias("copies"), *miss).withColumn("method", F.lit(method))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query
+def chord_curves(spark, d):
+    """Characteristic curves of the control family of vertical lines."""
+    return rounded(hashing.characteristic(base_of(spark, d), hashing.curve_family(K_ARCS, kind="vertical_chords")).select("shape_id", "copy_id", "c1", "c2", "c3", "c4"))
+
+
 @query
 def hash_lookup(spark, d):
     hashed, family = hashed_base(spark, d)
-    return rounded(hashing.hash_lookup(hashed, query_set(spark, d), family, 3))
+    return rounded(hashing.hash_lookup(hashed, query_set(spark, d), family, 3).select("query_id", "place", "shape_id", "h"))
 
 
 @query
 def hash_neighbours(spark, d):
     hashed, family = hashed_base(spark, d)
-    return rounded(hashing.hash_lookup(hashed, query_set(spark, d), family, 3, match="all", radius=1))
+    return rounded(hashing.hash_lookup(hashed, query_set(spark, d), family, 3, match="all", radius=1).select("query_id", "place", "shape_id", "h"))
 
 
 @query
@@ -681,12 +701,87 @@ def measure_disagreement(spark, d):
 
 @query
 def planted_retrieval(spark, d):
-    """Benchmark sentences against document sentences: how many find an equal sentence at distance 0 by its key."""
-    asked = a.benchmark_sentences(spark, d).select(F.col("image_id").alias("item_id"), "pts")
-    docs = a.document_sentences(spark, d).select(F.col("image_id").alias("doc_id"), "pts")
-    key = F.xxhash64(F.transform("pts", lambda p: p["y"]))
-    hit = asked.withColumn("k", key).join(docs.withColumn("k", key).withColumnRenamed("pts", "d_pts"), "k").where("pts = d_pts")
-    return hit.groupBy("item_id").agg(F.count_distinct("doc_id").alias("docs"))
+    """Benchmark items against document sentences: items asked, and precision and recall of the documents that have a sentence
+    within tau of one of an item's, held to the documents whose text contains the item's."""
+    pieces = kept(spark, d, "sentences", lambda: Scratch(spark, "sentences").save(a.document_sentences(spark, d).where("n_vertices >= 2")))
+    base = kept(spark, d, "sentence base", lambda: Scratch(spark, "sentences").save(normalise.normalise(pieces, 0.0).where("copy_id = 0")))
+    index = kept(spark, d, "sentence index", lambda: envelope.build_index(base), lambda x: x.vertices)
+    asked = a.benchmark_sentences(spark, d)
+    owner = asked.select(F.col("shape_id").alias("query_id"), F.col("image_id").alias("item"))
+    found, part = None, asked.withColumn("part", F.pmod("image_id", F.lit(8)))
+    for k in range(8):  # the stated items, in eight sets
+        qs = read_queries(part.where(F.col("part") == k).drop("part"))
+        if qs:
+            one = envelope.shape_similar_by_band(base, qs, 0.002, 0.2, index).select("query_id", F.col("image_id").alias("doc"))
+            found = one if found is None else found.unionByName(one)
+    found = found.join(owner, "query_id").groupBy("item", "doc").agg(F.count(F.lit(1)).alias("pieces"))
+    place = F.row_number().over(W.partitionBy("item").orderBy(F.desc("pieces"), "doc"))
+    answers = found.select(F.col("item").alias("query_id"), F.col("doc").alias("item_id"), place.alias("place"))
+    items = a.table(spark, d, "benchmark").select(F.col("item_id").alias("query_id"), F.col("text").alias("passage"))
+    truth = a.table(spark, d, "documents").select(F.col("doc_id").alias("item_id"), "text").join(F.broadcast(items), F.contains("text", "passage"))
+    return rounded(metrics.retrieval_scores(answers, truth.select("query_id", "item_id")))
+
+
+@query
+def intended_rank(spark, d):
+    """Rank of the undistorted original among all shapes, by measure, over jittered queries."""
+    posed, noisy = posed_of(spark, d), normalise.distort(a.query_shapes(shapes(spark, d), QUERIES), 0.05, "jitter")
+    p = measures.pair_rows(posed, normalise.normalise(noisy, 0.0).where("copy_id = 0"))
+    out = None
+    for name, df in (("largest", measures.hausdorff(p)), ("ranked", measures.ranked_hausdorff(p)), ("average", measures.h_avg(p)), ("median", measures.h_med(p))):
+        scored = df.select(F.col("b_id").alias("query_id"), F.col("a_id").alias("item_id"), "h")
+        ranks = metrics.rank_of(scored, scored.where("query_id = item_id").select("query_id", "item_id"))
+        one = ranks.agg(F.round(F.avg("rank"), 6).alias("mean_rank"), F.sum((F.col("rank") == 1).cast("long")).alias("first"), F.count(F.lit(1)).alias("asked")).withColumn("measure", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query
+def scaling(spark, d):
+    """Vertices touched and rounds by the size of the base (a quarter, a half, all of its shapes), under the paper's width cap,
+    with the exponent of the vertices over log n."""
+    base, qs, rows = base_of(spark, d), query_set(spark, d), []
+    for parts in (4, 2, 1):
+        some = base.where(F.pmod("shape_id", F.lit(parts)) == 0)
+        index = envelope.build_index(some) if parts > 1 else index_of(spark, d)
+        seen = envelope.search(some, qs, index=index).rounds
+        last = {r[0]: r for r in seen}
+        rows.append((parts, index.copies, index.n, sum(r[3] for r in last.values()) / len(qs), sum(r[1] + 1 for r in last.values()) / len(qs)))
+    exponent = metrics.growth_exponent([(math.log(r[2]), r[3]) for r in rows])
+    return rounded(spark.createDataFrame([(*r, exponent) for r in rows], "part long, copies long, n long, vertices double, rounds double, exponent double"))
+
+
+@query
+def sketch_session(spark, d):
+    """A drawn pair of shapes, turned and moved: its parts, each retrieved by envelope or else by hashing, over the placed polygons."""
+    e = engine(spark, d)
+    family = hashing.curve_family(K_ARCS)
+    hashed = kept(spark, d, "polygons hashed", lambda: Scratch(spark, "hashed").save(hashing.characteristic(e.base, family)))
+    turn = lambda q: ([(2 * x * math.cos(1) - 2 * y * math.sin(1), 2 * x * math.sin(1) + 2 * y * math.cos(1)) for x, y in q.pts], q.closed)
+    drawn = sketch.from_sketch(spark, [turn(e.queries["a"]), turn(e.queries["b"])])
+    found = hashing.cascade(e.base, hashed, list(drawn.queries.values()), family, 3, index=e.index)
+    return rounded(found.select("query_id", "place", "shape_id", "h", "via"))
+
+
+@query
+def alpha_for_ten_copies(spark, d):
+    return rounded(spark.createDataFrame([(normalise.calibrate_alpha(shapes(spark, d), 10.0),)], "alpha double"))
+
+
+@query
+def back_in_place(spark, d):
+    """The base moved back by its inverse transforms: the largest distance of a vertex from where it was."""
+    back = a.to_vertices(normalise.apply_transform(base_of(spark, d).where("copy_id = 0"))).select("shape_id", "vid", F.col("x").alias("bx"), F.col("y").alias("by"))
+    both = a.to_vertices(shapes(spark, d)).join(back, ["shape_id", "vid"])
+    return both.agg(F.count(F.lit(1)).alias("vertices"), F.round(F.max(g.pdist(F.col("x"), F.col("y"), F.col("bx"), F.col("by"))), 6).alias("off"))
+
+
+@query
+def text_join_shapes(spark, d):
+    """Shapes of the conversation and star adapters by size, as a check of every source."""
+    one = a.conversation_turns(spark, d).agg(F.count(F.lit(1)).alias("shapes"), F.sum(F.col("n_vertices").cast("long")).alias("vertices")).withColumn("source", F.lit("conversations"))
+    two = a.embedding_stars(spark, d).agg(F.count(F.lit(1)).alias("shapes"), F.sum(F.col("n_vertices").cast("long")).alias("vertices")).withColumn("source", F.lit("embeddings"))
+    return one.unionByName(two)
 
 
 # -- surroundings -----------------------------------------------------------------------------
@@ -777,6 +872,35 @@ def stream_sessions(spark, d):
     return streams.session_polylines(spark, d)
 
 
+@query
+def stream_constant(spark, d):
+    from contour.streaming import streams
+
+    return streams.adapted_constants(spark, d)
+
+
+@query
+def stream_sliding(spark, d):
+    from contour.streaming import streams
+
+    return streams.sliding_points(spark, d)
+
+
+@query
+def grouping_sets(spark, d):
+    a.table(spark, d, "orders").select("o_orderstatus", "o_orderpriority").createOrReplaceTempView("contour_orders")
+    return spark.sql("SELECT o_orderstatus, o_orderpriority, count(*) AS orders FROM contour_orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
+
+
+@query
+def lateral_longest(spark, d):
+    """Each customer's two largest orders, by a lateral join."""
+    o = a.table(spark, d, "orders").select("o_custkey", "o_orderkey", "o_totalprice").alias("o")
+    c = a.table(spark, d, "customer").select("c_custkey").alias("c")
+    top = o.where(F.col("o.o_custkey") == F.col("c.c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(2).select("o_orderkey", "o_totalprice")
+    return rounded(c.lateralJoin(top))
+
+
 def queries() -> dict:
     return dict(REGISTRY)
 

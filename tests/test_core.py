@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from contour.functions import geometry as g
+from contour.functions import kernel
 from contour.operators import envelope, hashing, layout, measures, normalise, topology
 from contour.operators.components import connected_components
 from contour.plans import algebra, stats
@@ -107,8 +108,8 @@ def test_envelope_equals_brute_force(spark, sf):
         got = envelope.match(base, queries, 3, beta, cap=1.5).collect()
         assert all(r["proven"] for r in got)
         assert {(r["query_id"], r["place"]): (r["shape_id"], round(r["h"], 9)) for r in got} == truth
-    rounds = envelope.match_rounds(base, queries, 3, 0.1, cap=1.5).collect()
-    assert {(r["query_id"], r["place"]): (r["shape_id"], round(r["h"], 9)) for r in rounds} == truth
+    scan = envelope.match_scan(base, queries, 3, 0.1).collect()
+    assert {(r["query_id"], r["place"]): (r["shape_id"], round(r["h"], 9)) for r in scan} == truth
     within = lambda df: sorted((r["query_id"], r["shape_id"]) for r in df.collect())
     assert within(envelope.shape_similar(base, queries, 0.05)) == within(envelope.shape_similar_by_band(base, queries, 0.05, 0.3))
     base.unpersist()
@@ -148,7 +149,7 @@ def test_lru():
 
 def test_greedy_is_a_permutation():
     rng = np.random.default_rng(0)
-    assert sorted(layout.greedy_order(rng.random((23, 16, 2)))) == list(range(23))
+    assert sorted(layout.greedy_order(rng.random((23, 23)))) == list(range(23))
 
 
 def test_layout_positions(spark, sf):
@@ -270,3 +271,130 @@ def test_hierarchical_chamfer_loses_no_answer(spark, sf):
     posed, asked = workloads._cells(spark, sf)
     want = baselines.chamfer(baselines.raster_cells(posed), baselines.raster_cells(asked), 2).collect()
     assert sorted(map(tuple, baselines.hierarchical_chamfer(posed, asked, 2).collect())) == sorted(map(tuple, want)) and len(want) == 30
+
+
+def test_kernels_against_plain_loops():
+    rng = np.random.default_rng(3)
+    xy, off = rng.random((40, 2)), np.array([0, 0, 5, 6, 25, 40])
+    es, e_off = kernel.ring_edges(xy, off, np.array([True, True, False, False, True]))
+    assert np.diff(e_off).tolist() == [0, 5, 1, 18, 15]
+    plain = lambda p, e: min(math.dist(p, e[i, :2] + np.clip((p - e[i, :2]) @ (e[i, 2:] - e[i, :2]) / max((e[i, 2:] - e[i, :2]) @ (e[i, 2:] - e[i, :2]), 1e-300), 0, 1) * (e[i, 2:] - e[i, :2])) for i in range(len(e)))
+    order = [4, 1, 3, 2, 0]
+    first, count = e_off[:-1][order], np.diff(e_off)[order]
+    d, who = kernel.to_own(xy, off, es, first, count)
+    for row in range(5):
+        e = es[first[row] : first[row] + count[row]]
+        for k in range(off[row], off[row + 1]):
+            if len(e):
+                assert d[k] == pytest.approx(plain(xy[k], e)) == pytest.approx(plain(xy[k], e[who[k] : who[k] + 1]))
+            else:
+                assert np.isnan(d[k])
+
+
+def test_far_pairs_against_all_pairs():
+    rng = np.random.default_rng(4)
+    for n in (2, 3, 9, 60, 300):
+        xy = rng.normal(size=(n, 2))
+        d = np.sqrt(((xy[:, None] - xy[None]) ** 2).sum(2))
+        for alpha in (0.0, 0.1, 0.6):
+            want = [(i, j) for i in range(n) for j in range(i + 1, n) if d[i, j] >= (1 - alpha) * d.max() - 1e-12]
+            va, vb, _ = normalise.far_pairs(xy, alpha)
+            assert list(zip(va.tolist(), vb.tolist())) == want
+    assert len(normalise.far_pairs(np.zeros((4, 2)), 0.5)[0]) == 0 and len(normalise.far_pairs(np.zeros((1, 2)), 0.0)[0]) == 0
+
+
+def test_elastic_against_the_plain_recursion():
+    rng = np.random.default_rng(5)
+    for n, m in ((1, 1), (1, 4), (5, 3), (7, 7)):
+        p, q = rng.random((n, 2)), rng.random((m, 2))
+        cost = {}
+        for i in range(n):
+            for j in range(m):
+                before = [cost[i - 1, j - 1]] if i and j else []
+                before += [cost[i - 1, j] + 0.2] if i else []
+                before += [cost[i, j - 1] + 0.2] if j else []
+                cost[i, j] = (min(before) if before else 0.0) + math.dist(p[i], q[j])
+        assert measures.elastic_cost(p, q, 0.2) == pytest.approx(cost[n - 1, m - 1] / max(n, m))
+
+
+def test_cap_reports_the_best_so_far_and_hashing_only_the_rest(spark, sf):
+    some = a.event_series(spark, sf).where("n_vertices >= 4")
+    base = normalise.normalise(some, 0.1).cache()
+    index, family = envelope.build_index(base), hashing.curve_family(20)
+    queries = envelope.read_queries(normalise.distort(a.query_shapes(some, 4), 0.05, "jitter"))
+    # a cap where the nearest original is a candidate but other copies' bounds are still lower
+    found = envelope.search(base, queries, beta=0.9, growth=[0.001], cap=0.001, index=index)
+    assert any(not proven for _, _, proven in found.stops)
+    best = {r["query_id"] for r in found.scored.select("query_id").distinct().collect()}
+    got = hashing.cascade(base, hashing.characteristic(base, family), queries, family, beta=0.9, cap=0.001, index=index).collect()
+    assert {r["query_id"] for r in got} == {q.query_id for q in queries}
+    assert all((r["via"] == "envelope") == (r["query_id"] in best) for r in got) and any(r["via"] == "envelope" and not r["proven"] for r in got)
+    base.unpersist()
+
+
+def test_rings_read_each_vertex_once_and_less_than_all(spark, sf):
+    base = normalise.normalise(a.event_series(spark, sf), 0.1).cache()
+    index, queries = envelope.build_index(base), envelope.read_queries(a.query_shapes(a.event_series(spark, sf), 2))
+    cuts, d = [-1.0, 0.01, 0.05, 0.2], envelope.with_distances(base, queries).select("query_id", F.explode("d").alias("d"))
+    for lo, hi in zip(cuts, cuts[1:]):
+        hits = envelope.ring_hits(index, queries, {q.query_id: lo for q in queries}, {q.query_id: hi for q in queries})
+        assert hits.count() == d.where((F.col("d") > lo + 1e-12) & (F.col("d") <= hi + 1e-12)).count()
+    assert all(index.near(q, 0.05) < index.n for q in queries)
+    base.unpersist()
+
+
+def test_ring_triangles_cover_the_ring():
+    rng = np.random.default_rng(6)
+    for closed in (False, True):
+        q = envelope.Query(1, tuple(map(tuple, rng.random((6, 2)).tolist())), closed)
+        points = rng.random((4000, 2)) * 1.6 - 0.3
+        d = kernel.to_sets(points, np.array(q.segments), np.zeros(1, np.int64))[:, 0]
+        ring = points[(d > 0.04) & (d <= 0.1)]
+        for join in ("cap", "mitre", "round"):
+            t = np.array(envelope.ring_triangles(q, 0.04, 0.1, join))
+            cross = lambda i, j: (t[:, j] - t[:, i])[None] * (ring[:, 1:] - t[:, i + 1]) - (t[:, j + 1] - t[:, i + 1])[None] * (ring[:, :1] - t[:, i])  # noqa: E731,B023
+            s = np.stack([cross(0, 2), cross(2, 4), cross(4, 0)])
+            assert ((s >= -1e-12).all(0) | (s <= 1e-12).all(0)).any(1).all(), join
+
+
+def test_box_pairs_at_every_size(spark):
+    rng = np.random.default_rng(7)
+    items, boxes = [], {}
+    for i in range(160):
+        x, y = rng.random(2) * 10
+        w = float(rng.choice([0.1, 0.5, 3.0, 9.0]))
+        boxes[i] = (x, y, x + w, y + w)
+        items.append((i % 2, i, True, [(x, y), (x + w, y), (x + w, y + w), (x, y + w)]))
+    meet = lambda p, q: p[0] <= q[2] and q[0] <= p[2] and p[1] <= q[3] and q[1] <= p[3]
+    want = sorted((i, j) for i in boxes for j in boxes if i < j and i % 2 == j % 2 and meet(boxes[i], boxes[j]))
+    got = sorted((r["a_id"], r["b_id"]) for r in topology.box_pairs(shapes(spark, items)).collect())
+    assert got == want
+
+
+def test_characteristic_methods(spark, sf):
+    base = normalise.normalise(a.event_series(spark, sf).limit(30), 0.1).cache()
+    for kind in ("unit_circles", "vertical_chords"):
+        family = hashing.curve_family(30, kind=kind)
+        cols = [f"c{q}" for q in (1, 2, 3, 4)]
+        rows = {m: {(r["shape_id"], r["copy_id"]): tuple(r[c] for c in cols) for r in hashing.characteristic(base, family, m).collect()} for m in hashing.METHODS}
+        same = sum(x == y for k in rows["scan"] for x, y in zip(rows["scan"][k], rows["continuous"][k]))
+        assert same >= 0.9 * 4 * len(rows["scan"]), kind
+        assert all((x == 0) == (y == 0) for k in rows["scan"] for x, y in zip(rows["scan"][k], rows["bisect"][k]))
+    base.unpersist()
+
+
+def test_plan_choice_follows_the_costs(spark, sf):
+    polygons = a.order_polygons(spark, sf).where("image_id < 40").cache()
+    base = normalise.normalise(polygons, 0.1).cache()
+    links = topology.with_angles(topology.relate(polygons), topology.diameters(polygons)).cache()
+    named = dict(zip("abcd", envelope.read_queries(a.query_shapes(polygons, 4))))
+    e = algebra.Engine(base, links, spark.range(0, 45).select(F.col("id").alias("image_id")), named, 0.08, stats.Selectivity(45))
+    node = algebra.overlap("a", "b")
+    costs = e.costs(node)
+    assert e.choose(node) == min(costs, key=costs.get)
+    e.learn()
+    assert e.state.seen == 4 and e.costs(node)["both"] == 0 and e.choose(node) == "both"
+    assert len(e.explain("overlap(a, b) & ~similar(c)")) == 2
+    ids = lambda df: sorted(r["image_id"] for r in df.collect())
+    for text in ("similar(a) & ~overlap(b, c, any)", "contain(a, b, 0.5, 1.0) | disjoint(c, d)"):
+        assert ids(e.run_sql(text)) == ids(e.run(text))
