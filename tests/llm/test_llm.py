@@ -381,3 +381,117 @@ def test_pipeline_keeps_texts_without_or_under_one_id(spark, sf):
     rows = [(None, a, "en", "s"), (None, b, "en", "s"), (None, b, "en", "s"), (7, d, "en", "s"), (7, e, "en", "s"), (7, e, "en", "s"), (8, e + " more", "en", "s"), (None, d + " more", "en", "s"), (9, f, "en", "s")]
     got = sorted((r["doc_id"] or 0, r["text"]) for r in c.near_copies(spark, docs(spark, rows), sf).collect())
     assert got == sorted([(0, a), (0, b), (7, d), (7, e), (9, f)])
+
+
+def test_distances_against_plain_ranks():
+    texts = {"a": "the cat and the dog of the house " * 3, "b": "le chat et le chien de la maison " * 3}
+    profiles = {k: op2_langid.ranked(*op2_langid.grams(t), 40) for k, t in texts.items()}
+    table = op2_langid.Profiles(profiles, 25)
+    for text in ("the dog and the cat", "la maison du chien", "zzz", "The House!"):
+        top = op2_langid.ranked(*op2_langid.grams(text), 25).tolist()
+        far = max(map(len, profiles.values()))
+        want = []
+        for name in sorted(profiles):
+            place = {g: i for i, g in enumerate(profiles[name].tolist())}
+            want.append(sum(abs(place[g] - i) if g in place else far for i, g in enumerate(top)) / len(top))
+        assert np.allclose(table.distances(text), want)
+
+
+def test_next_texts_over_a_thousand_ranges(spark):
+    rows = [(3 * i + 1, f"text {i}", "en", "s") for i in range(4500)]
+    got = {r["doc_id"]: r["next_text"] for r in op7_fingerprint.next_texts(docs(spark, rows), 4).collect()}
+    assert got == {3 * i + 1: f"text {(i - 1) % 4500}" for i in range(4500)}
+
+
+def test_fingerprint_columns_by_plain_sets(spark):
+    rows = [(i, words(30 + 7 * i, i // 2) if i else "", "en", "s") for i in range(20)]
+    texts = {i: t for i, t, *_ in rows}
+    own = lambda t: set(op7_fingerprint._sides([t])[0].tolist())
+    for r in op7_fingerprint.compare_with_next(op7_fingerprint.next_texts(docs(spark, rows), 6)).collect():
+        a, b = own(texts[r["doc_id"]]), own(texts[(r["doc_id"] - 1) % 20])
+        assert r["n_chars"] == len(texts[r["doc_id"]]) and abs(r["near_next"] - (len(a & b) / len(a | b) if a | b else 1.0)) < 1e-12
+        assert r["fingerprint"] == op7_fingerprint.fingerprints(op7_fingerprint._sides([texts[r["doc_id"]]]))[0]
+
+
+def plain_kneser_ney(trusted):
+    """log-probability of a text by dictionaries of strings: interpolated, modified discounts, one unseen symbol."""
+    order = op9_quality.ORDER
+    fold = lambda t: [int(c) for c in op9_quality.letters(t)]
+    counts = {order: {}}
+    for t in trusted:
+        c = fold(t)
+        for i in range(order - 1, len(c)):
+            g = tuple(c[i - order + 1 : i + 1])
+            counts[order][g] = counts[order].get(g, 0) + 1
+    for k in range(order - 1, 0, -1):
+        counts[k] = {}
+        for g in counts[k + 1]:
+            counts[k][g[1:]] = counts[k].get(g[1:], 0) + 1
+    p, back = {0: {}}, {}
+    for k in range(1, order + 1):
+        n = [sum(v == i for v in counts[k].values()) for i in range(5)]
+        y = n[1] / (n[1] + 2 * n[2]) if n[1] else 0
+        d = [0] + [max(min(i - (i + 1) * y * n[i + 1] / n[i], i), 0.05) if n[1] and n[i] else 0.5 for i in (1, 2, 3)]
+        total, cut = {}, {}
+        for g, v in counts[k].items():
+            total[g[:-1]] = total.get(g[:-1], 0) + v
+            cut[g[:-1]] = cut.get(g[:-1], 0) + d[min(v, 3)]
+        back[k] = {c: cut[c] / total[c] for c in total}
+        low = lambda g: p[k - 1][g[1:]] if k > 1 else 1 / (len(counts[1]) + 1)  # noqa: E731,B023
+        p[k] = {g: (v - d[min(v, 3)]) / total[g[:-1]] + back[k][g[:-1]] * low(g) for g, v in counts[k].items()}
+
+    def log_likelihood(text):
+        c, out = fold(text), 0.0
+        for i in range(order - 1, len(c)):
+            for k in range(order, 0, -1):
+                g = tuple(c[i - k + 1 : i + 1])
+                if g in p[k]:
+                    out += np.log(p[k][g])
+                    break
+                out += np.log(back[k][g[:-1]]) if g[:-1] in back[k] else 0.0
+            else:
+                out -= np.log(len(counts[1]) + 1)
+        return out
+
+    return log_likelihood
+
+
+def test_kneser_ney_against_plain_dictionaries(spark):
+    texts = ["abracadabra abra cad", "banana band", "a cab, a band: 12 cabs", words(80, 3)]
+    model = op9_quality.train(spark.createDataFrame([("en", t) for t in texts], "lang string, text string"))
+    plain = plain_kneser_ney(texts)
+    for t in ["abra", "band of zebras", "é 日本", words(50, 4), *texts]:
+        assert abs(model.log_likelihood(t, "en")[0] - plain(t)) < 1e-6 * max(1, abs(plain(t)))
+
+
+def test_secret_columns(spark):
+    table = docs(spark, SECRETS)
+    found, _ = op8_secrets.scan_incremental(table)
+    base = F.filter("spans", lambda s: s["kind"].isin("assign", "access", "hex"))
+    got = {r["id"]: (r["d"], r["n"]) for r in found.select("id", F.sha2(op8_secrets.spans_text(base), 256).alias("d"), F.size(base).alias("n")).collect()}
+    want = {i: base_spans(t) for i, t, *_ in SECRETS}
+    assert got == {i: (hashlib.sha256(w.encode()).hexdigest(), len([x for x in w.split(",") if x])) for i, w in want.items()}
+
+
+def test_contradicting_labels_teach_nothing(spark):
+    rows = [(i, words(60, i) + (" vile filth" if i % 4 == 0 else ""), "en", "s") for i in range(200)]
+    labels = [(i, int(i % 4 == 0)) for i in range(200)]
+    table, more = docs(spark, rows), [(i, 1 - int(i % 4 == 0)) for i in range(0, 200, 10)]
+    one = op3_toxicity.fit(table, spark.createDataFrame([x for x in labels if x[0] % 10], "doc_id long, label int"))
+    two = op3_toxicity.fit(table, spark.createDataFrame(labels + more, "doc_id long, label int"))
+    assert (one[0] == two[0]).all() and np.allclose(one[1], two[1])
+
+
+def test_pipeline_stages_take_odd_input(spark, sf):
+    import corpus_pipeline as c
+
+    table = docs(spark, ODD)
+    for rows in (table, table.limit(0)):
+        kept = rows.select(*c.COLUMNS)
+        for name, stage in c.STAGES:
+            out = stage(spark, kept, sf)
+            if name == "tokens":
+                assert out.count() == kept.count()
+            else:
+                assert out.columns == list(c.COLUMNS) and out.count() <= 2 * kept.count()
+                kept = out
