@@ -260,7 +260,12 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
     pieces = F.from_json(F.lit(json.dumps(by_id)), "array<string>")
     latin = F.decode("word", "ISO-8859-1")
     chosen = words.where(foldable & (F.col("n") >= 2**least)).select("h", latin.alias("w"))
-    folded = chosen.select("h", F.transform(fold_merges(F.col("w"), table, buckets), lambda p: look_up(table, buckets, p)).alias("ids"))
+
+    def to_ids(known: Column) -> Column:
+        return F.transform(fold_merges(F.col("w"), known, buckets), lambda p: look_up(known, buckets, p))
+
+    # bound once: each mention of the literal would be a copy of the map in the plan
+    folded = chosen.select("h", F.get(F.transform(F.array(table), to_ids), 0).alias("ids"))
     both = folded.select("h", "ids", F.encode(F.array_join(F.transform("ids", lambda i: F.get(pieces, i)), ""), "ISO-8859-1").alias("decoded"))
     # the rank map is a literal of a megabyte, which the driver would keep once a plan it prints
     conf = docs.sparkSession.conf
@@ -273,8 +278,10 @@ def build_table(docs: DataFrame, ranks: dict[bytes, int], text_col: str = "text"
     scratch.drop(words)
     if not found.num_rows:
         return WordTable(np.zeros(0, U64), pa.array([], pa.list_(pa.int32())), pa.array([], pa.binary()))
-    out = WordTable(found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks))
+    h, ids, decoded = found.column("h").to_numpy().view(U64), pa.concat_arrays(found.column("ids").chunks), pa.concat_arrays(found.column("decoded").chunks)
     del found
+    out = WordTable(h, ids, decoded)
+    del ids, decoded
     pa.default_memory_pool().release_unused()
     return out
 
