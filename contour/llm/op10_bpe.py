@@ -33,7 +33,7 @@ import regex
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from contour.llm.text import U64, gather, payload, slices, span_hash
+from contour.llm.text import U64, gather, lean, payload, slices, span_hash
 from contour.scratch import Scratch
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
@@ -189,7 +189,7 @@ def count_words(docs: DataFrame, text_col: str = "text") -> DataFrame:
         if held:
             yield _joined(held)
 
-    seen = docs.select(F.col(text_col).alias("text")).mapInArrow(run, "h long, word binary, n long")
+    seen = docs.select(F.col(text_col).alias("text")).mapInArrow(lean(run), "h long, word binary, n long")
     return seen.groupBy("h", "word").agg(F.sum("n").alias("n"))
 
 
@@ -369,7 +369,7 @@ def _over(docs: DataFrame, shared, ranks_path: str, id_col: str, text_col: str,
                 yield pa.RecordBatch.from_arrays([b.column(0), *make(encoder, *encoder.encode(raw, off))], ["doc_id", *names])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, {schema}")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(run), f"doc_id {kind}, {schema}")
 
 
 def encode(docs: DataFrame, ranks_path: str, id_col: str = "doc_id", text_col: str = "text", max_words: int = MAX_WORDS) -> DataFrame:

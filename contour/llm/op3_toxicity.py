@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from contour.llm.text import LOWER, U64, mix, payload, slices, span_hash, word_spans
+from contour.llm.text import LOWER, U64, lean, mix, payload, slices, span_hash, word_spans
 
 BUCKET_BITS, STEM = 22, 4
 MAX_DOCS, EPOCHS, THRESHOLD = 8192, 16, 0.7
@@ -122,7 +122,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS, epochs: in
         at, w = learner.model() if seen else (np.zeros(0, np.int64), np.zeros(0))
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(w, pa.float64())], ["at", "w"])
 
-    found = rows.mapInArrow(extract, "turn long, doc_id long, label int, at array<int>").repartition(1).mapInArrow(train, "at long, w double").toArrow()
+    found = rows.mapInArrow(lean(extract), "turn long, doc_id long, label int, at array<int>").repartition(1).mapInArrow(train, "at long, w double").toArrow()
     return found.column("at").to_numpy(), found.column("w").to_numpy()
 
 
@@ -142,7 +142,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], id_col: str = "
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sigmoid(total), pa.float64())], ["doc_id", "score"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, score double")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(run), f"doc_id {kind}, score double")
 
 
 def held_out(doc_id: Column) -> Column:

@@ -39,7 +39,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from contour.llm.text import LOWER, U64, distinct_by_row, mix, payload, shingle_hash, slices, span_hash, word_spans
+from contour.llm.text import LOWER, U64, distinct_by_row, lean, mix, payload, shingle_hash, slices, span_hash, word_spans
 from contour.operators.components import connected_components
 from contour.scratch import Scratch
 
@@ -123,7 +123,7 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
                 )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return _keyed(docs, id_col, text_col).mapInArrow(run, f"doc_id {kind}, row long, n long, sig binary, head array<long>, parity array<long>")
+    return _keyed(docs, id_col, text_col).mapInArrow(lean(run), f"doc_id {kind}, row long, n long, sig binary, head array<long>, parity array<long>")
 
 
 def similar_components(
@@ -181,7 +181,7 @@ def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch
             )
 
     # one shuffle: the document frequency is counted where the rows of a token are
-    tokens = nodes.select("node", "n", "head").mapInArrow(classes, "token long, node long, spare int, kind tinyint")
+    tokens = nodes.select("node", "n", "head").mapInArrow(lean(classes), "token long, node long, spare int, kind tinyint")
     tokens = tokens.withColumn("df", F.count(F.lit(1)).over(W.partitionBy("token"))).where("df > 1")
     # among the counted tokens those of one document come first; the others follow by frequency
     entry = F.struct("df", "token")
@@ -260,7 +260,7 @@ def _set_rows(text: DataFrame, width: int, percent: int) -> DataFrame:
                 cols = [[x.tobytes() for x in sketch], cut(half, a, a + p), cut(half, z - p, z), cut(sets, a, z)]
                 yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.binary()) for c in cols)], ["node", "sketch", "low", "high", "tokens"])
 
-    return text.select("node", "text").mapInArrow(run, "node long, sketch binary, low binary, high binary, tokens binary")
+    return text.select("node", "text").mapInArrow(lean(run), "node long, sketch binary, low binary, high binary, tokens binary")
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -296,7 +296,7 @@ def _pair_filter(pairs: DataFrame, sets: DataFrame, columns: tuple[str, ...], ke
             ok = [keep([c[i].as_buffer() for c in cols[:k]], [c[i].as_buffer() for c in cols[k:]]) for i in range(b.num_rows)]
             yield b.select(["lead", "node"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.mapInArrow(run, "lead long, node long")
+    return both.mapInArrow(lean(run), "lead long, node long")
 
 
 def check_pairs(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:

@@ -31,6 +31,7 @@ from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from contour.llm.text import lean
 from contour.scratch import Scratch
 
 ORDER, BITS = 4, 16
@@ -85,7 +86,7 @@ def count_grams(trusted: DataFrame) -> DataFrame:
         for lang, [(g, n)] in held.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g), pa.string()), pa.array(g), pa.array(n, pa.int64())], ["lang", "gram", "n"])
 
-    return trusted.select("lang", "text").mapInArrow(run, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    return trusted.select("lang", "text").mapInArrow(lean(run), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
 def _summed(held: dict[str, list]) -> tuple[dict[str, list], int]:
@@ -266,7 +267,7 @@ def log_likelihoods(docs: DataFrame, shared: Broadcast, id_col: str = "doc_id",
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("text_hash"))
-    return rows.mapInArrow(run, f"doc_id {kind}, lang string, text_hash long, model_lang string, n_chars long, total double")
+    return rows.mapInArrow(lean(run), f"doc_id {kind}, lang string, text_hash long, model_lang string, n_chars long, total double")
 
 
 def perplexities(docs: DataFrame, models: Iterator[Model], scratch: Scratch) -> DataFrame:

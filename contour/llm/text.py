@@ -9,7 +9,8 @@ separator is ASCII, so byte positions and code-point positions cut words alike.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +37,19 @@ def powers(n: int, base: int) -> np.ndarray:
 
 
 _POW = powers(64, _BASE)
+HASH_BYTES = 1 << 18
+
+
+def lean(run: Callable) -> Callable:
+    """A mapInArrow function whose worker gives freed memory back when a partition ends, as workers stay for later stages."""
+
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+            trim(0)
+
+    return over
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -106,19 +120,26 @@ def word_spans(raw: np.ndarray, off: np.ndarray, space: np.ndarray = SPACE) -> t
 
 
 def span_hash(raw: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = 0) -> np.ndarray:
-    """A 64-bit hash of each byte span [start, end)."""
+    """A 64-bit hash of each byte span [start, end); temporaries are held for HASH_BYTES at a time, or for one longer span."""
     if not len(start):
         return np.zeros(0, U64)
+    ends = np.cumsum(end - start)
+    cuts = np.unique(np.append(np.searchsorted(ends, np.arange(0, ends[-1], HASH_BYTES)), [0, len(start)]))
+    return np.concatenate([_span_hash(raw, start[a:b], end[a:b], seed) for a, b in zip(cuts[:-1], cuts[1:])])
+
+
+def _span_hash(raw: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int) -> np.ndarray:
     size = end - start
     total = int(size.sum())
     first = np.concatenate([[0], np.cumsum(size)[:-1]])
     within = np.arange(total, dtype=np.int64) - np.repeat(first, size)
     longest = int(size.max())
     table = _POW if longest <= len(_POW) else powers(longest, _BASE)
-    gathered = raw if total == len(raw) and start[0] == 0 else raw[within + np.repeat(start, size)]
+    gathered = raw[within + np.repeat(start, size)]
     terms = _SALT[gathered] * table[within]
-    out = np.add.reduceat(terms, first) if total else np.zeros(len(start), U64)
-    out[size == 0] = 0
+    out = np.zeros(len(start), U64)
+    if total:
+        out[size > 0] = np.add.reduceat(terms, first[size > 0])
     return mix(out ^ mix(size.astype(U64) + U64(seed)))
 
 
