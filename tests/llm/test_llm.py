@@ -12,7 +12,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from contour.llm import op1_media, op2_langid, op3_toxicity, op4_mixing, op5_jaccard, op6_chat, op7_fingerprint, op8_secrets, op9_quality, op10_bpe
-from contour.llm.text import payload, word_spans
+from contour.llm import text as text_tools
+from contour.llm.text import payload, span_hash, word_spans
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, key string, token string, node string"
 
@@ -309,6 +310,19 @@ def test_bpe_empty(empty):
     assert op10_bpe.round_trip(empty, _tokenizer_assets.path(op10_bpe.RANKS)).count() == 0
 
 
+def test_hashes_do_not_depend_on_blocks(monkeypatch):
+    r = np.random.default_rng(3)
+    size = r.integers(0, 9, 500)
+    size[[0, 250, 499]] = 0, 4000, 0
+    start = np.concatenate([[0], np.cumsum(size)[:-1]])
+    raw = r.integers(0, 256, int(size.sum())).astype(np.uint8)
+    alone = [span_hash(raw, start[i : i + 1], start[i : i + 1] + size[i : i + 1])[0] for i in range(len(size))]
+    for block in (1, 64, 1 << 18):
+        monkeypatch.setattr(text_tools, "HASH_BYTES", block)
+        assert span_hash(raw, start, start + size).tolist() == [int(x) for x in alone]
+    assert not len(span_hash(raw, start[:0], start[:0]))
+
+
 def test_words_are_cut_like_the_pattern():
     texts = ["a b\n\tc", "", "é 日本", " x "]
     raw, off = payload(pa.array(texts))
