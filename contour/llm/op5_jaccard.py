@@ -4,8 +4,8 @@ Two shingle sets with Jaccard t or more must share a token in their prefixes und
 global order of tokens, the prefix of a set of n being its first n - ceil(t n) + 1 tokens.
 Candidates must share prefix tokens under three orders at once:
 
-* rare first: the tokens of a fixed fifth of the hash space, infrequent ones in order of document
-  frequency and then those that many documents of one block share; all other tokens by hash;
+* rare first: the tokens of a fixed part of the hash space (COUNTED times a prefix's share of a set), infrequent
+  ones in order of document frequency and then those that many documents of one block share; all other tokens by hash;
 * by hash, ascending;
 * by hash, descending.
 
@@ -44,7 +44,7 @@ from contour.operators.components import connected_components
 from contour.scratch import Scratch
 
 WIDTH, PERCENT = 3, 90
-COUNTED = 0.2
+COUNTED = 2  # counted tokens a token of the prefix
 FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
 LEADERS, PARITY, LONG_PARITY, BLOCK_MEMBERS = 3, 512, 4096, 1024
 MOST_BROADCAST = 2_000_000
@@ -66,6 +66,11 @@ def prefix_size(n, percent: int = PERCENT):
     return n - (n * percent + 99) // 100 + 1
 
 
+def counted_limit(percent: int = PERCENT) -> int:
+    """Largest hash of a counted token: a set has about COUNTED times as many of them as its prefix takes, so those that many documents share can stay outside."""
+    return min(COUNTED * (100 - percent) * 2**64 // 100, 2**64 - 1)
+
+
 def _signature(sets: np.ndarray, off: np.ndarray) -> list[bytes]:
     """16 bytes a set, equal for equal sets."""
     a, b = mix(sets + U64(3)), mix(sets ^ U64(0x5851F42D4C957F2D))
@@ -95,7 +100,7 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
     Frequent rows have doc_id and row null and head = tokens that at least FREQUENT_IN_BLOCK documents of
     one block share; n is then -1.
     """
-    limit = U64(int(COUNTED * 2**64))
+    limit = U64(counted_limit(percent))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -135,9 +140,12 @@ def similar_components(
     rows = scratch.save(read.where("n >= 0").select("doc_id", F.col("n").alias("n_shingles"), "sig"))
     sketch = [F.get("parity", k).alias(w) for k, w in enumerate(WORDS)]
     sets = read.where("n > 0").groupBy("sig").agg(*(F.min(c).alias(c) for c in ("doc_id", "row")), *(F.first(c).alias(c) for c in ("n", "head", "parity")))
-    nodes = scratch.save(sets.select("sig", F.xxhash64("sig").alias("node"), F.col("doc_id").alias("least"), "row", "n", *sketch, "head"))
-    postings = rare_first_postings(read, nodes, percent, scratch)
-    scratch.drop(read)
+    whole = scratch.save(sets.select("sig", F.xxhash64("sig").alias("node"), F.col("doc_id").alias("least"), "row", "n", *sketch, "head"))
+    frequent = frequent_tokens(read)
+    scratch.drop(read)  # heads are most of what is on disk: each table of them goes before the next step's shuffle
+    postings = rare_first_postings(frequent, whole, percent, scratch)
+    nodes = scratch.save(whole.drop("head"))
+    scratch.drop(whole)
     links = verified_links(postings, nodes, docs, id_col, text_col, width, percent, scratch)
     if links is None:
         merged = nodes.select("sig", F.col("least").alias("component_id"))
@@ -148,13 +156,17 @@ def similar_components(
     return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
-def rare_first_postings(read: DataFrame, nodes: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
-    """token, node: prefix tokens under the rare-first order that more than one node has."""
-    limit = int(COUNTED * 2**64)
+def frequent_tokens(read: DataFrame) -> np.ndarray:
+    """At most MOST_FREQUENT tokens, ascending, those that the most blocks have often."""
     often = read.where("n < 0").select(F.explode("head").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("blocks"))
     often = often.orderBy(F.desc("blocks"), "token").limit(MOST_FREQUENT).toArrow()
-    frequent = np.sort(often.column("token").to_numpy())
-    shared = read.sparkSession.sparkContext.broadcast(frequent)  # at most MOST_FREQUENT numbers
+    return np.sort(often.column("token").to_numpy())
+
+
+def rare_first_postings(frequent: np.ndarray, nodes: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
+    """token, node: prefix tokens under the rare-first order that more than one node has."""
+    limit = counted_limit(percent)
+    shared = nodes.sparkSession.sparkContext.broadcast(frequent)  # at most MOST_FREQUENT numbers
 
     def classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Exploded tokens with class 0 counted, 1 counted but frequent, 2 by hash; those that cannot be in a prefix are left out."""

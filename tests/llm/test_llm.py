@@ -388,6 +388,25 @@ def test_jaccard_tells_texts_apart_not_ids(spark):
     assert got == {(1, 148, 1), (2, 149, 1), (None, 148, 3), (3, 149, 3), (None, 149, 1)}
 
 
+def test_long_texts_with_a_common_passage_are_no_candidate_pairs(spark, monkeypatch):
+    import corpus_pipeline as c
+
+    common = words(300, 400)
+    texts = {k: words(1200, 401 + k) + " " + common for k in range(20)}
+    texts[20] = texts[3] + " " + words(100, 450)
+    met, check = [], op5_jaccard.check_pairs
+    monkeypatch.setattr(op5_jaccard, "check_pairs", lambda pairs, **rest: (met.extend(tuple(x) for x in pairs.select("lead", "node").collect()), check(pairs, **rest))[1])
+    got = c.near_copies(spark, docs(spark, [(k, t, "en", "s") for k, t in texts.items()]), None)
+    assert sorted(r["doc_id"] for r in got.collect()) == list(range(20))
+    assert len(set(met)) == 1  # 190 pairs share the passage
+
+
+@pytest.mark.parametrize("percent", [50, 80, 90, 95])
+def test_counted_tokens_are_twice_a_prefix(percent):
+    share = op5_jaccard.counted_limit(percent) / 2**64
+    assert abs(share - min(1, 2 * (100 - percent) / 100)) < 1e-9 and op5_jaccard.counted_limit(percent) < 2**64
+
+
 def test_pipeline_keeps_texts_without_or_under_one_id(spark, sf):
     import corpus_pipeline as c
 
