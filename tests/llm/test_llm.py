@@ -398,7 +398,7 @@ def test_long_texts_with_a_common_passage_are_no_candidate_pairs(spark, monkeypa
     monkeypatch.setattr(op5_jaccard, "check_pairs", lambda pairs, **rest: (met.extend(tuple(x) for x in pairs.select("lead", "node").collect()), check(pairs, **rest))[1])
     got = c.near_copies(spark, docs(spark, [(k, t, "en", "s") for k, t in texts.items()]), None)
     assert sorted(r["doc_id"] for r in got.collect()) == list(range(20))
-    assert len(set(met)) == 1  # 190 pairs share the passage
+    assert len(set(met)) == 1  # all 210 pairs share the passage
 
 
 @pytest.mark.parametrize("percent", [50, 80, 90, 95])
