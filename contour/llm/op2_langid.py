@@ -26,7 +26,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contour.llm.text import lean
+from contour.llm.text import map_batches
 
 EDGE, BITS = 1, 21
 PROFILE, DOC_GRAMS, MAX_DOCS, MAX_LANGS = 400, 300, 2000, 500
@@ -92,7 +92,7 @@ def fit_profiles(labelled: DataFrame, max_docs: int = MAX_DOCS, size: int = PROF
         for lang, sums in total.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(sums)), pa.array(list(sums), pa.int64()), pa.array(list(sums.values()), pa.int64())], ["lang", "gram", "n"])
 
-    sums = train.mapInArrow(lean(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    sums = map_batches(train, count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     by_count = W.partitionBy("lang").orderBy(F.desc("n"), "gram")
     rows = sums.withColumn("rank", F.row_number().over(by_count)).where(F.col("rank") <= size).select("lang", "gram", "rank").limit(size * MAX_LANGS + 1).collect()
     if len(rows) > size * MAX_LANGS:
@@ -149,7 +149,7 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], id_col: str = "doc
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], ["doc_id", "lang_pred", "score"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, text_col).mapInArrow(lean(run), f"doc_id {kind}, lang_pred string, score double")
+    return map_batches(docs.select(id_col, text_col), run, f"doc_id {kind}, lang_pred string, score double")
 
 
 def annotate(docs: DataFrame, profiles: dict[str, np.ndarray], text_col: str = "text") -> DataFrame:
@@ -163,7 +163,7 @@ def annotate(docs: DataFrame, profiles: dict[str, np.ndarray], text_col: str = "
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], [*b.schema.names, "lang_pred", "score"])
 
     schema = T.StructType([*docs.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
-    return docs.mapInArrow(lean(run), schema)
+    return map_batches(docs, run, schema)
 
 
 def held_out(doc_id: Column) -> Column:

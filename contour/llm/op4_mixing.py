@@ -16,6 +16,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -56,6 +57,12 @@ def water_fill(sizes: Sequence[float], weights: Sequence[float], total: float, c
     return target
 
 
+def _local(spark: SparkSession, rows: list[tuple], columns: dict[str, pa.DataType]) -> DataFrame:
+    """A table of the driver's rows, by Arrow: plain rows would start a second set of Python workers on the executors, which stay on."""
+    values = zip(*rows) if rows else [()] * len(columns)
+    return spark.createDataFrame(pa.table([pa.array(v, kind) for v, kind in zip(values, columns.values())], names=list(columns)))
+
+
 def source_targets(sized: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = SHARE, cap: float = CAP) -> list[tuple]:
     """(source, words, target) by code point, null last.  One row per source; more than MAX_SOURCES is an error."""
     rows = sized.groupBy("source").agg(F.sum("size").alias("words")).limit(MAX_SOURCES + 1).collect()
@@ -84,7 +91,7 @@ def find_thresholds(sized: DataFrame, plan: list[tuple], level_bits: int = LEVEL
         step = min(level_bits, bits)
         bits -= step
         open_rows = [(k, s["low"], s["low"] + (1 << (bits + step))) for k, s in state.items() if not s["done"]]
-        bounds = spark.createDataFrame(open_rows, "b_source string, lo long, hi long")
+        bounds = _local(spark, open_rows, {"b_source": pa.string(), "lo": pa.int64(), "hi": pa.int64()})
         inside = sized.join(F.broadcast(bounds), sized["source"].eqNullSafe(bounds["b_source"]) & (sized["key"] >= F.col("lo")) & (sized["key"] < F.col("hi")))
         cells = (
             inside.groupBy("source", F.shiftright("key", bits).alias("bucket"))
@@ -129,9 +136,9 @@ def mix_sources(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: floa
     sized = Scratch(spark, "mix").save(with_keys(docs))
     plan = source_targets(sized, weights, share, cap)
     cuts = {k: (w, low) for k, w, low in find_thresholds(sized, plan)}
-    table = spark.createDataFrame(
-        [(s, int(n), float(t), *map(int, cuts[s])) for s, n, t in plan],
-        "m_source string, source_size long, target double, whole long, threshold long",
+    table = _local(
+        spark, [(s, int(n), float(t), *map(int, cuts[s])) for s, n, t in plan],
+        {"m_source": pa.string(), "source_size": pa.int64(), "target": pa.float64(), "whole": pa.int64(), "threshold": pa.int64()},
     )
     times = F.col("whole") + (F.col("key") < F.col("threshold")).cast("long")
     return sized.join(F.broadcast(table), sized["source"].eqNullSafe(table["m_source"]), "left").select(
@@ -148,7 +155,7 @@ def take(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = SHA
     sized = Scratch(spark, "mix").save(with_keys(docs))
     plan = source_targets(sized, weights, share, cap)
     cuts = find_thresholds(sized, plan)
-    table = spark.createDataFrame([(k, int(w), int(low)) for k, w, low in cuts] or [(None, 0, 0)], "m_source string, m_whole long, m_threshold long")
+    table = _local(spark, [(k, int(w), int(low)) for k, w, low in cuts], {"m_source": pa.string(), "m_whole": pa.int64(), "m_threshold": pa.int64()})
     found = docs.join(F.broadcast(table), docs["source"].cast("string").eqNullSafe(table["m_source"]))
     times = F.col("m_whole") + (mix_key(docs["doc_id"], docs["text"]) < F.col("m_threshold")).cast("long")
     repeated = found.withColumn("m_times", times).where("m_times > 0").withColumn("m_turn", F.explode(F.sequence(F.lit(1), F.col("m_times").cast("int"))))

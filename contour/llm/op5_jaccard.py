@@ -39,13 +39,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from contour.llm.text import LOWER, U64, distinct_by_row, lean, mix, payload, shingle_hash, slices, span_hash, word_spans
+from contour.llm.text import LOWER, U64, distinct_by_row, map_batches, mix, payload, shingle_hash, slices, span_hash, word_spans
 from contour.operators.components import connected_components
 from contour.scratch import Scratch
 
 WIDTH, PERCENT = 3, 90
 COUNTED = 2  # counted tokens a token of the prefix
-FREQUENT_IN_BLOCK, MOST_FREQUENT = 6, 200_000
+FREQUENT_IN_BLOCK, BLOCK_DOCS, MOST_FREQUENT = 6, 10_000, 200_000
 LEADERS, PARITY, LONG_PARITY, BLOCK_MEMBERS = 3, 512, 4096, 1024
 MOST_BROADCAST = 2_000_000
 WORDS = [f"p{k}" for k in range(PARITY // 64)]
@@ -98,13 +98,23 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
     """A row a document (doc_id, row: a hash of id and text, n, sig, head: the counted tokens, at least a prefix, parity) and rows of frequent tokens.
 
     Frequent rows have doc_id and row null and head = tokens that at least FREQUENT_IN_BLOCK documents of
-    one block share; n is then -1.
+    one block, of BLOCK_DOCS or a few more, share; n is then -1.
     """
     limit = U64(counted_limit(percent))
 
+    def frequent(seen: list[np.ndarray], id_type: pa.DataType) -> Iterator[pa.RecordBatch]:
+        token, count = np.unique(np.concatenate(seen), return_counts=True)
+        often = token[count >= FREQUENT_IN_BLOCK]
+        if len(often):
+            yield pa.RecordBatch.from_arrays(
+                [pa.nulls(1, id_type), pa.nulls(1, pa.int64()), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64())), pa.nulls(1, pa.list_(pa.int64()))],
+                ["doc_id", "row", "n", "sig", "head", "parity"],
+            )
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen, docs_seen, id_type = [], 0, pa.null()
         for whole in batches:
-            seen = []
+            id_type = whole.schema.field(0).type
             for b in slices(whole, "text"):
                 sets, off = shingle_sets(b, 1, width)
                 n = np.diff(off)
@@ -119,16 +129,15 @@ def digest_documents(docs: DataFrame, id_col: str, text_col: str, width: int, pe
                      pa.array(list(parity_sketch(sets, off)), pa.list_(pa.int64()))],
                     ["doc_id", "row", "n", "sig", "head", "parity"],
                 )
-            token, count = np.unique(np.concatenate(seen), return_counts=True) if seen else (np.zeros(0, U64), np.zeros(0))
-            often = token[count >= FREQUENT_IN_BLOCK]
-            if len(often):
-                yield pa.RecordBatch.from_arrays(
-                    [pa.nulls(1, whole.schema.field(0).type), pa.nulls(1, pa.int64()), pa.array([-1], pa.int64()), pa.nulls(1, pa.binary()), pa.array([often.view(np.int64)], pa.list_(pa.int64())), pa.nulls(1, pa.list_(pa.int64()))],
-                    ["doc_id", "row", "n", "sig", "head", "parity"],
-                )
+            docs_seen += whole.num_rows
+            if docs_seen >= BLOCK_DOCS:
+                yield from frequent(seen, id_type)
+                seen, docs_seen = [], 0
+        if seen:
+            yield from frequent(seen, id_type)
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return _keyed(docs, id_col, text_col).mapInArrow(lean(run), f"doc_id {kind}, row long, n long, sig binary, head array<long>, parity array<long>")
+    return map_batches(_keyed(docs, id_col, text_col), run, f"doc_id {kind}, row long, n long, sig binary, head array<long>, parity array<long>")
 
 
 def similar_components(
@@ -193,7 +202,7 @@ def rare_first_postings(frequent: np.ndarray, nodes: DataFrame, percent: int, sc
             )
 
     # one shuffle: the document frequency is counted where the rows of a token are
-    tokens = nodes.select("node", "n", "head").mapInArrow(lean(classes), "token long, node long, spare int, kind tinyint")
+    tokens = map_batches(nodes.select("node", "n", "head"), classes, "token long, node long, spare int, kind tinyint")
     tokens = tokens.withColumn("df", F.count(F.lit(1)).over(W.partitionBy("token"))).where("df > 1")
     # among the counted tokens those of one document come first; the others follow by frequency
     entry = F.struct("df", "token")
@@ -272,7 +281,7 @@ def _set_rows(text: DataFrame, width: int, percent: int) -> DataFrame:
                 cols = [[x.tobytes() for x in sketch], cut(half, a, a + p), cut(half, z - p, z), cut(sets, a, z)]
                 yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.binary()) for c in cols)], ["node", "sketch", "low", "high", "tokens"])
 
-    return text.select("node", "text").mapInArrow(lean(run), "node long, sketch binary, low binary, high binary, tokens binary")
+    return map_batches(text.select("node", "text"), run, "node long, sketch binary, low binary, high binary, tokens binary")
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -308,7 +317,7 @@ def _pair_filter(pairs: DataFrame, sets: DataFrame, columns: tuple[str, ...], ke
             ok = [keep([c[i].as_buffer() for c in cols[:k]], [c[i].as_buffer() for c in cols[k:]]) for i in range(b.num_rows)]
             yield b.select(["lead", "node"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.mapInArrow(lean(run), "lead long, node long")
+    return map_batches(both, run, "lead long, node long")
 
 
 def check_pairs(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, scratch: Scratch) -> DataFrame | None:

@@ -528,3 +528,63 @@ def test_pipeline_stages_take_odd_input(spark, sf):
             else:
                 assert out.columns == list(c.COLUMNS) and out.count() <= 2 * kept.count()
                 kept = out
+
+
+def test_workers_get_whole_texts_in_small_batches(spark):
+    key, table = "spark.sql.execution.arrow.maxBytesPerBatch", spark.range(0, 4000, 1, 1).select(F.col("id").alias("doc_id"), F.expr("repeat('words ', 500)").alias("text"))
+
+    def largest():
+        def size(batches):
+            yield pa.RecordBatch.from_arrays([pa.array([max(b.nbytes for b in batches)])], ["n"])
+
+        return table.mapInArrow(size, "n long").collect()[0]["n"]
+
+    ways = (
+        lambda: op2_langid.annotate(table, {}), lambda: op5_jaccard.digest_documents(table, "doc_id", "text", 5, 80), lambda: op10_bpe.count_words(table),
+    )
+    before = spark.conf.get(key, None)
+    try:
+        for way in ways:
+            spark.conf.unset(key)
+            way()
+            assert largest() < 3 << 20  # 12 MB by Spark's own limit of 10,000 rows
+        spark.conf.set(key, "1m")  # the caller's own choice stays
+        op10_bpe.count_words(table)
+        assert spark.conf.get(key) == "1m"
+    finally:
+        spark.conf.set(key, before or str(text_tools.BATCH_BYTES))
+
+
+@pytest.mark.parametrize("size", ["1b", "64m"])
+def test_frequent_tokens_do_not_depend_on_batches(spark, size):
+    key, table = "spark.sql.execution.arrow.maxBytesPerBatch", spark.range(0, 60, 1, 1).select(F.col("id").alias("doc_id"), F.concat(F.lit("one two three four five six seven eight nine ten "), "id").alias("text"))
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, size)
+    try:
+        rows = op5_jaccard.digest_documents(table, "doc_id", "text", 1, 50).collect()
+    finally:
+        spark.conf.set(key, before or str(text_tools.BATCH_BYTES))
+    assert sum(r["n"] >= 0 for r in rows) == 60
+    shared = set.intersection(*(set(r["head"]) for r in rows if r["n"] >= 0))
+    assert shared and shared <= set().union(*(r["head"] for r in rows if r["n"] < 0))
+
+
+def test_gather_holds_few_temporaries():
+    import tracemalloc
+
+    source, r = np.arange(4_000_000, dtype=np.uint8), np.random.default_rng(1)
+    for sizes in ([], [0, 0], [3_000_000], [0, 700_000, 0, 1, 300_000, 0], r.integers(0, 20, 300_000).tolist()):
+        size = np.array(sizes, np.int64)
+        start = r.integers(0, 900_000, len(size))
+        expected = b"".join(source[a : a + n].tobytes() for a, n in zip(start.tolist(), size.tolist()))
+        assert text_tools.gather(source, start, size).tobytes() == expected
+    tracemalloc.start()
+    text_tools.gather(source, start, size)
+    assert tracemalloc.get_traced_memory()[1] < 16e6  # 48 MB with an index for the whole
+    tracemalloc.stop()
+
+
+def test_mixing_starts_no_python_workers(spark):
+    plan = op4_mixing.take(docs(spark, ODD).select("doc_id", "text", "source").where("doc_id > 0"))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("LogicalRDD") <= 1  # the input of this test; the thresholds are a local relation
+    assert "LocalRelation" in plan
