@@ -398,3 +398,29 @@ def test_plan_choice_follows_the_costs(spark, sf):
     ids = lambda df: sorted(r["image_id"] for r in df.collect())
     for text in ("similar(a) & ~overlap(b, c, any)", "contain(a, b, 0.5, 1.0) | disjoint(c, d)"):
         assert ids(e.run_sql(text)) == ids(e.run(text))
+
+
+@pytest.fixture(scope="module")
+def tied(tmp_path_factory):
+    """A folder of four users' events: user 476 has a shape of two vertices, at distance 0 from every query but for rounding."""
+    import duckdb
+
+    folder = str(tmp_path_factory.mktemp("tied"))
+    duckdb.connect().execute(f"copy (select * from '/root/testdata/sf0.1/events.parquet' where user_id in (116, 476, 798, 1058)) to '{folder}/events.parquet' (format parquet)")
+    return folder
+
+
+@pytest.mark.parametrize("name", ["best_match"])
+def test_shapes_at_distance_zero_rank_as_in_the_twin(spark, tied, name):
+    import duckdb
+
+    from contour import workloads
+    from contour.oracles import SQL
+
+    con = duckdb.connect()
+    con.execute(f"create view events as select * from '{tied}/events.parquet'")
+    got = workloads.REGISTRY[name](spark, tied).toPandas()
+    want = con.execute(SQL[name]).df()
+    cols = sorted(got.columns)
+    assert cols == sorted(want.columns)
+    assert sorted(map(str, got[cols].values.tolist())) == sorted(map(str, want[cols].values.tolist()))
