@@ -410,7 +410,7 @@ def tied(tmp_path_factory):
     return folder
 
 
-@pytest.mark.parametrize("name", ["best_match", "best_match_scan", "topk_matches"])
+@pytest.mark.parametrize("name", ["best_match", "best_match_scan", "topk_matches", "alpha_beta_sweep"])
 def test_shapes_at_distance_zero_rank_as_in_the_twin(spark, tied, name):
     import duckdb
 
