@@ -424,3 +424,28 @@ def test_shapes_at_distance_zero_rank_as_in_the_twin(spark, tied, name):
     cols = sorted(got.columns)
     assert cols == sorted(want.columns)
     assert sorted(map(str, got[cols].values.tolist())) == sorted(map(str, want[cols].values.tolist()))
+
+
+def test_exact_averages_of_many_pairs():
+    """Whole batches at once: equal to fine samples, and thousands of pairs in seconds (pair by pair they took 11 ms each)."""
+    import time
+
+    rng = np.random.default_rng(3)
+    lines = []
+    for n in rng.integers(2, 20, 4000):
+        p = np.column_stack([np.sort(rng.random(n)), rng.random(n)])
+        lines.append(np.hstack([p[:-1], p[1:]]))
+    es, off = np.vstack(lines), np.concatenate([[0], np.cumsum([len(e) for e in lines])])
+    other, other_off = np.vstack(lines[::-1]), np.concatenate([[0], np.cumsum([len(e) for e in lines[::-1]])])
+    began = time.process_time()
+    got = measures.curve_averages(es, off, other, other_off)
+    assert time.process_time() - began < 15
+    t = ((np.arange(4000) + 0.5) / 4000)[:, None]
+    for i in (0, 1, 17, 1999, 2000):
+        total = length = 0.0
+        for e in lines[i]:
+            size = math.hypot(e[2] - e[0], e[3] - e[1])
+            total, length = total + size * kernel.to_sets(e[:2] + t * (e[2:] - e[:2]), lines[3999 - i], np.zeros(1, np.int64)).mean(), length + size
+        assert got[i] == pytest.approx(total / length, abs=1e-6)
+    none = measures.curve_averages(es[:0], np.array([0, 0]), es[:2], np.array([0, 2]))
+    assert np.isnan(none).all()
