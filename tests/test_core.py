@@ -449,3 +449,30 @@ def test_exact_averages_of_many_pairs():
         assert got[i] == pytest.approx(total / length, abs=1e-6)
     none = measures.curve_averages(es[:0], np.array([0, 0]), es[:2], np.array([0, 2]))
     assert np.isnan(none).all()
+
+
+def test_diameters_of_a_batch():
+    """Small shapes together: the pairs of far_pairs in its order, in a fraction of its time."""
+    import time
+
+    rng = np.random.default_rng(5)
+    off = np.concatenate([[0], np.cumsum(rng.integers(0, 24, 6000))])
+    off = np.concatenate([off, off[-1] + [80, 80, 81]])  # a large one, an empty one and a point
+    xy = np.round(rng.random((off[-1], 2)), 1)
+    for alpha in (0.0, 0.3):
+        began = time.process_time()
+        want = [(i, *p) for i in range(len(off) - 1) for p in zip(*normalise.far_pairs(xy[off[i] : off[i + 1]], alpha))]
+        middle = time.process_time()
+        got = normalise.far_pairs_of(xy, off, alpha)
+        assert time.process_time() - middle < (middle - began) / 3
+        assert list(zip(*got)) == want
+
+
+def test_about_diameter_is_the_first_copy(spark, house):
+    two = house.unionByName(shapes(spark, [(1, 2, False, [(0, 0)]), (1, 3, False, [(1, 1), (1, 1)]), (1, 4, False, [(0, 0), (2, 0), (1, 1)])]))
+    want = {r["shape_id"]: r for r in normalise.normalise(two, 0.0).where("copy_id = 0").collect()}
+    got = {r["shape_id"]: r for r in normalise.about_diameter(two).collect()}
+    assert got.keys() == want.keys() == {1, 4}
+    for s, r in got.items():
+        assert (r["image_id"], r["copy_id"], r["closed"], r["n_vertices"]) == (1, 0, want[s]["closed"], want[s]["n_vertices"])
+        assert np.allclose([tuple(p) for p in r["pts"]], [tuple(p) for p in want[s]["pts"]], atol=1e-12)
