@@ -476,3 +476,22 @@ def test_about_diameter_is_the_first_copy(spark, house):
     for s, r in got.items():
         assert (r["image_id"], r["copy_id"], r["closed"], r["n_vertices"]) == (1, 0, want[s]["closed"], want[s]["n_vertices"])
         assert np.allclose([tuple(p) for p in r["pts"]], [tuple(p) for p in want[s]["pts"]], atol=1e-12)
+
+
+def test_similar_by_rows_equals_brute_force(spark, sf):
+    base = normalise.normalise(a.event_series(spark, sf), 0.1).cache()
+    queries = envelope.read_queries(a.query_shapes(a.event_series(spark, sf), 4))
+    for tau in (0.002, 0.05):
+        want = {(r["query_id"], r["shape_id"]): r["h"] for r in envelope.shape_similar(base, queries, tau).collect()}
+        got = {(r["query_id"], r["shape_id"]): r["h"] for r in envelope.shape_similar_by_rows(base, queries, tau).collect()}
+        assert got.keys() == want.keys() and len(got) >= 4 and all(got[k] == pytest.approx(want[k], abs=1e-12) for k in got)
+
+
+def test_holders_of_passages(spark):
+    from contour import workloads
+
+    docs = spark.createDataFrame([(1, "ab cd é. ef"), (2, None), (3, "d é"), (None, "cd é"), (1, "")], "doc_id long, text string")
+    items = spark.createDataFrame([(7, "d é"), (8, None), (9, "zz"), (10, "")], "item_id long, text string")
+    want = docs.select(F.col("doc_id").alias("d"), F.col("text").alias("t")).join(items, F.contains("t", "text")).select("item_id", "d")
+    got = workloads.holders(docs, items)
+    assert sorted(map(str, got.collect())) == sorted(map(str, (r for r in want.toDF(*got.columns).collect())))
