@@ -495,3 +495,15 @@ def test_holders_of_passages(spark):
     want = docs.select(F.col("doc_id").alias("d"), F.col("text").alias("t")).join(items, F.contains("t", "text")).select("item_id", "d")
     got = workloads.holders(docs, items)
     assert sorted(map(str, got.collect())) == sorted(map(str, (r for r in want.toDF(*got.columns).collect())))
+
+
+def test_boxes_relate_as_shapes(spark):
+    rng = np.random.default_rng(7)
+    rows = []
+    for k, (x, y, w, h) in enumerate(np.column_stack([rng.integers(0, 12, (60, 2)), rng.integers(1, 7, (60, 2))]).tolist()):
+        rows.append((k % 2, k, True, [(x, y), (x + w, y), (x + w, y + h), (x, y + h)]))
+    boxes = shapes(spark, rows)
+    want, got = topology.relate(boxes), topology.relate_boxes(boxes)
+    assert got.columns == want.columns
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    assert {r["label"] for r in got.select("label").distinct().collect()} == {"contain", "overlap"}
