@@ -487,6 +487,34 @@ def test_similar_by_rows_equals_brute_force(spark, sf):
         assert got.keys() == want.keys() and len(got) >= 4 and all(got[k] == pytest.approx(want[k], abs=1e-12) for k in got)
 
 
+def test_similar_from_shapes_equals_brute_force(spark, sf):
+    shapes_ = a.order_polygons(spark, sf)
+    base = normalise.normalise(shapes_, 0.1).cache()
+    queries = envelope.read_queries(a.query_shapes(shapes_, 4))
+    for tau in (0.002, 0.05):
+        want = {(r["query_id"], r["image_id"], r["shape_id"]): r["h"] for r in envelope.shape_similar(base, queries, tau).collect()}
+        rows = envelope.shape_similar_of(shapes_, queries, tau, 0.1).collect()
+        got = {(r["query_id"], r["image_id"], r["shape_id"]): r["h"] for r in rows}
+        assert got.keys() == want.keys() and len(got) == len(rows) >= 4 and all(got[k] == pytest.approx(want[k], abs=1e-12) for k in got)
+    base.unpersist()
+
+
+def test_selectivity_needs_no_base_index_or_relations(spark, sf, monkeypatch):
+    from contour import workloads
+
+    want = [(*r[:5], r["actual"]) for r in workloads.operator_selectivity(spark, sf).collect()]
+    e = workloads.engine(spark, sf)
+    assert {r[2]: r[5] for r in want if r[2].startswith("Similar")} == {f"Similar(q='{q}')": envelope.shape_similar(e.base, [e.queries[q]], e.tau).count() for q in "ad"}
+
+    def refuse(*args, **kwargs):
+        raise AssertionError("not needed for sizes")
+
+    monkeypatch.setattr(workloads, "_KEPT", {k: v for k, v in workloads._KEPT.items() if k[2] == "polygons"})
+    for module, name in ((topology, "relate"), (envelope, "build_index"), (normalise, "normalise")):
+        monkeypatch.setattr(module, name, refuse)
+    assert [(*r[:5], r["actual"]) for r in workloads.operator_selectivity(spark, sf).collect()] == want
+
+
 def test_holders_of_passages(spark):
     from contour import workloads
 
